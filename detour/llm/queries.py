@@ -15,9 +15,53 @@ def op4_minhash_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return neardup.components(_table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
+def op1_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from detour import _tokenizer_assets
+
+    from detour.llm import packing
+
+    return packing.pack(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
+
+
+def op5_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from detour.llm import mixing
+
+    return mixing.taken(_table(spark, sf_dir, "documents"))
+
+
+OP5_SQL = r"""
+WITH d AS (
+  SELECT doc_id, source, coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0)::BIGINT AS size FROM documents),
+k AS (SELECT greatest(1, least(64, (count(*) + 2047) // 2048)) AS salts FROM d),
+c AS (
+  SELECT d.*, CASE WHEN size > 0 THEN -(4 * length(bin(size)) + ((size * 4) >> (length(bin(size)) - 1))) ELSE 0 END AS class,
+         ('0x' || substr(md5(coalesce(doc_id::VARCHAR, '')), 1, 7))::BIGINT % salts AS salt FROM d, k),
+s AS (
+  SELECT source, sum(size)::BIGINT AS source_size, (row_number() OVER (ORDER BY source NULLS LAST) - 1)::BIGINT AS rk
+  FROM c GROUP BY source),
+w AS (SELECT *, CASE rk % 3 WHEN 0 THEN 5 WHEN 1 THEN 2 ELSE 1 END::DOUBLE AS weight FROM s),
+x AS (
+  SELECT *, row_number() OVER (ORDER BY source_size / weight, rk) AS place, sum(source_size) OVER () AS all_size, sum(weight) OVER () AS all_weight,
+    coalesce(sum(source_size) OVER (ORDER BY source_size / weight, rk ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS capped_size,
+    coalesce(sum(weight) OVER (ORDER BY source_size / weight, rk ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS capped_weight FROM w),
+l AS (SELECT *, (all_size::DOUBLE * 1.5::DOUBLE - capped_size::DOUBLE * 2::DOUBLE) / (all_weight - capped_weight) AS level FROM x),
+f AS (SELECT arg_min(level, place) AS level FROM l WHERE level * weight <= source_size::DOUBLE * 2::DOUBLE),
+t AS (
+  SELECT l.source, l.source_size, least(l.source_size::DOUBLE * 2::DOUBLE, coalesce(f.level * l.weight, l.source_size::DOUBLE * 2::DOUBLE)) AS target
+  FROM l LEFT JOIN f ON true),
+r AS (
+  SELECT c.*, t.source_size, t.target, CASE WHEN t.source_size > 0 THEN t.target / t.source_size::DOUBLE ELSE 0::DOUBLE END AS rate,
+    ('0x' || substr(md5(coalesce('17:' || c.source, '17')), 1, 7))::BIGINT / 268435456::DOUBLE AS start,
+    row_number() OVER (PARTITION BY c.source ORDER BY class, salt, size DESC, doc_id) AS nth
+  FROM c JOIN t ON c.source IS NOT DISTINCT FROM t.source)
+SELECT doc_id, size, source_size, target,
+  (least(2, floor(nth * rate + start) - floor((nth - 1) * rate + start)) * size)::BIGINT AS taken FROM r
+"""
+
+
 def queries() -> dict:
-    return {"op4_minhash_neardup": op4_minhash_neardup}
+    return {name: f for name, f in globals().items() if name.startswith("op") and callable(f)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op5_mixing": OP5_SQL}
