@@ -65,6 +65,18 @@ SELECT doc_id, size, source_size, target,
 """
 
 
+def op9_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from detour.llm import language
+
+    return language.classify(_table(spark, sf_dir, "documents"))
+
+
+def op10_lattice_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from detour.llm import lattice
+
+    return lattice.links(_table(spark, sf_dir, "embeddings"))
+
+
 def queries() -> dict:
     return {name: f for name, f in globals().items() if name.startswith("op") and callable(f)}
 
