@@ -77,9 +77,46 @@ def op10_lattice_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lattice.links(_table(spark, sf_dir, "embeddings"))
 
 
+def op3_chat(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from detour.llm import chat
+
+    return chat.render(_table(spark, sf_dir, "conversations"))
+
+
+def op6_media(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from detour.llm import media
+
+    return media.digest(_table(spark, sf_dir, "documents"))
+
+
+def op7_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from detour.llm import pii
+
+    return pii.replace(_table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
+def op8_licences(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from detour.llm import licences
+
+    return licences.scan(_table(spark, sf_dir, "documents"))
+
+
+OP3_SQL = """
+WITH t AS (SELECT DISTINCT conv_id, turn, role, text FROM conversations WHERE conv_id IS NOT NULL AND turn IS NOT NULL),
+l AS (SELECT conv_id, list({'turn': turn, 'role': role, 'text': text} ORDER BY turn, role NULLS FIRST, text NULLS FIRST) AS ts, max(turn) AS last FROM t GROUP BY conv_id),
+gone AS (SELECT DISTINCT a.conv_id FROM l a JOIN l b ON a.conv_id <> b.conv_id AND a.ts[1] = b.ts[1] AND (
+    (len(b.ts) > len(a.ts) AND b.ts[1:len(a.ts)] = a.ts AND b.ts[len(a.ts) + 1].turn > a.last) OR (a.ts = b.ts AND b.conv_id < a.conv_id))),
+s AS (SELECT t.*, '<|im_start|>' || replace(replace(coalesce(role, 'user'), '<|', '< |'), '|>', '| >') || chr(10)
+    || replace(replace(coalesce(text, ''), '<|', '< |'), '|>', '| >') || '<|im_end|>' || chr(10) AS line
+  FROM t WHERE conv_id NOT IN (SELECT conv_id FROM gone))
+SELECT conv_id, floor(turn / 512)::BIGINT AS part, count(*)::BIGINT AS n_turns,
+  string_agg(line, '' ORDER BY turn, role NULLS FIRST, text NULLS FIRST) AS rendered FROM s GROUP BY ALL
+"""
+
+
 def queries() -> dict:
     return {name: f for name, f in globals().items() if name.startswith("op") and callable(f)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op5_mixing": OP5_SQL}
+    return {"op3_chat": OP3_SQL, "op5_mixing": OP5_SQL}
