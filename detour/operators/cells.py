@@ -107,7 +107,7 @@ def leaf_levels(sites: DataFrame, root: Root, depth: int = MAX_DEPTH, capacity:
         lo, hi = F.lag("z", back).over(w), F.lead("z", capacity - back).over(w)
         span = (lo if back else F.col("z")).bitwiseXOR(hi if back < capacity else F.col("z"))
         shared = F.when(span == 0, depth).otherwise(F.lit(depth) - F.ceil(F.length(F.bin(span)) / 2)).cast("int")
-        level = F.greatest(level, F.coalesce(F.least(shared + 1, F.lit(depth)), F.lit(0)))
+        level = F.greatest(level, F.when(span.isNull(), F.lit(0)).otherwise(F.least(shared + 1, F.lit(depth))))
     inner = s.withColumn("_inner", level)
     coarse = site_pyramid(sites, root, part_levels, depth).where(F.col("n_sites") <= capacity)
     first = coarse.select("level", "cell", F.explode(F.expr(f"sequence(shiftleft(cell, 2*({part_levels}-level)), shiftleft(cell + 1, 2*({part_levels}-level)) - 1)")).alias("part")).groupBy("part").agg(F.min("level").alias("_coarse"))
