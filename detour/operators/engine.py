@@ -278,18 +278,20 @@ class Search:
                 return
             parts = [p for p in (rows[(px[rows] < cx) & (py[rows] < cy)], rows[(px[rows] >= cx) & (py[rows] < cy)], rows[(px[rows] < cx) & (py[rows] >= cy)], rows[(px[rows] >= cx) & (py[rows] >= cy)]) if len(p)]
             if len(rows) <= LEAF or len(parts) == 1:
-                self._rings(ring, gap, ids[rows], px[rows], py[rows], depth[rows])
+                only = np.zeros(len(q.seg), bool)
+                only[seg_rows] = True
+                self._rings(ring, gap, ids[rows], px[rows], py[rows], depth[rows], only)
                 continue
             for part in parts:
                 push(part, seg_rows)
 
-    def _rings(self, ring, gap, ids, px, py, depth) -> None:
+    def _rings(self, ring, gap, ids, px, py, depth, only=None) -> None:
         q, cost = self.query, self.cost
         seen = np.full((len(ids), q.n_paths), np.inf)
         at = 0
         while len(ids):
             if at < len(ring):
-                self._read(int(ring[at]), px, py, seen)
+                self._read(int(ring[at]), px, py, seen, only)
                 cost["block_reads"] += 1
                 at += 1
             if at >= len(ring):
@@ -306,9 +308,13 @@ class Search:
             live = ~(dead | exact)
             ids, px, py, depth, seen = ids[live], px[live], py[live], depth[live], seen[live]
 
-    def _read(self, j: int, px, py, seen) -> None:
-        """Lower ``seen`` by the segments of s-block j."""
+    def _read(self, j: int, px, py, seen, only=None) -> None:
+        """Lower ``seen`` by the segments of s-block j; ``only`` marks those that can be nearest here."""
         q, rows = self.query, self.blocks.rows[j]
+        if only is not None and self.tree in ("auto", "none"):
+            rows = rows[only[rows]]
+            if not len(rows):
+                return
         paths = q.path[rows]
         first = np.flatnonzero(np.concatenate([[True], paths[1:] != paths[:-1]]))
         which = paths[first]
@@ -330,7 +336,8 @@ class Search:
             at = np.ix_(np.flatnonzero(keep), which[small])
             seen[at] = np.minimum(seen[at], d)
         for g in np.flatnonzero(big).tolist():
-            tree = self.trees.get((j, g))
+            # under ``only`` the groups differ from cell to cell, so their trees aren't kept
+            tree = self.trees.get((j, g)) if only is None or self.tree not in ("auto", "none") else None
             if tree is None:
                 tree = self.trees[j, g] = LazyTree(q.seg[rows[first[g]: first[g] + size[g]]], self.beta, self.tree == "eager", self.eager_base)
             before = tree.tests, tree.nodes, tree.splits
