@@ -18,7 +18,7 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, functions as F
+from pyspark.sql import Column, DataFrame, functions as F, types as T
 
 from detour.llm import jpeg
 
@@ -40,6 +40,13 @@ def image_feature(rgb: np.ndarray) -> str:
     return f"{w}x{h}:{mean[0]}-{mean[1]}-{mean[2]}:{int(bits, 2):04x}"
 
 
+def _plus(df: DataFrame, *added: tuple[str, str]) -> T.StructType:
+    out = T.StructType(list(df.schema.fields))
+    for name, kind in added:
+        out.add(name, kind)
+    return out
+
+
 def store(df: DataFrame, data: Column, name: str = "media") -> DataFrame:
     """df with a column of progressive streams that hold the bytes of ``data``."""
     cols = df.columns
@@ -49,7 +56,7 @@ def store(df: DataFrame, data: Column, name: str = "media") -> DataFrame:
             made = [jpeg.encode_payload(padded(v or b"")) for v in b.column(b.num_columns - 1).to_pylist()]
             yield pa.RecordBatch.from_arrays([*b.columns[:-1], pa.array(made, pa.binary())], names=[*cols, name])
 
-    return df.select(*cols, data.cast("binary").alias("_payload")).mapInArrow(run, df.schema.add(name, "binary"))
+    return df.select(*cols, data.cast("binary").alias("_payload")).mapInArrow(run, _plus(df, (name, "binary")))
 
 
 def decode_images(df: DataFrame, media: str = "media") -> DataFrame:
@@ -70,7 +77,7 @@ def decode_images(df: DataFrame, media: str = "media") -> DataFrame:
                 pa.array([None if x is None else x.shape[1] for x in images], pa.int32()), pa.array([None if x is None else x.tobytes() for x in images], pa.binary()),
             ], names=[*cols, "height", "width", "rgb"])
 
-    return df.select(*cols, F.col(media).alias("_media")).mapInArrow(run, df.schema.add("height", "int").add("width", "int").add("rgb", "binary"))
+    return df.select(*cols, F.col(media).alias("_media")).mapInArrow(run, _plus(df, ("height", "integer"), ("width", "integer"), ("rgb", "binary")))
 
 
 def _digest(batches):
