@@ -7,7 +7,7 @@ q-blocks are searched, densest first. For the sites of a block:
 
 * block rule: sum over paths of the block's distance to them; over the bound, the block goes;
 * edge rule: with a < T paths in the block, sites deeper than bound / (T - a) go;
-* nested rule: inside a block, ever smaller cells of its sites, nearest first; a cell goes if the sum
+* nested rule: in place of block after block, ever smaller cells of sites, nearest first; a cell goes if the sum
   over paths of (distance to its centre - half its diagonal) is over the bound. A cell passes on
   only segments that can be the nearest of their path to some point of it;
 * rings: s-blocks in order of their gap to the block; after each, a path's distance is the nearest
@@ -62,6 +62,13 @@ def total(d: np.ndarray, w: np.ndarray, how: str) -> np.ndarray:
     return (d * w).sum(-1) if how == "sum" else (d * w).max(-1)
 
 
+def square_low(query: Query, x0: float, y0: float, side: float, how: str = "sum") -> float:
+    """A bound below the sum of any point of a square, from distances to its centre."""
+    d = distances(np.array([x0 + side / 2]), np.array([y0 + side / 2]), query.seg)[0]
+    near = np.minimum.reduceat(d, query.first) - side * np.sqrt(0.5)
+    return float(total(np.maximum(near, 0.0), query.w, how))
+
+
 @dataclass
 class Blocks:
     """Blocks of one query: squares, site counts, path counts, and their segments."""
@@ -238,19 +245,20 @@ class Search:
         if not len(ids):
             return
         ring, gap = self.gaps(i)
-        if "nest" in self.rules:
-            self._nest(ring, gap, ids, px, py, depth)
-            return
         # a few at a time, so early sums tighten the bound for the rest
         step = 64
         for lo in range(0, len(ids), step):
             part = slice(lo, lo + step)
             self._rings(ring, gap, ids[part], px[part], py[part], depth[part])
 
-    def _nest(self, ring, gap, ids, px, py, depth) -> None:
-        """Cells of the block's sites, best bound first; small cells that stay go through the rings."""
-        q, cost = self.query, self.cost
+    def _nest(self, home, ids, px, py) -> None:
+        """Cells of all these sites, best bound first; small cells that stay go through the rings of
+        their sites' blocks."""
+        q, b, cost = self.query, self.blocks, self.cost
+        cost["sites"] += len(ids)
         heap: list[tuple] = []
+        rings: dict[int, tuple] = {}
+        in_block: dict[int, float] = {}
         made = 0
 
         def push(rows: np.ndarray, seg_rows: np.ndarray) -> None:
@@ -276,14 +284,29 @@ class Search:
             if low > self.bound * SLACK:
                 cost["dropped_nest"] += len(rows) + sum(len(h[2]) for h in heap)
                 return
-            parts = [p for p in (rows[(px[rows] < cx) & (py[rows] < cy)], rows[(px[rows] >= cx) & (py[rows] < cy)], rows[(px[rows] < cx) & (py[rows] >= cy)], rows[(px[rows] >= cx) & (py[rows] >= cy)]) if len(p)]
-            if len(rows) <= LEAF or len(parts) == 1:
-                only = np.zeros(len(q.seg), bool)
-                only[seg_rows] = True
-                self._rings(ring, gap, ids[rows], px[rows], py[rows], depth[rows], only)
+            east, north = px[rows] >= cx, py[rows] >= cy
+            parts = [p for p in (rows[~east & ~north], rows[east & ~north], rows[~east & north], rows[east & north]) if len(p)]
+            if len(rows) > LEAF and len(parts) > 1:
+                for part in parts:
+                    push(part, seg_rows)
                 continue
-            for part in parts:
-                push(part, seg_rows)
+            only = np.zeros(len(q.seg), bool)
+            only[seg_rows] = True
+            for i in np.unique(home[rows]).tolist():
+                mine = rows[home[rows] == i]
+                if i not in rings:
+                    rings[i] = self.gaps(i)
+                    here = np.zeros(q.n_paths, bool)
+                    here[q.path[b.rows[i]]] = True
+                    in_block[i] = q.w[~here].sum()
+                    cost["q_blocks"] += 1
+                depth = np.maximum(0.0, np.minimum.reduce([px[mine] - b.x0[i], b.x0[i] + b.side[i] - px[mine], py[mine] - b.y0[i], b.y0[i] + b.side[i] - py[mine]]))
+                if "edge" in self.rules and self.how == "sum" and in_block[i] > 0:
+                    keep = depth * in_block[i] <= self.bound * SLACK
+                    cost["dropped_edge"] += int((~keep).sum())
+                    mine, depth = mine[keep], depth[keep]
+                if len(mine):
+                    self._rings(*rings[i], ids[mine], px[mine], py[mine], depth, only)
 
     def _rings(self, ring, gap, ids, px, py, depth, only=None) -> None:
         q, cost = self.query, self.cost
@@ -348,7 +371,12 @@ class Search:
 
     def run(self, ids: np.ndarray, px: np.ndarray, py: np.ndarray) -> list[tuple[float, int, float, float]]:
         """Search these sites, block by block in visiting order; (ad, site, x, y), best first."""
+        if not len(ids):
+            return self.best
         home = locate(self.blocks, px, py)
+        if "nest" in self.rules:
+            self._nest(home, ids, px, py)
+            return self.best
         order = np.argsort(home, kind="stable")
         edge = np.searchsorted(home[order], np.arange(len(self.blocks.side) + 1))
         for i in self.visit_order():

@@ -52,13 +52,18 @@ def group_nearest_site(sites: DataFrame, points: DataFrame, k: int = 1) -> DataF
     return least_detour_naive(sites, seg, k)
 
 
+def _checked(rows: DataFrame, limit: int) -> pa.Table:
+    """All rows, unless a plan-time size already proves them few or a count finds them too many."""
+    size = rows._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()
+    if int(str(size)) > 40 * limit and rows.count() > limit:
+        raise ValueError(f"over the limit of {limit} segments for broadcasting; use the relational plan")
+    return rows.toArrow()
+
+
 def gather_query(segments: DataFrame, limit: int = MAX_SEGMENTS) -> dict[int, Query]:
     """Segments of queries as arrays, for broadcasting; refused beyond ``limit`` segments."""
     cols = ["query_id", "path_id", "x1", "y1", "x2", "y2"]
-    n = segments.count()
-    if n > limit:
-        raise ValueError(f"{n} segments are over the limit of {limit} for broadcasting; use the relational plan")
-    t = segments.select(*cols).toArrow()
+    t = _checked(segments.select(*cols), limit)
     if not len(t):
         raise ValueError("a query needs at least one path")
     q = t.column("query_id").to_numpy()

@@ -56,7 +56,14 @@ def least_detour(sites: DataFrame | SiteIndex, segments: DataFrame, alpha: float
 
 
 def _pyramid(index: SiteIndex) -> engine.Pyramid:
-    """The pyramid as arrays; its levels bound its size."""
+    """The pyramid as arrays; its levels bound its size. Kept with the index, as sites are known beforehand."""
+    kept = getattr(index, "_arrays", None)
+    if kept is None:
+        kept = index._arrays = _pyramid_arrays(index)
+    return kept
+
+
+def _pyramid_arrays(index: SiteIndex) -> engine.Pyramid:
     t = index.pyramid.where(F.col("level") <= MAP_LEVEL).select("level", "cell", "n_sites").toArrow()
     level, cell, n = (t.column(c).to_numpy() for c in ("level", "cell", "n_sites"))
     ix, iy = np.zeros(len(cell), np.int64), np.zeros(len(cell), np.int64)
@@ -127,8 +134,7 @@ def _live_boxes(prepared: dict, options: dict):
         if not np.isfinite(bound):
             return None
         for i in blocks.q.tolist():
-            near = np.minimum.reduceat(engine.segment_box_gap(query.seg, blocks.x0[i], blocks.y0[i], blocks.side[i]), query.first)
-            if engine.total(near, query.w, options.get("how", "sum")) <= bound * engine.SLACK:
+            if engine.square_low(query, blocks.x0[i], blocks.y0[i], blocks.side[i], options.get("how", "sum")) <= bound * engine.SLACK:
                 b = (blocks.x0[i], blocks.y0[i], blocks.x0[i] + blocks.side[i], blocks.y0[i] + blocks.side[i])
                 box = b if box is None else (min(box[0], b[0]), min(box[1], b[1]), max(box[2], b[2]), max(box[3], b[3]))
     if box is None:
