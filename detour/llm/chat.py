@@ -17,7 +17,7 @@ broken up. Empty tables give empty results; extra columns are ignored.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window, functions as F
+from pyspark.sql import Column, DataFrame, Window, functions as F
 
 CHUNK = 512
 OPEN, CLOSE = "<|im_start|>", "<|im_end|>"
@@ -33,20 +33,30 @@ def _hashed(turns: DataFrame) -> DataFrame:
     return turns.select("conv_id", "turn", part(1).alias("h1"), part(2).alias("h2"), F.floor(F.col("turn") / CHUNK).alias("chunk"))
 
 
+def _wrapped(c: Column) -> Column:
+    """Sums are taken modulo 2**44, so they never overflow."""
+    return F.pmod(c, F.lit(1 << 44))
+
+
+def _chunk_sums(turns: DataFrame) -> DataFrame:
+    g = _hashed(turns).groupBy("conv_id", "chunk")
+    return g.agg(_wrapped(F.sum("h1")).alias("h1"), _wrapped(F.sum("h2")).alias("h2"), F.count("*").alias("n"), F.max("turn").alias("last"))
+
+
 def prefixes(turns: DataFrame) -> DataFrame:
     """(conv_id, turn, h1, h2, n): hash and length of the prefix that ends with each turn."""
-    by_turn = _hashed(turns).groupBy("conv_id", "chunk", "turn").agg(F.sum("h1").alias("h1"), F.sum("h2").alias("h2"), F.count("*").alias("n"))
-    sums = by_turn.groupBy("conv_id", "chunk").agg(*[F.sum(c).alias(c) for c in ("h1", "h2", "n")])
+    by_turn = _hashed(turns).groupBy("conv_id", "chunk", "turn").agg(_wrapped(F.sum("h1")).alias("h1"), _wrapped(F.sum("h2")).alias("h2"), F.count("*").alias("n"))
     before = Window.partitionBy("conv_id").orderBy("chunk").rowsBetween(Window.unboundedPreceding, -1)
-    starts = sums.select("conv_id", "chunk", *[F.coalesce(F.sum(c).over(before), F.lit(0)).alias(f"{c}_0") for c in ("h1", "h2", "n")])
+    starts = _chunk_sums(turns).select("conv_id", "chunk", *[F.coalesce(F.sum(c).over(before), F.lit(0)).alias(f"{c}_0") for c in ("h1", "h2", "n")])
     inside = Window.partitionBy("conv_id", "chunk").orderBy("turn").rowsBetween(Window.unboundedPreceding, 0)
     run = by_turn.select("conv_id", "chunk", "turn", *[F.sum(c).over(inside).alias(c) for c in ("h1", "h2", "n")])
-    return run.join(starts, ["conv_id", "chunk"]).select("conv_id", "turn", *[(F.col(c) + F.col(f"{c}_0")).alias(c) for c in ("h1", "h2", "n")])
+    both = lambda c: _wrapped(_wrapped(F.col(c)) + _wrapped(F.col(f"{c}_0"))).alias(c)
+    return run.join(starts, ["conv_id", "chunk"]).select("conv_id", "turn", both("h1"), both("h2"), (F.col("n") + F.col("n_0")).alias("n"))
 
 
 def maximal(turns: DataFrame) -> DataFrame:
     """conv_id of the conversations that stay."""
-    whole = _hashed(turns).groupBy("conv_id").agg(F.sum("h1").alias("h1"), F.sum("h2").alias("h2"), F.count("*").alias("n"), F.max("turn").alias("last"))
+    whole = _chunk_sums(turns).groupBy("conv_id").agg(_wrapped(F.sum("h1")).alias("h1"), _wrapped(F.sum("h2")).alias("h2"), F.sum("n").alias("n"), F.max("last").alias("last"))
     once = whole.groupBy("h1", "h2", "n").agg(F.min("conv_id").alias("conv_id"))
     last = whole.select("conv_id", "last")
     proper = prefixes(turns).join(last, "conv_id").where("turn < last").select("h1", "h2", "n").distinct()
