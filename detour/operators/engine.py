@@ -30,7 +30,9 @@ from detour.operators.lazytree import LazyTree
 
 SLACK = 1 + 1e-12
 ALL_RULES = frozenset({"edge", "bound", "block", "box", "nest"})
-LEAF = 8
+LEAF = 4
+#: Site-segment pairs of a small cell up to which its sums are taken at once rather than ring by ring.
+DIRECT = 100_000
 
 
 @dataclass
@@ -290,6 +292,15 @@ class Search:
                 for part in parts:
                     push(part, seg_rows)
                 continue
+            if len(rows) * len(seg_rows) <= DIRECT:
+                # the cell's segments hold the nearest of every path, so this is all rings at once
+                paths = q.path[seg_rows]
+                first = np.flatnonzero(np.concatenate([[True], paths[1:] != paths[:-1]]))
+                d = np.minimum.reduceat(distances(px[rows], py[rows], q.seg[seg_rows]), first, axis=1)
+                cost["segment_tests"] += len(rows) * len(seg_rows)
+                cost["full"] += len(rows)
+                self.offer(ids[rows], px[rows], py[rows], total(d, q.w, self.how))
+                continue
             only = np.zeros(len(q.seg), bool)
             only[seg_rows] = True
             for i in np.unique(home[rows]).tolist():
