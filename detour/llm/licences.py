@@ -21,7 +21,7 @@ import re
 from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
 BANDS, ROWS, SHINGLE, CONTAINMENT = 16, 2, 5, 0.8
-ANCHORS = ("license", "software", "binary", "permitted", "hereby", "granted", "licensed", "copyright", "permission", "redistribution", "redistributions", "warranty", "cc", "gnu", "mit", "creative", "spdx")
+ANCHORS = ("license", "software", "binary", "permitted", "hereby", "granted", "licensed", "copyright", "permission", "redistribution", "redistributions", "warranty", "cc", "gnu", "creative", "spdx")
 
 # Short notices and opening sentences of public licences
 TEMPLATES = {
