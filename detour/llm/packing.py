@@ -20,11 +20,13 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
+from detour.llm.textkernel import release_memory
+
 CAPACITY = 4096
 GROUP = 2048
 END_ID = 2
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
-_CACHE = 400_000
+_CACHE = 250_000
 
 
 class TournamentTree:
@@ -73,7 +75,7 @@ class WordCache:
     text's ids are its words' ids in order. Words that are new are encoded together, after
     being cut as the tokenizer's own pattern cuts them where that is sure to agree."""
 
-    _PIECE = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+    _PIECE = r"\n|'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 
     def __init__(self, path: str):
         import os
@@ -90,17 +92,43 @@ class WordCache:
     def _encode(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, "<u4").tobytes() for e in self.tok.encode_batch(texts, add_special_tokens=False)]
 
+    def _encode_pieces(self, pieces: list[str]) -> list[bytes]:
+        """Ids of pieces that the tokenizer's pattern keeps whole: all as one text, parted by blanks."""
+        if not pieces:
+            return []
+        e = self.tok.encode(" ".join(pieces), add_special_tokens=False)
+        words = np.array(e.word_ids, np.int64)
+        edge = np.concatenate([[0], np.flatnonzero(np.diff(words)) + 1, [len(words)]])
+        if len(edge) - 1 != len(pieces):
+            return self._encode(pieces)
+        raw = np.array(e.ids, "<u4").tobytes()
+        return [raw[4 * a: 4 * b] for a, b in zip(edge[:-1].tolist(), edge[1:].tolist())]
+
     def _learn(self, new: list[str]) -> None:
-        plain, odd = [], []
-        for w in new:
+        joined = "\n".join(new)
+        if max(joined) >= "ɐ" or "İ" in joined or "<|" in joined:
             # below U+0250 text is composed already, and lower case goes letter by letter
-            (plain if "<|" not in w and max(w) < "ɐ" and "İ" not in w and not any(c in w for c in "\x1c\x1d\x1e\x1f\x85\xa0") else odd).append(w)
-        cut = [(w, self.cut(w.lower())) for w in plain]
-        fresh = list({p for _, ps in cut for p in ps if p not in self.pieces})
-        self.pieces.update(zip(fresh, self._encode(fresh)))
-        for w, ps in cut:
-            self.words[w] = b"".join([self.pieces[p] for p in ps])
-        self.words.update(zip(odd, self._encode(odd)))
+            odd = [w for w in new if max(w) >= "ɐ" or "İ" in w or "<|" in w]
+            self.words.update(zip(odd, self._encode(odd)))
+            strange = set(odd)
+            new = [w for w in new if w not in strange]
+            joined = "\n".join(new)
+        parts = self.cut(joined.lower())
+        have = self.pieces
+        fresh = [p for p in set(parts) if p not in have]
+        if "\n" in fresh:
+            fresh.remove("\n")
+        have.update(zip(fresh, self._encode_pieces(fresh)))
+        have["\n"] = b"\n"
+        words, ids = iter(new), []
+        for p in parts:
+            if p == "\n":
+                self.words[next(words)] = b"".join(ids)
+                ids = []
+            else:
+                ids.append(have[p])
+        if new:
+            self.words[next(words)] = b"".join(ids)
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Little-endian 32-bit ids of each text."""
@@ -108,18 +136,18 @@ class WordCache:
             self.words.clear()
         if len(self.pieces) > _CACHE:
             self.pieces.clear()
-        cut = re.compile("[ \t\n\r\x0b\x0c]+").split
-        split = [t.split(" ") if t.isascii() and not _OTHER_BLANK(t) else cut(t) for t in texts]
+        # Python takes four control characters for white space that the tokenizer does not
+        split = [_BLANKS(t) if any(c in t for c in "\x1c\x1d\x1e\x1f") else t.split() for t in texts]
         have = self.words
         new = {w for ws in split for w in ws if w not in have}
         if new:
             new.discard("")
             self._learn(list(new))
-            have[""] = b""
+        have[""] = b""
         return [b"".join(map(have.__getitem__, ws)) for ws in split]
 
 
-_OTHER_BLANK = re.compile("[\t\n\r\x0b\x0c]").search
+_BLANKS = re.compile("[ \t\n\r\x0b\x0c]+").split
 
 
 def _pieces(path: str, capacity: int, end_id: int):
@@ -129,8 +157,8 @@ def _pieces(path: str, capacity: int, end_id: int):
         for batch in batches:
             ids, texts = batch.column(0).to_pylist(), [t or "" for t in batch.column(1).to_pylist()]
             rows: list[list[int]] = [[], [], [], [], []]
-            for lo in range(0, len(ids), 64):
-                for doc, enc in zip(ids[lo: lo + 64], cache.encode(texts[lo: lo + 64])):
+            for lo in range(0, len(ids), 256):
+                for doc, enc in zip(ids[lo: lo + 256], cache.encode(texts[lo: lo + 256])):
                     enc += tail
                     total = len(enc) // 4
                     for start in range(0, total, capacity):
@@ -138,6 +166,8 @@ def _pieces(path: str, capacity: int, end_id: int):
                         for r, v in zip(rows, (doc, start, len(part) // 4, zlib.crc32(part), total)):
                             r.append(v)
             yield pa.RecordBatch.from_arrays([pa.array(r, pa.int64()) for r in rows], names=["doc_id", "start", "length", "ids_crc32", "doc_tokens"])
+        cache.words, cache.pieces = {}, {}
+        release_memory()
 
     return run
 

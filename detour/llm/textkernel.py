@@ -138,3 +138,16 @@ def shingle_sets(data: np.ndarray, off: np.ndarray) -> list[np.ndarray]:
         else:
             out.append(np.zeros(0, np.uint64))
     return out
+
+
+def release_memory() -> None:
+    """Give freed memory back to the system, as workers are used again by later stages."""
+    import ctypes
+    import gc
+
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
