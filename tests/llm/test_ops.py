@@ -230,7 +230,7 @@ def test_pii_keeps_formats_and_links(spark):
     text = "pay 4111 1111 1111 1111 or 4111111111111111, not 4111111111111112; Ann.Lee7@mail.example.com +1 (017) 555-7713 from 97.51.17.173 on 2024-02-29, 02/29/2024; 123-45-6789 DE89 3704 0044 0532 0130 00"
     rows = pii.replace(docs_of(spark, [text, text, None, "", "nothing here", "v1.2.3.4.5 999.1.1.1 2023-13-45"]).withColumn("n_replaced", F.lit("clash"))).orderBy("doc_id").collect()
     a = rows[0].text
-    assert a == rows[1].text and a != text and rows[0].n_replaced == 8
+    assert a == rows[1].text and a != text and rows[0].n_replaced == 9  # two cards, mail, phone, address, two dates, SSN, IBAN
     assert "4111111111111112" in a and "4111 1111 1111 1111" not in a and "Ann.Lee7" not in a and "97.51.17.173" not in a and "123-45-6789" not in a
     spaced, flat = a[4:23], a[27:43]
     assert spaced.replace(" ", "") == flat and luhn(flat)
