@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
 
 from detour.llm.graph import connected_components
 from detour.llm.store import Scratch
-from detour.llm.textkernel import mix64, shingle_sets, string_buffers
+from detour.llm.textkernel import mix64, release_memory, shingle_sets, string_buffers
 
 REPS, BUCKETS, MANTISSA, ROWS = 4, 32, 10, 4
 BANDS = REPS * BUCKETS // ROWS
@@ -96,6 +96,7 @@ def _sketch(batches):
                 ids.slice(lo, hi - lo), pa.array([len(s) for s in sets], pa.int64()), pa.array(d1), pa.array(d2),
                 pa.ListArray.from_arrays(pa.array(np.arange(0, bands.size + 1, BANDS), pa.int32()), pa.array(bands.ravel())),
             ], names=["doc_id", "n_shingles", "d1", "d2", "bands"])
+    release_memory()
 
 
 def _floor() -> float:
@@ -156,6 +157,7 @@ def _verify(batches):
                 ok_a.append(ids[0][i])
                 ok_b.append(ids[1][i])
         yield pa.RecordBatch.from_arrays([pa.array(ok_a, pa.int64()), pa.array(ok_b, pa.int64())], names=["a", "b"])
+    release_memory()
 
 
 def _blocks_met(batches):
@@ -220,6 +222,7 @@ def _blocks_met(batches):
         yield _pair_batch(pairs)
     if held is not None:
         yield _pair_batch(list(links(held)))
+    release_memory()
 
 
 def _pair_batch(pairs: list[tuple[int, int]]) -> pa.RecordBatch:

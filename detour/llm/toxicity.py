@@ -27,10 +27,13 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, functions as F
 
-SAMPLE = 4000
+from detour.llm.textkernel import release_memory
+
+SAMPLE = 3000
+STEP = 512
 THRESHOLD = 0.3
 PREFIXES = (4, 5, 6, 7, 8)
-_CACHE = 500_000
+_CACHE = 200_000
 
 # What a character in a disguised word may stand for
 LEET = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "gb", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "i", "|": "il", "+": "t", "(": "c", "<": "c", "€": "e", "£": "l", "¡": "i", "*": "aeiou", "#": "aeiou"}
@@ -254,7 +257,13 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Scorer:
     # about ``sample`` narrow rows, by construction
     rows = docs.select("doc_id", "text").join(F.broadcast(drawn), "doc_id").select("doc_id", "text", "toxic").toArrow()
     rows = rows.sort_by("doc_id")
-    return fit(rows.column("text").to_pylist(), rows.column("toxic").to_pylist())
+    texts, toxic = rows.column("text").to_pylist(), rows.column("toxic").to_pylist()
+    del rows
+    scorer = fit(texts, toxic)
+    scorer.cache = {}
+    del texts
+    release_memory()
+    return scorer
 
 
 def score(docs: DataFrame, scorer: Scorer, keep: list[str] | None = None) -> DataFrame:
@@ -268,9 +277,11 @@ def score(docs: DataFrame, scorer: Scorer, keep: list[str] | None = None) -> Dat
         model = CharModel({})
         model.tri, model.bi = tri, bi
         mine = Scorer(model, shares, weights)
-        for batch in batches:
+        for batch in (b.slice(lo, STEP) for b in batches for lo in range(0, len(b), STEP)):
             s = [mine.score(t.as_py()) for t in batch.column(batch.num_columns - 1)]
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(s, pa.float64())], names=[*cols, "toxicity_score"])
+        mine.cache = {}
+        release_memory()
 
     text = F.col("text").cast("string").alias("_text_to_score")
     schema = docs.select(*cols).schema.add("toxicity_score", "double")
