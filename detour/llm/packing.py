@@ -26,7 +26,7 @@ CAPACITY = 4096
 GROUP = 2048
 END_ID = 2
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
-_CACHE = 500_000
+_CACHE = 250_000
 
 
 class TournamentTree:
