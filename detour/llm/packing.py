@@ -87,7 +87,6 @@ class WordCache:
         self.tok = Tokenizer.from_file(path)
         self.cut = regex.compile(self._PIECE).findall
         self.words: dict[str, bytes] = {}
-        self.again: set[str] = set()
         self.pieces: dict[str, bytes] = {}
 
     def _encode(self, texts: list[str]) -> list[bytes]:
@@ -114,56 +113,46 @@ class WordCache:
             strange = set(odd)
             new = [w for w in new if w not in strange]
             joined = "\n".join(new)
-        # words of small letters alone are one piece each; the others are cut
-        plain = [w for w in new if w.isalpha() and w.islower()]
-        mixed = [w for w in new if not (w.isalpha() and w.islower())]
-        parts = self.cut("\n".join(mixed).lower())
+        parts = self.cut(joined.lower())
         have = self.pieces
-        fresh = list({*plain, *parts}.difference(have))
+        fresh = [p for p in set(parts) if p not in have]
         if "\n" in fresh:
             fresh.remove("\n")
         have.update(zip(fresh, self._encode_pieces(fresh)))
         have["\n"] = b"\n"
-        self.words.update(zip(plain, map(have.__getitem__, plain)))
-        words, ids = iter(mixed), []
+        words, ids = iter(new), []
         for p in parts:
             if p == "\n":
                 self.words[next(words)] = b"".join(ids)
                 ids = []
             else:
                 ids.append(have[p])
-        if mixed:
+        if new:
             self.words[next(words)] = b"".join(ids)
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Little-endian 32-bit ids of each text."""
         if len(self.words) > _CACHE:
-            # words met again since the last time stay, unless they are most of the cache
-            held = self.again if len(self.again) < _CACHE // 2 else ()
-            self.words = {w: self.words[w] for w in held}
-            self.again = set()
+            self.words.clear()
         if len(self.pieces) > _CACHE:
             self.pieces.clear()
         # Python takes four control characters for white space that the tokenizer does not
         split = [_BLANKS(t) if any(c in t for c in "\x1c\x1d\x1e\x1f") else t.split() for t in texts]
-        met = set().union(*split)
-        new = met.difference(self.words)
-        self.again.update(met - new)
-        new.discard("")
+        have = self.words
+        new = {w for ws in split for w in ws if w not in have}
         if new:
+            new.discard("")
             self._learn(list(new))
-        self.words[""] = b""
-        return [b"".join(map(self.words.__getitem__, ws)) for ws in split]
+        have[""] = b""
+        return [b"".join(map(have.__getitem__, ws)) for ws in split]
 
 
-#: One cache a worker process and tokenizer, kept between tasks; _CACHE bounds it.
-_KEPT: dict[str, WordCache] = {}
 _BLANKS = re.compile("[ \t\n\r\x0b\x0c]+").split
 
 
 def _pieces(path: str, capacity: int, end_id: int):
     def run(batches):
-        cache = _KEPT.get(path) or _KEPT.setdefault(path, WordCache(path))
+        cache = WordCache(path)
         tail = np.array([end_id], "<u4").tobytes()
         for batch in batches:
             ids, texts = batch.column(0).to_pylist(), [t or "" for t in batch.column(1).to_pylist()]
@@ -177,6 +166,7 @@ def _pieces(path: str, capacity: int, end_id: int):
                         for r, v in zip(rows, (doc, start, len(part) // 4, zlib.crc32(part), total)):
                             r.append(v)
             yield pa.RecordBatch.from_arrays([pa.array(r, pa.int64()) for r in rows], names=["doc_id", "start", "length", "ids_crc32", "doc_tokens"])
+        cache.words, cache.pieces = {}, {}
         release_memory()
 
     return run
