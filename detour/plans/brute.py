@@ -20,10 +20,14 @@ def detours(sites: DataFrame, segments: DataFrame) -> DataFrame:
     return all_pairs(sites, segments).groupBy("query_id", "site_id", "path_id").agg(F.min("d").alias("d"))
 
 
+def beside(rows: DataFrame, segments: DataFrame | None = None) -> DataFrame:
+    """rows (made of ``segments``, if not the segments themselves) with a broadcast hint, as long as the segments are few."""
+    n = (rows if segments is None else segments).count()
+    return F.broadcast(rows) if n <= MAX_SEGMENTS else rows
+
+
 def all_pairs(sites: DataFrame, segments: DataFrame) -> DataFrame:
-    n = segments.count()
-    side = F.broadcast(segments) if n <= MAX_SEGMENTS else segments
-    return sites.select("site_id", "x", "y").crossJoin(side).select("query_id", "site_id", "x", "y", "path_id", "seg_no", point_segment_distance("x", "y", "x1", "y1", "x2", "y2").alias("d"))
+    return sites.select("site_id", "x", "y").crossJoin(beside(segments)).select("query_id", "site_id", "x", "y", "path_id", "seg_no", point_segment_distance("x", "y", "x1", "y1", "x2", "y2").alias("d"))
 
 
 def aggregate_distance(d: DataFrame, how: str = "sum", weight: Column | None = None) -> DataFrame:

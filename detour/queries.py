@@ -26,6 +26,16 @@ def freight(spark, sf_dir, t: int = 64, e: int = 200, q: int = 0) -> DataFrame:
     return geom.clip_path(geom.vertices_to_segments(fx.draw(fx.paths_freight(spark, sf_dir), n, t, q)), e)
 
 
+def every_roam(spark, sf_dir) -> DataFrame:
+    """All segments of all walks."""
+    return geom.vertices_to_segments(fx.paths_roam(spark, sf_dir))
+
+
+def every_freight(spark, sf_dir) -> DataFrame:
+    """All segments of all suppliers' paths."""
+    return geom.vertices_to_segments(fx.paths_freight(spark, sf_dir))
+
+
 def _answer(df: DataFrame) -> DataFrame:
     return df.select("query_id", F.col("rank").cast("long").alias("rank"), "site_id", F.round("ad", 4).alias("ad"))
 
@@ -59,6 +69,14 @@ ads AS (SELECT query_id, site_id, {agg} AS ad FROM dd GROUP BY query_id, site_id
 SELECT query_id, rank, site_id, round(ad,4) AS ad FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY round(ad,6), site_id) AS rank FROM ads) WHERE rank <= {k}"""
 
 
+def _every(v: str, sites: str = "sites_base") -> str:
+    """All segments of all paths of view v; a path of one vertex has one of zero length."""
+    return _with(sites, v, seg=f"""SELECT query_id, path_id, seg_no, x1, y1, coalesce(x2,x1) AS x2, coalesce(y2,y1) AS y2 FROM (
+  SELECT 0::BIGINT AS query_id, path_id, row_number() OVER w AS seg_no, x AS x1, y AS y1, lead(x) OVER w AS x2, lead(y) OVER w AS y2
+  FROM {v} WINDOW w AS (PARTITION BY path_id ORDER BY seq)) WHERE x2 IS NOT NULL OR seg_no = 1""")
+
+
+_ALL_ROAM, _ALL_FREIGHT = _every("roam_v"), _every("freight_v")
 _ROAM, _FREIGHT = _inputs(), _inputs(paths="freight", t=64, e=200)
 _B_ROAM, _B_FREIGHT = _brute(_ROAM), _brute(_FREIGHT)
 
@@ -84,64 +102,78 @@ _add("paths_roam", fx.SQL["roam_v"])(lambda s, d: fx.paths_roam(s, d).drop("quer
 _add("paths_freight", fx.SQL["freight_v"])(lambda s, d: fx.paths_freight(s, d).drop("query_id"))
 _add("paths_jump", fx.SQL["jump_v"])(lambda s, d: fx.paths_jump(s, d).drop("query_id"))
 _add("vertices_to_segments", f"{_ROAM} SELECT * FROM seg")(lambda s, d: roam(s, d))
+_add("vertices_to_segments_whole", f"{_ALL_ROAM} SELECT * FROM seg")(every_roam)
 _LENGTH = "SELECT query_id, path_id, count(*) AS n_segments, round(sum(sqrt(pow(x2-x1,2)+pow(y2-y1,2))),4) AS length FROM seg GROUP BY ALL"
-_add("path_lengths", f"{_ROAM} {_LENGTH}")(lambda s, d: geom.path_length(roam(s, d)).withColumn("length", F.round("length", 4)))
-_add("path_lengths_freight", f"{_FREIGHT} {_LENGTH}")(lambda s, d: geom.path_length(freight(s, d)).withColumn("length", F.round("length", 4)))
 
 
-@_add("point_segment_distance", f"{_inputs(t=2)} SELECT site_id, path_id, seg_no, round({_DIST},4) AS d FROM sites_base, seg WHERE seg_no <= 4")
-def _psd(s, d):
-    return brute.all_pairs(fx.sites_base(s, d), roam(s, d, 2).where("seg_no <= 4")).select("site_id", "path_id", "seg_no", F.round("d", 4).alias("d"))
+def _lengths(seg: DataFrame) -> DataFrame:
+    return geom.path_length(seg).withColumn("length", F.round("length", 4))
+
+
+_add("path_lengths", f"{_ROAM} {_LENGTH}")(lambda s, d: _lengths(roam(s, d)))
+_add("path_lengths_whole", f"{_ALL_ROAM} {_LENGTH}")(lambda s, d: _lengths(every_roam(s, d)))
+_add("path_lengths_freight", f"{_FREIGHT} {_LENGTH}")(lambda s, d: _lengths(freight(s, d)))
+_add("path_lengths_freight_whole", f"{_ALL_FREIGHT} {_LENGTH}")(lambda s, d: _lengths(every_freight(s, d)))
+
+
+def _psd(s, d, seg):
+    return brute.all_pairs(fx.sites_base(s, d), seg).select("site_id", "path_id", "seg_no", F.round("d", 4).alias("d"))
 
 
-_PATH_D = f"{_inputs(t=2)} SELECT site_id, path_id, round(min({_DIST}),4) AS d FROM sites_base, seg GROUP BY ALL"
+_add("point_segment_distance", f"{_inputs(t=2)} SELECT site_id, path_id, seg_no, round({_DIST},4) AS d FROM sites_base, seg WHERE seg_no <= 4")(lambda s, d: _psd(s, d, roam(s, d, 2).where("seg_no <= 4")))
+_add("point_segment_distance_whole", f"{_ALL_ROAM} SELECT site_id, path_id, seg_no, round({_DIST},4) AS d FROM sites_base, seg")(lambda s, d: _psd(s, d, every_roam(s, d)))
 
+_MIN_D = f"SELECT site_id, path_id, round(min({_DIST}),4) AS d FROM sites_base, seg GROUP BY ALL"
 
-@_add("path_distance", f"{_ROAM} SELECT site_id, path_id, round(min({_DIST}),4) AS d FROM sites_base, seg GROUP BY ALL")
-def _pd(s, d):
-    return brute.detours(fx.sites_base(s, d), roam(s, d)).select("site_id", "path_id", F.round("d", 4).alias("d"))
 
+def _pd(s, d, seg):
+    return brute.detours(fx.sites_base(s, d), seg).select("site_id", "path_id", F.round("d", 4).alias("d"))
 
-@_add("path_distance_array", _PATH_D)
-def _pda(s, d):
-    paths = geom.segments_to_paths(roam(s, d, 2))
-    x = fx.sites_base(s, d).crossJoin(F.broadcast(paths))
+
+_add("path_distance", f"{_ROAM} {_MIN_D}")(lambda s, d: _pd(s, d, roam(s, d)))
+_add("path_distance_whole", f"{_ALL_ROAM} {_MIN_D}")(lambda s, d: _pd(s, d, every_roam(s, d)))
+
+
+def _pda(s, d, seg):
+    x = fx.sites_base(s, d).crossJoin(brute.beside(geom.segments_to_paths(seg), seg))
     return x.select("site_id", "path_id", F.round(geom.path_distance_array("x", "y", "pts"), 4).alias("d"))
 
 
-@_add("striking_points", f"{_inputs(t=2)} SELECT site_id, path_id, round(min({_DIST}),4) AS d, arg_min(seg_no, {_DIST}) AS seg_no FROM sites_base, seg GROUP BY ALL")
-def _strike(s, d):
-    p = fx.sites_base(s, d).crossJoin(F.broadcast(roam(s, d, 2)))
+def _strike(s, d, seg):
+    p = fx.sites_base(s, d).crossJoin(brute.beside(seg))
     m = p.groupBy("site_id", "path_id").agg(F.min(F.struct(geom.nearest_point_on_segment("x", "y", "x1", "y1", "x2", "y2").alias("n"), "seg_no")).alias("m"))
     return m.select("site_id", "path_id", F.round("m.n.d", 4).alias("d"), F.col("m.seg_no").alias("seg_no"))
 
 
-@_add("sql_function_distance", _PATH_D)
-def _sqlf(s, d):
+def _sqlf(s, d, seg):
     from detour.functions.sqlapi import register
 
     register(s)
-    x = fx.sites_base(s, d).crossJoin(F.broadcast(roam(s, d, 2)))
+    x = fx.sites_base(s, d).crossJoin(brute.beside(seg))
     return x.groupBy("site_id", "path_id").agg(F.round(F.min(F.call_function("segment_distance", "x", "y", "x1", "y1", "x2", "y2")), 4).alias("d"))
 
 
-@_add("arrow_udf_distance", _PATH_D)
-def _arrow(s, d):
+def _arrow(s, d, seg):
     from detour.functions.sqlapi import segment_distance_arrow
 
-    x = fx.sites_base(s, d).crossJoin(F.broadcast(roam(s, d, 2)))
+    x = fx.sites_base(s, d).crossJoin(brute.beside(seg))
     return x.groupBy("site_id", "path_id").agg(F.round(F.min(segment_distance_arrow("x", "y", "x1", "y1", "x2", "y2")), 4).alias("d"))
 
 
-@_add("udtf_nearest", _PATH_D)
-def _udtf(s, d):
+def _udtf(s, d, seg):
     from detour.functions.sqlapi import register
 
     register(s)
-    x = fx.sites_base(s, d).crossJoin(F.broadcast(geom.segments_to_paths(roam(s, d, 2))))
+    x = fx.sites_base(s, d).crossJoin(brute.beside(geom.segments_to_paths(seg), seg))
     return x.lateralJoin(_nearest_one()).select("site_id", "path_id", F.round("d", 4).alias("d"))
 
 
+_STRIKE_D = f"SELECT site_id, path_id, round(min({_DIST}),4) AS d, arg_min(seg_no, {_DIST}) AS seg_no FROM sites_base, seg GROUP BY ALL"
+for _name, _f, _sql in (("path_distance_array", _pda, _MIN_D), ("striking_points", _strike, _STRIKE_D), ("sql_function_distance", _sqlf, _MIN_D), ("arrow_udf_distance", _arrow, _MIN_D), ("udtf_nearest", _udtf, _MIN_D)):
+    _add(_name, f"{_inputs(t=2)} {_sql}")(lambda s, d, f=_f: f(s, d, roam(s, d, 2)))
+    _add(f"{_name}_whole", f"{_ALL_ROAM} {_sql}")(lambda s, d, f=_f: f(s, d, every_roam(s, d)))
+
+
 def _nearest_one():
     from detour.functions.sqlapi import NearestSegments
 
@@ -150,8 +182,9 @@ def _nearest_one():
 
 # ---- baselines ------------------------------------------------------------------------------
 
-_add("all_ads", f"{_ROAM}, dd AS (SELECT query_id, site_id, path_id, min({_DIST}) AS d FROM sites_base, seg GROUP BY ALL) SELECT query_id, site_id, round(sum(d),4) AS ad FROM dd GROUP BY ALL")(
-    lambda s, d: brute.all_ads(fx.sites_base(s, d), roam(s, d)).withColumn("ad", F.round("ad", 4)))
+_ADS = f"dd AS (SELECT query_id, site_id, path_id, min({_DIST}) AS d FROM sites_base, seg GROUP BY ALL) SELECT query_id, site_id, round(sum(d),4) AS ad FROM dd GROUP BY ALL"
+for _name, _head, _paths in (("all_ads", _ROAM, roam), ("all_ads_whole", _ALL_ROAM, every_roam)):
+    _add(_name, f"{_head}, {_ADS}")(lambda s, d, p=_paths: brute.all_ads(fx.sites_base(s, d), p(s, d)).withColumn("ad", F.round("ad", 4)))
 _add("naive_answer", _B_ROAM)(lambda s, d: _answer(brute.least_detour_naive(fx.sites_base(s, d), roam(s, d))))
 
 
@@ -174,6 +207,7 @@ for _order in ("id", "far_first", "long_last"):
     _add("early_stop_answer" if _order == "id" else f"early_stop_{_order}", _B_ROAM)(lambda s, d, o=_order: _answer(brute.least_detour_early_stop(fx.sites_base(s, d), roam(s, d), path_order=o)))
 _add("scan_no_stop", _B_ROAM)(lambda s, d: _answer(brute.least_detour_early_stop(fx.sites_base(s, d), roam(s, d), early_stop=False)))
 _add("early_stop_rounds", _brute(_inputs(paths="freight", t=16, e=200)))(lambda s, d: _answer(brute.least_detour_early_stop_rounds(fx.sites_base(s, d), freight(s, d, 16))))
+_add("early_stop_rounds_whole", _brute(_ALL_FREIGHT))(lambda s, d: _answer(brute.least_detour_early_stop_rounds(fx.sites_base(s, d), every_freight(s, d))))
 _POINT = _with("sites_base", "roam_v", seg="SELECT 0 AS query_id, path_id, x AS x1, y AS y1, x AS x2, y AS y2 FROM roam_v WHERE seq = 1")
 _add("group_nearest_site", _brute(_POINT))(lambda s, d: _answer(brute.group_nearest_site(fx.sites_base(s, d), fx.paths_point(s, d))))
 _add("max_detour_answer", _brute(_ROAM, agg="max(d)"))(lambda s, d: _answer(search.least_detour(fx.sites_base(s, d), roam(s, d), plan="broadcast", how="max")))
@@ -346,15 +380,21 @@ _add("site_window_query", f"{_with('sites_noisy')} SELECT site_id, x, y FROM sit
 _add("site_knn", f"{_with('sites_noisy')} SELECT site_id, round(sqrt((x-5000)*(x-5000)+(y-5000)*(y-5000)),4) AS d FROM sites_noisy ORDER BY d, site_id LIMIT 10")(lambda s, d: cells.knn_sites(fx.sites_noisy(s, d), 5000.0, 5000.0, 10).select("site_id", F.round("d", 4).alias("d")))
 
 
-@_add("rollup_region_detour", f"""{_with('facilities', 'roam_v', seg=_draw('roam_v', _USERS, 16))}, dd AS (SELECT site_id, path_id, min({_DIST}) AS d FROM facilities, seg GROUP BY ALL), a AS (SELECT site_id, sum(d) AS ad FROM dd GROUP BY 1)
-SELECT r_name, n_name, count(*) AS n_sites, round(avg(ad),4) AS mean_ad FROM a JOIN supplier ON s_suppkey=site_id JOIN nation ON s_nationkey=n_nationkey JOIN region ON n_regionkey=r_regionkey GROUP BY ROLLUP(r_name, n_name)""")
-def _rollup(s, d):
-    ads = brute.all_ads(fx.facilities(s, d), roam(s, d, 16))
+_ROLLUP = f"""dd AS (SELECT site_id, path_id, min({_DIST}) AS d FROM facilities, seg GROUP BY ALL), a AS (SELECT site_id, sum(d) AS ad FROM dd GROUP BY 1)
+SELECT r_name, n_name, count(*) AS n_sites, round(avg(ad),4) AS mean_ad FROM a JOIN supplier ON s_suppkey=site_id JOIN nation ON s_nationkey=n_nationkey JOIN region ON n_regionkey=r_regionkey GROUP BY ROLLUP(r_name, n_name)"""
+
+
+def _rollup(s, d, seg):
+    ads = brute.all_ads(fx.facilities(s, d), seg)
     t = lambda n: fx.table(s, d, n)
     x = ads.join(t("supplier"), F.col("site_id") == F.col("s_suppkey")).join(t("nation"), F.col("s_nationkey") == F.col("n_nationkey")).join(t("region"), F.col("n_regionkey") == F.col("r_regionkey"))
     return x.rollup("r_name", "n_name").agg(F.count("*").alias("n_sites"), F.round(F.avg("ad"), 4).alias("mean_ad"))
 
 
+_add("rollup_region_detour", f"{_with('facilities', 'roam_v', seg=_draw('roam_v', _USERS, 16))}, {_ROLLUP}")(lambda s, d: _rollup(s, d, roam(s, d, 16)))
+_add("rollup_region_detour_whole", f"{_every('roam_v', 'facilities')}, {_ROLLUP}")(lambda s, d: _rollup(s, d, every_roam(s, d)))
+
+
 @_add("paths_asof_vertex", "SELECT user_id AS path_id, event_id, (SELECT max(b.ts) FROM events b WHERE b.user_id=a.user_id AND b.ts<a.ts) AS last_ts FROM events a WHERE event_type='purchase'")
 def _asof(s, d):
     w = Window.partitionBy("user_id").orderBy("ts").rowsBetween(Window.unboundedPreceding, -1)

@@ -99,3 +99,31 @@ def test_stream_equals_batch_on_closed_windows(spark, sf, tmp_path):
     got = {(r.query_id, r.site_id, round(r.ad, 4)) for r in spark.read.parquet(str(tmp_path / "out")).collect()}
     want = {(r.query_id, r.site_id, round(r.ad, 4)) for r in live.answer_windows(live.windowed_paths(live.event_vertices(events)), sites).collect()}
     assert got == want
+
+
+WHOLE = ["vertices_to_segments", "path_lengths", "path_lengths_freight", "point_segment_distance", "path_distance", "path_distance_array", "striking_points", "sql_function_distance", "arrow_udf_distance", "udtf_nearest", "all_ads", "early_stop_rounds", "rollup_region_detour"]
+
+
+def test_whole_queries_cover_every_path_and_segment(spark, sf):
+    import numpy as np
+
+    run = lambda n: Q.QUERIES[f"{n}_whole"](spark, sf)
+    for name in WHOLE:
+        assert f"{name}_whole" in Q.QUERIES and f"{name}_whole" in Q.SQL
+    for name, paths in (("path_lengths", fx.paths_roam), ("path_lengths_freight", fx.paths_freight)):
+        want = {r.path_id: max(1, r.n - 1) for r in paths(spark, sf).groupBy("path_id").agg(F.count("*").alias("n")).collect()}
+        assert {r.path_id: r.n_segments for r in run(name).collect()} == want
+    sites = fx.sites_base(spark, sf).orderBy("site_id").toPandas()
+    seg = run("vertices_to_segments").toPandas()
+    a, b = seg[["x1", "y1"]].to_numpy(), seg[["x2", "y2"]].to_numpy()
+    p = sites[["x", "y"]].to_numpy()[:, None]
+    norm = ((b - a) ** 2).sum(1)
+    t = np.clip(((p - a) * (b - a)).sum(-1) / np.where(norm > 0, norm, 1), 0, 1)[..., None]
+    d = np.sqrt(((p - a - t * (b - a)) ** 2).sum(-1))
+    ids = sorted(set(seg.path_id))
+    least = np.column_stack([d[:, seg.path_id == i].min(1) for i in ids])
+    assert run("point_segment_distance").count() == d.size
+    for name in ("path_distance", "path_distance_array", "striking_points", "sql_function_distance", "arrow_udf_distance", "udtf_nearest"):
+        got = run(name).toPandas().pivot(index="site_id", columns="path_id", values="d")
+        assert list(got.columns) == ids and np.abs(got.to_numpy() - least).max() < 1e-3, name
+    assert np.abs(run("all_ads").orderBy("site_id").toPandas().ad.to_numpy() - least.sum(1)).max() < 1e-2
