@@ -11,8 +11,9 @@ Bonferroni-corrected over all features seen) each carry a shrunken share of toxi
 scores by a logistic model of its summed evidence -log(1 - share), the number of words that carry
 any, and its number of distinct words.
 
-Fitted on a bounded sample: texts whose hash falls below SAMPLE / (number of usable labels),
-so about SAMPLE texts, whatever the size of the table. Every text is scored in whole.
+The shares and the logistic model are fitted on a bounded sample: texts whose hash falls below
+SAMPLE / (number of usable labels), so about SAMPLE texts, whatever the size of the table. The
+trigrams are counted over all documents. Every text is scored in whole.
 
 Null and empty texts have no features and score like any text without evidence. Repeated rows
 score alike; a doc_id labelled twice counts as toxic if any label says so. Without usable
@@ -29,11 +30,12 @@ from pyspark.sql import DataFrame, functions as F
 
 from detour.llm.textkernel import release_memory
 
-SAMPLE = 3000
+SAMPLE = 4000
 STEP = 512
 THRESHOLD = 0.3
 PREFIXES = (4, 5, 6, 7, 8)
 _CACHE = 200_000
+_VOCABULARY = 50_000
 
 # What a character in a disguised word may stand for
 LEET = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "gb", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "i", "|": "il", "+": "t", "(": "c", "<": "c", "€": "e", "£": "l", "¡": "i", "*": "aeiou", "#": "aeiou"}
@@ -51,18 +53,24 @@ _SIGNS = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~\u00a1\u00bf\u00ab\u00bb\u201c\u201d
 _EDGE_LEET = re.compile(r"^[$@!|(+][^\W_]|[^\W_][$@]{1,2}$")
 
 
+def add_trigrams(tri: dict[str, float], word: str, count: float) -> None:
+    s = f"^^{word}$"
+    for k in range(len(s) - 2):
+        g = s[k: k + 3]
+        tri[g] = tri.get(g, 0.0) + count
+
+
 class CharModel:
     """Character trigrams with backing-off to bigrams and letters, as log probabilities."""
 
-    def __init__(self, words: dict[str, int]):
-        tri: dict[str, float] = {}
-        bi: dict[str, float] = {}
+    def __init__(self, words: dict[str, int], tri: dict[str, float] | None = None):
+        """Counts of words, on top of trigram counts where these are given."""
+        self.tri: dict[str, float] = dict(tri or {})
         for w, c in words.items():
-            s = f"^^{w}$"
-            for k in range(2, len(s)):
-                tri[s[k - 2: k + 1]] = tri.get(s[k - 2: k + 1], 0.0) + c
-                bi[s[k - 2: k]] = bi.get(s[k - 2: k], 0.0) + c
-        self.tri, self.bi = tri, bi
+            add_trigrams(self.tri, w, c)
+        self.bi: dict[str, float] = {}
+        for g, c in self.tri.items():
+            self.bi[g[:2]] = self.bi.get(g[:2], 0.0) + c
         self.alphabet = 40.0
         self.memo: dict[str, float] = {}
 
@@ -191,18 +199,51 @@ def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1.0) -> np.ndarray:
     return w
 
 
-def fit(texts: list[str], toxic: list[int]) -> Scorer:
-    """A scorer from labelled texts."""
-    counts: dict[str, int] = {}
-    sets = []
-    for t in texts:
-        words, spaced = tokens(t or "")
-        sets.append((words, spaced))
-        for w in words:
-            if w.isalpha():
-                counts[w] = counts.get(w, 0) + 1
-    model = CharModel(counts)
+def count_trigrams(docs: DataFrame) -> tuple[dict[str, float], int]:
+    """Character trigrams of the distinct letter-only tokens of every document, and the number of documents."""
+
+    def run(batches):
+        tri: dict[str, float] = {}
+        words: dict[str, int] = {}
+        n = 0
+
+        def fold():
+            for w, c in words.items():
+                add_trigrams(tri, w, c)
+            words.clear()
+
+        for batch in batches:
+            n += len(batch)
+            for t in batch.column(0):
+                for w in set((t.as_py() or "").lower().split()):
+                    if w.isalpha():
+                        words[w] = words.get(w, 0) + 1
+                if len(words) > _VOCABULARY:
+                    fold()
+        fold()
+        # the empty key carries the number of documents
+        tri[""] = n
+        keys = list(tri)
+        yield pa.RecordBatch.from_arrays([pa.array(keys, pa.string()), pa.array([int(tri[g]) for g in keys], pa.int64())], names=["gram", "n"])
+        release_memory()
+
+    # letters bound the number of trigrams, not documents
+    rows = docs.select(F.col("text").cast("string").alias("text")).mapInArrow(run, "gram string, n long").groupBy("gram").agg(F.sum("n").alias("n")).toArrow()
+    tri = dict(zip(rows.column("gram").to_pylist(), map(float, rows.column("n").to_pylist())))
+    return tri, int(tri.pop("", 0))
+
+
+def fit(texts: list[str], toxic: list[int], tri: dict[str, float] | None = None, n_docs: int = 0) -> Scorer:
+    """A scorer from labelled texts; trigrams are those given, of ``n_docs`` documents, else the texts' own."""
+    sets = [tokens(t or "") for t in texts]
     n, bad = len(texts), sum(toxic)
+    if tri is None:
+        tri, n_docs = {}, n
+        for words, _ in sets:
+            for w in words:
+                if w.isalpha():
+                    add_trigrams(tri, w, 1)
+    model = CharModel({}, tri)
     if not n or not bad or bad == n:
         return Scorer(model, {}, (0.0,) * 4)
     memo: dict[str, list[str]] = {}
@@ -232,10 +273,7 @@ def fit(texts: list[str], toxic: list[int]) -> Scorer:
         if gain >= need and share >= 0.3:
             shares[f] = share
     # words that carry evidence become likelier readings of a disguise
-    for f in shares:
-        if f.isalpha():
-            counts[f] = counts.get(f, 0) + max(5, n // 10)
-    scorer = Scorer(CharModel(counts), shares, (0.0,) * 4)
+    scorer = Scorer(CharModel({f: max(5, n_docs // 10) for f in shares if f.isalpha()}, tri), shares, (0.0,) * 4)
     x = np.array([scorer.measures(t) for t in texts])
     x = np.column_stack([np.ones(n), x[:, 0], x[:, 1], x[:, 2] * (x[:, 1] > 0)])
     scorer.weights = tuple(float(v) for v in _logistic(x, np.array(toxic, float)))
@@ -247,7 +285,7 @@ def _is_held_out():
 
 
 def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Scorer:
-    """Fit on about ``sample`` labelled texts outside the held-out quarter."""
+    """Fit on about ``sample`` labelled texts outside the held-out quarter, with the trigrams of all documents."""
     usable = labels.where("toxic is not null and doc_id is not null").where(~_is_held_out()).groupBy("doc_id").agg(F.max(F.col("toxic").cast("int")).alias("toxic"))
     n = usable.count()
     if not n:
@@ -259,7 +297,7 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Scorer:
     rows = rows.sort_by("doc_id")
     texts, toxic = rows.column("text").to_pylist(), rows.column("toxic").to_pylist()
     del rows
-    scorer = fit(texts, toxic)
+    scorer = fit(texts, toxic, *count_trigrams(docs))
     scorer.cache = {}
     del texts
     release_memory()

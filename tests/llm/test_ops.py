@@ -310,3 +310,18 @@ def test_pipeline_equals_its_parts_by_hand(spark, sf):
     full = out.groupby("sequence_id").length.sum()
     assert full.max() <= 4096
     assert [n for n, _ in cp.STAGES] == ["toxicity", "minhash_neardup", "pii", "mixing", "packing"]
+
+
+def test_toxicity_trigrams_cover_all_documents(spark):
+    texts = [f"plain words here {k}" for k in range(60)] + ["an insult zzyx"] * 20 + [None, "", "QXWV qxwv 7qx"]
+    df = docs_of(spark, texts).repartition(4)
+    labels = spark.createDataFrame([(k, int(60 <= k < 80)) for k in range(80)], "doc_id long, toxic int")
+    tri, n = toxicity.count_trigrams(df)
+    want = collections.Counter()
+    for t in texts:
+        for w in {w for w in (t or "").lower().split() if w.isalpha()}:
+            s = f"^^{w}$"
+            want.update(s[k: k + 3] for k in range(len(s) - 2))
+    assert n == len(texts) and tri == want
+    # a document without a label, or one outside the sample, counts all the same
+    assert toxicity.train(df, labels, sample=40).model.tri["qxw"] == 1
