@@ -47,7 +47,8 @@ _PLAIN = re.compile(r"[^\W\d_]+")
 _REPEAT = re.compile(r"(.)\1\1")
 # three or more single characters set apart by blanks or single signs
 _SPACED = re.compile(r"(?<![^\W_])[^\W_](?:[ \t]*[ \t.\-_*~,/][ \t]*[^\W_]){2,}(?![^\W_])")
-_MAYBE_SPACED = re.compile(r"\s\S\s+\S\s+\S(?:\s|$)").search
+# every match of _SPACED holds one of these: two single characters, each after signs or blanks
+_MAYBE_SPACED = re.compile(r"[ \t.\-_*~,/][^\W_][ \t.\-_*~,/]+[^\W_](?![^\W_])").search
 _NUMERIC = re.compile(r"[\d\W_]+")
 _SIGNS = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~\u00a1\u00bf\u00ab\u00bb\u201c\u201d\u2018\u2019\u2026"
 _EDGE_LEET = re.compile(r"^[$@!|(+][^\W_]|[^\W_][$@]{1,2}$")
@@ -139,7 +140,7 @@ def features(word: str) -> list[str]:
 def tokens(text: str) -> tuple[set[str], list[str]]:
     """Distinct lower-cased tokens, and runs of spaced-out characters joined."""
     low = text.lower()
-    spaced = [re.sub(r"[^\w]|_", "", m) for m in _SPACED.findall(low)] if _MAYBE_SPACED(f" {low}") else []
+    spaced = [re.sub(r"[^\w]|_", "", m) for m in _SPACED.findall(low)] if _MAYBE_SPACED(low) else []
     return set(low.split()), spaced
 
 

@@ -325,3 +325,12 @@ def test_toxicity_trigrams_cover_all_documents(spark):
     assert n == len(texts) and tri == want
     # a document without a label, or one outside the sample, counts all the same
     assert toxicity.train(df, labels, sample=40).model.tri["qxw"] == 1
+
+
+def test_spaced_gate_passes_all_that_the_pattern_finds():
+    rng = np.random.default_rng(3)
+    for t in ("i. d. i. o. t", "i, d, i, o, t", "i-d-i-o-t", "so i.d i*o~t!"):
+        assert "idiot" in toxicity.tokens(t)[1], t
+    for _ in range(5000):
+        t = "".join(rng.choice(list("ab1 \t.-_*~,/;\n"), 12))
+        assert not toxicity._SPACED.search(t) or toxicity._MAYBE_SPACED(t), t
