@@ -3,7 +3,9 @@
 A token that may be disguised (digits or signs inside a word, letters repeated, letters spaced
 out) becomes a lattice: at each character the letters it may stand for, or nothing. Viterbi
 decoding under a character trigram model with fixed channel costs restores the word; ordinary
-tokens are only lower-cased and trimmed of signs. A text's features are its distinct restored
+tokens are only lower-cased and trimmed of signs. Tokens of more than LONG characters that are not
+all letters are cut at separators first, and each part is a token; single letters in a row are
+also joined. A text's features are its distinct restored
 words and their prefixes.
 
 Scoring: features that go with toxic labels by more than chance (a likelihood-ratio test,
@@ -32,6 +34,7 @@ from detour.llm.textkernel import release_memory
 
 SAMPLE = 4000
 STEP = 512
+LONG = 40
 THRESHOLD = 0.3
 PREFIXES = (4, 5, 6, 7, 8)
 _CACHE = 200_000
@@ -49,6 +52,8 @@ _REPEAT = re.compile(r"(.)\1\1")
 _SPACED = re.compile(r"(?<![^\W_])[^\W_](?:[ \t]*[ \t.\-_*~,/][ \t]*[^\W_]){2,}(?![^\W_])")
 # every match of _SPACED holds one of these: two single characters, each after signs or blanks
 _MAYBE_SPACED = re.compile(r"[ \t.\-_*~,/][^\W_][ \t.\-_*~,/]+[^\W_](?![^\W_])").search
+_CUTS = re.compile(r"[._\-~,/;:]+")
+_SIGN_CUTS = re.compile(r"[\W_]+")
 _NUMERIC = re.compile(r"[\d\W_]+")
 _SIGNS = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~\u00a1\u00bf\u00ab\u00bb\u201c\u201d\u2018\u2019\u2026"
 _EDGE_LEET = re.compile(r"^[$@!|(+][^\W_]|[^\W_][$@]{1,2}$")
@@ -100,6 +105,8 @@ def lattice(token: str) -> list[list[tuple[str, float]]]:
 
 def decode(token: str, model: CharModel) -> str:
     """The likeliest word behind a token: Viterbi over its lattice, states are the last two letters."""
+    if len(token) > LONG:
+        return _decode_long(token, model)
     beam: dict[str, tuple[float, str]] = {"^^": (0.0, "")}
     for reads in lattice(token):
         now: dict[str, tuple[float, str]] = {}
@@ -115,6 +122,47 @@ def decode(token: str, model: CharModel) -> str:
     return min((cost - model.logp(context, "$"), word) for context, (cost, word) in beam.items())[1]
 
 
+def _decode_long(token: str, model: CharModel) -> str:
+    """decode in time linear in the token's length: words are chains of letters until the end."""
+    beam: dict[str, tuple[float, tuple | None]] = {"^^": (0.0, None)}
+    for reads in lattice(token):
+        now: dict[str, tuple[float, tuple | None]] = {}
+        for context, (cost, word) in beam.items():
+            for char, c in reads:
+                if char:
+                    state, total, out = context[1] + char, cost + c - model.logp(context, char), (word, char)
+                else:
+                    state, total, out = context, cost + c, word
+                if state not in now or total < now[state][0]:
+                    now[state] = (total, out)
+        beam = now
+    word = min(((cost - model.logp(context, "$"), context, word) for context, (cost, word) in beam.items()), key=lambda x: x[:2])[2]
+    letters = []
+    while word is not None:
+        word, char = word
+        letters.append(char)
+    return "".join(reversed(letters))
+
+
+def cut(token: str) -> tuple[list[str], list[str]]:
+    """A long token's parts between separators, and its runs of three or more single characters joined.
+
+    Parts that are still long are cut at every sign."""
+    parts = []
+    for part in _CUTS.split(token):
+        parts += [part] if len(part) <= LONG or part.isalnum() else _SIGN_CUTS.split(part)
+    parts = [p for p in parts if p]
+    runs, run = [], ""
+    for p in [*parts, ""]:
+        if len(p) == 1 and p.isalnum():
+            run += p
+        else:
+            if len(run) > 2:
+                runs.append(run)
+            run = ""
+    return parts, runs
+
+
 def readings(token: str, model: CharModel) -> list[str]:
     """A token's words: itself where nothing is disguised, else decoded; numbers have none."""
     core = token.strip(_SIGNS)
@@ -127,7 +175,7 @@ def readings(token: str, model: CharModel) -> list[str]:
             out.append(decode(token.strip(".,;:?!\"'()[]{}%&*#"), model))
         return out
     core = _EDGE.sub("", token)
-    if not core or len(token) > 40 or _NUMERIC.fullmatch(core):
+    if not core or _NUMERIC.fullmatch(core):
         return []
     whole = token.strip(".,;:?\"'()[]{}")
     return [decode(whole if len(whole) <= len(core) + 2 else core, model)]
@@ -138,10 +186,16 @@ def features(word: str) -> list[str]:
 
 
 def tokens(text: str) -> tuple[set[str], list[str]]:
-    """Distinct lower-cased tokens, and runs of spaced-out characters joined."""
+    """Distinct lower-cased tokens, long ones in parts, and runs of spaced-out characters joined."""
     low = text.lower()
     spaced = [re.sub(r"[^\w]|_", "", m) for m in _SPACED.findall(low)] if _MAYBE_SPACED(low) else []
-    return set(low.split()), spaced
+    words = set(low.split())
+    for w in [w for w in words if len(w) > LONG and not w.isalpha()]:
+        parts, runs = cut(w)
+        words.discard(w)
+        words.update(parts)
+        spaced += [r for r in runs if r not in spaced]
+    return words, spaced
 
 
 def words_of(token: str, model: CharModel) -> list[str]:

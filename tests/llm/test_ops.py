@@ -334,3 +334,18 @@ def test_spaced_gate_passes_all_that_the_pattern_finds():
     for _ in range(5000):
         t = "".join(rng.choice(list("ab1 \t.-_*~,/;\n"), 12))
         assert not toxicity._SPACED.search(t) or toxicity._MAYBE_SPACED(t), t
+
+
+def test_toxicity_reads_tokens_of_any_length():
+    s = toxicity.fit(["you are an idiot"] * 40 + ["such a plain and clean text"] * 400, [1] * 40 + [0] * 400)
+    filler = ["plain", "clean", "text", "such"] * 8
+    for sep in (",", "/", ".", "-", "_", "*"):
+        for word in ("idiot", "1d10t", "clean"):
+            all_words = [*filler, word, *filler]
+            assert s.measures(sep.join(all_words)) == s.measures(" ".join(all_words)), (sep, word)
+        assert s.measures((sep * 20).join("idiot"))[0] == s.measures("idiot")[0] > 0, sep
+    long = "x1" * 40 + "idiot"
+    assert toxicity.words_of(long, s.model)
+    assert s.measures("a" * 60000 + "1")[0] == 0  # linear in the length
+    for t in ("1d10t", "st.u.p.i.d", "iiidiooot"):
+        assert toxicity._decode_long(t, s.model) == toxicity.decode(t, s.model)
