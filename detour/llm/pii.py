@@ -10,8 +10,8 @@ across documents, and separators stay where they are.
 A text is split at the pattern's matches and put together again from what lies between and
 the replaced matches; texts without a match are not touched. A Feistel network over digit strings of
 any length uses two halves and ROUNDS rounds of a digest; odd lengths alternate which half is
-replaced. Where a format leaves invalid results (dates, octets), the permuted value is taken modulo
-the number of valid ones by cycle walking over a fixed-width Feistel domain.
+replaced. Dates are numbered days, permuted below the number of valid ones by a Feistel network of two
+radices whose product is hardly larger, and walked on until the result is valid.
 
 Null texts stay null, empty ones empty. Candidates that fail validation stay as they are.
 Repeated rows get equal results; extra columns pass through, but for clashes with the added ones.
@@ -20,6 +20,8 @@ Empty tables give empty results.
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, functions as F
 
 KEY = "detour-pseudonyms-1"
@@ -74,21 +76,34 @@ def _let(value: Column, f) -> Column:
     return F.transform(F.array(value), lambda v: f(v))[0]
 
 
+def _radices(bound: int) -> tuple[int, int]:
+    """Two radices with the least product that is not below the bound, neither much larger than the other."""
+    root = max(2, math.isqrt(max(1, bound - 1)) + 1)
+    return min(((a, max(2, -(-bound // a))) for a in range(max(2, root // 2), root + 1)), key=lambda p: (p[0] * p[1], p[1]))
+
+
 def feistel_below(value: Column, bound: int, key: str, kind: str) -> Column:
-    """A keyed permutation of 0 .. bound-1 by cycle walking over a power of ten."""
-    size = max(2, len(str(bound - 1)))
-    size += size % 2
+    """A keyed permutation of 0 .. bound-1 by cycle walking over a mixed-radix Feistel network."""
+    a, b = _radices(bound)
 
     def walk(v):
-        return feistel_digits(F.lpad(v.cast("string"), size, "0"), key, kind).cast("long")
+        state = F.struct(F.floor(v / b).cast("long").alias("a"), F.pmod(v, F.lit(b)).alias("b"))
+        for r in range(ROUNDS):
 
-    # the domain is under 100 times the bound, so a walk is short; it goes on until it is back inside
-    steps = F.sequence(F.lit(1), F.lit(_WALK))
-    first = _let(value.cast("long"), walk)
-    return F.aggregate(steps, first, lambda acc, _: F.when(acc < bound, acc).otherwise(walk(acc)))
+            def step(s, r=r):
+                if r % 2 == 0:
+                    return F.struct(F.pmod(s["a"] + F.pmod(F.xxhash64(F.lit(key), F.lit(kind), F.lit(r), s["b"]), F.lit(a)), F.lit(a)).alias("a"), s["b"].alias("b"))
+                return F.struct(s["a"].alias("a"), F.pmod(s["b"] + F.pmod(F.xxhash64(F.lit(key), F.lit(kind), F.lit(r), s["a"]), F.lit(b)), F.lit(b)).alias("b"))
 
+            state = _let(state, step)
+        return _let(state, lambda s: s["a"] * b + s["b"])
 
-_WALK = 64
+    first = _let(value.cast("long"), walk)
+    # a walk from inside meets each of the a * b - bound numbers outside at most once, so it ends inside
+    outside = a * b - bound
+    if not outside:
+        return first
+    return F.aggregate(F.sequence(F.lit(1), F.lit(outside)), first, lambda acc, _: F.when(acc < bound, acc).otherwise(walk(acc)))
 
 
 def luhn_sum(digits: Column) -> Column:

@@ -349,3 +349,13 @@ def test_toxicity_reads_tokens_of_any_length():
     assert s.measures("a" * 60000 + "1")[0] == 0  # linear in the length
     for t in ("1d10t", "st.u.p.i.d", "iiidiooot"):
         assert toxicity._decode_long(t, s.model) == toxicity.decode(t, s.model)
+
+
+def test_pii_dates_stay_valid(spark):
+    days = spark.range(pii._DAYS).select(pii.feistel_below(F.col("id"), pii._DAYS, pii.KEY, "date").alias("p"))
+    assert days.agg(F.min("p"), F.max("p"), F.count_distinct("p")).first() == (0, pii._DAYS - 1, pii._DAYS)
+    for bound in (1, 2, 3, 7, 100, 255, 3000):
+        a, b = pii._radices(bound)
+        assert a * b >= bound
+        got = [r.p for r in spark.range(bound).select(pii.feistel_below(F.col("id"), bound, "k", "t").alias("p")).collect()]
+        assert sorted(got) == list(range(bound)), bound
