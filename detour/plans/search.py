@@ -27,6 +27,8 @@ MAP_LEVEL = 8
 #: Sites of a groups plan are broadcast up to this many (24 bytes each).
 MAX_GROUP_SITES = 4_000_000
 SEEDS = 32
+#: Options that the rounds plan has no use for; they change speed only, not answers.
+_SPEED_ONLY = {"root", "rules", "tree", "radius", "order", "eager_base", "seed_wave"}
 
 
 def as_index(sites: DataFrame | SiteIndex, max_level: int = MAP_LEVEL) -> SiteIndex:
@@ -51,7 +53,12 @@ def least_detour(sites: DataFrame | SiteIndex, segments: DataFrame, alpha: float
         plan = choose_plan(base.count(), segments.count(), segments.select("query_id").distinct().count())
     run = {"broadcast": plan_broadcast, "rounds": plan_rounds, "groups": plan_groups}[plan]
     if plan == "rounds":
-        return run(sites, segments, alpha=alpha, k=k, rule=options.get("rule", "at_least"))
+        if cost:
+            raise ValueError("the rounds plan has no counters; use another plan")
+        odd = set(options) - _SPEED_ONLY - {"rule", "how"}
+        if odd:
+            raise TypeError(f"unknown options {sorted(odd)}")
+        return run(sites, segments, alpha=alpha, k=k, rule=options.get("rule", "at_least"), how=options.get("how", "sum"))
     return run(sites, segments, alpha=alpha, beta=beta, k=k, cost=cost, **options)
 
 
@@ -165,8 +172,13 @@ def plan_groups(sites: DataFrame | SiteIndex, segments: DataFrame, alpha: float
 least_detour_batch = plan_groups
 
 
-def plan_rounds(sites: DataFrame | SiteIndex, segments: DataFrame, alpha: float | None = None, k: int = 1, rule: str = "at_least", step: float | None = None, max_level: int = MAP_LEVEL) -> DataFrame:
-    """Relational rings: each round reads the s-blocks whose gap lies in the next, doubled range."""
+def plan_rounds(sites: DataFrame | SiteIndex, segments: DataFrame, alpha: float | None = None, k: int = 1, rule: str = "at_least", step: float | None = None, max_level: int = MAP_LEVEL, how: str = "sum") -> DataFrame:
+    """Relational rings: each round reads the s-blocks whose gap lies in the next, doubled range.
+
+    how: a site counts by the sum of its distances, or by the largest ("max")."""
+    if how not in ("sum", "max"):
+        raise ValueError(f"unknown how {how!r}")
+    agg = {"sum": F.sum, "max": F.max}[how]
     index = as_index(sites, max_level)
     rounds = Rounds(index.sites.sparkSession)
     m = mapping.map_paths(index.pyramid, index.root, segments, index.max_level, alpha, rule)
@@ -187,10 +199,10 @@ def plan_rounds(sites: DataFrame | SiteIndex, segments: DataFrame, alpha: float
     # the seed: full sums of a few sites of the densest block
     w = Window.partitionBy("query_id").orderBy(F.col("in_block").desc(), F.col("ql").desc(), "qx", "qy", "site_id")
     seeds = cand.withColumn("r", F.row_number().over(w)).where(F.col("r") <= max(k, SEEDS)).select("query_id", "site_id", "x", "y")
-    seed_ads = seeds.join(segments, "query_id").groupBy("query_id", "site_id", "path_id").agg(F.min(point_segment_distance("x", "y", "x1", "y1", "x2", "y2")).alias("d")).groupBy("query_id", "site_id").agg(F.sum("d").alias("ad"))
+    seed_ads = seeds.join(segments, "query_id").groupBy("query_id", "site_id", "path_id").agg(F.min(point_segment_distance("x", "y", "x1", "y1", "x2", "y2")).alias("d")).groupBy("query_id", "site_id").agg(agg("d").alias("ad"))
     kth = Window.partitionBy("query_id").orderBy("ad", "site_id")
     bound = rounds.keep(seed_ads.withColumn("r", F.row_number().over(kth)).where(F.col("r") == k).select("query_id", F.col("ad").alias("bound")))
-    live = boundary_filter(cand.join(F.broadcast(bound), "query_id", "left"))
+    live = boundary_filter(cand.join(F.broadcast(bound), "query_id", "left"), how)
     live = rounds.keep(live.drop("bound"))
     s = m.blocks.where("is_s").select("query_id", F.col("level").alias("sl"), F.col("ix").alias("sx"), F.col("iy").alias("sy"), F.col("x0").alias("ax"), F.col("y0").alias("ay"), F.col("side").alias("a_side"))
     gaps = rounds.keep(q.join(s, "query_id").select("query_id", "ql", "qx", "qy", "sl", "sx", "sy", box_box_distance("bx", "by", "bs", "ax", "ay", "a_side").alias("gap")))
@@ -209,7 +221,7 @@ def plan_rounds(sites: DataFrame | SiteIndex, segments: DataFrame, alpha: float
         over = reach >= furthest
         radius = F.lit(float("inf")) if over else F.col("depth") + reach
         state = live.join(seen, ["query_id", "site_id"], "left").groupBy("query_id", "site_id", "x", "y", "ql", "qx", "qy", "t", "depth").agg(
-            ad_lower_bound(F.col("d"), radius, F.col("t")).alias("low"), F.sum("d").alias("ad"), (F.count("d") == F.col("t")).alias("all_seen"), F.max("d").alias("far"), F.first(radius).alias("r"))
+            ad_lower_bound(F.col("d"), radius, F.col("t"), how).alias("low"), agg("d").alias("ad"), (F.count("d") == F.col("t")).alias("all_seen"), F.max("d").alias("far"), F.first(radius).alias("r"))
         state = rounds.keep(state.withColumn("exact", F.col("all_seen") & (F.col("far") <= F.col("r"))))
         fresh = state.where("exact").select("query_id", "site_id", "x", "y", "ad")
         done = rounds.keep(fresh if done is None else done.unionByName(fresh))
@@ -226,16 +238,20 @@ def plan_rounds(sites: DataFrame | SiteIndex, segments: DataFrame, alpha: float
     return done.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k).select("query_id", "rank", "site_id", "x", "y", "ad")
 
 
-def boundary_filter(cands: DataFrame) -> DataFrame:
+def boundary_filter(cands: DataFrame, how: str = "sum") -> DataFrame:
     """Edge rule: rows (t, in_block, depth, bound) whose depth a best site may have."""
     away = F.col("t") - F.col("in_block")
-    limit = F.when(away > 0, F.coalesce("bound", F.lit(float("inf"))) / away).otherwise(F.lit(float("inf")))
+    # each path away from the block is as far as the depth; the largest distance counts only one of them
+    share = away if how == "sum" else F.lit(1)
+    limit = F.when(away > 0, F.coalesce("bound", F.lit(float("inf"))) / share).otherwise(F.lit(float("inf")))
     return cands.where(F.col("depth") <= limit * engine.SLACK)
 
 
-def ad_lower_bound(d, radius, t):
-    """Aggregate: sum of min(seen distance, radius), and the radius for every path not seen."""
+def ad_lower_bound(d, radius, t, how: str = "sum"):
+    """Aggregate: sum (or largest) of min(seen distance, radius), and the radius for every path not seen."""
     unseen = t - F.count(d)
+    if how == "max":
+        return F.greatest(F.coalesce(F.max(F.least(d, radius)), F.lit(0.0)), F.when(unseen > 0, F.max(radius)).otherwise(F.lit(0.0)))
     return F.coalesce(F.sum(F.least(d, radius)), F.lit(0.0)) + F.when(unseen > 0, unseen * F.max(radius)).otherwise(F.lit(0.0))
 
 

@@ -127,3 +127,13 @@ def test_whole_queries_cover_every_path_and_segment(spark, sf):
         got = run(name).toPandas().pivot(index="site_id", columns="path_id", values="d")
         assert list(got.columns) == ids and np.abs(got.to_numpy() - least).max() < 1e-3, name
     assert np.abs(run("all_ads").orderBy("site_id").toPandas().ad.to_numpy() - least.sum(1)).max() < 1e-2
+
+
+def test_the_plan_chosen_by_size_keeps_its_options(spark, sf, monkeypatch):
+    monkeypatch.setattr(search, "MAX_SEGMENTS", 0)
+    sites, seg = fx.sites_base(spark, sf), Q.roam(spark, sf)
+    assert search.choose_plan(sites.count(), seg.count(), 1) == "rounds"
+    want = [(r.rank, r.site_id, round(r.ad, 4)) for r in brute.least_detour_naive(sites, seg, 3, how="max").orderBy("rank").collect()]
+    assert rows(search.least_detour(sites, seg, k=3, how="max")) == want != GOLD
+    with pytest.raises(ValueError):
+        search.least_detour(sites, seg, cost=True)
