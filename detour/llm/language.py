@@ -139,7 +139,10 @@ def label_words(w: Words, scores: np.ndarray, n_texts: int, penalty: float = PEN
 
 
 def _may_switch(d: np.ndarray, first: np.ndarray, penalty: float) -> list[int]:
-    """Texts where some stretch of words favours another language by more than the penalty."""
+    """Texts where switching may pay; no other can have a better path than its best single language.
+
+    m stretches in other languages need m - 1 switches at least, and one if m is 1, so one of them must
+    gain more than half the penalty, and all together more than the penalty."""
     if not len(d):
         return []
     hot = d.max(1) > 0
@@ -148,7 +151,7 @@ def _may_switch(d: np.ndarray, first: np.ndarray, penalty: float) -> list[int]:
     for t in texts.tolist():
         part = d[first[t]: first[t + 1]].astype(np.float64)
         s = np.concatenate([np.zeros((1, part.shape[1])), np.cumsum(part, 0)])
-        if (s - np.minimum.accumulate(s, 0)).max() > penalty:
+        if (s - np.minimum.accumulate(s, 0)).max() > penalty / 2:
             out.append(t)
     return out
 

@@ -359,3 +359,10 @@ def test_pii_dates_stay_valid(spark):
         assert a * b >= bound
         got = [r.p for r in spark.range(bound).select(pii.feistel_below(F.col("id"), bound, "k", "t").alias("p")).collect()]
         assert sorted(got) == list(range(bound)), bound
+
+
+def test_language_shortcut_sees_two_gains_for_one_switch():
+    scores = np.array([[-10.0, 0.0, -25.0], [-10.0, -25.0, 0.0]])
+    w = language.Words(["a b"])
+    assert language.viterbi(scores, 12.0).tolist() == [1, 2]
+    assert language.label_words(w, scores, 1, 12.0).tolist() == [1, 2]
