@@ -3,14 +3,15 @@
 Texts and templates are lower-cased runs of letters and digits. For each template length L there
 are windows of L + s - 1 words every s words (s = L // 8, at least 1), so an occurrence lies whole in
 some window and is at least 85% of its shingles. A window's MinHash signature (BANDS bands of ROWS hashes of
-five-word shingles) retrieves templates of its length class; with Jaccard 0.8 a pair meets in
+five-word shingles; a template of fewer words is one shingle of its own length) retrieves templates of its length class; with Jaccard 0.8 a pair meets in
 some band with probability 1 - (1 - 0.8**2)**16 > 0.9999999. A candidate counts if the window
 holds at least CONTAINMENT of the template's shingles, exactly.
 
-Windows are only taken around anchor words. Every template is checked to have so many shingles with
-an anchor that no window without one can reach CONTAINMENT, so this loses nothing.
+Windows are only taken around anchor words. These are ANCHORS and, for every template given that would
+not have so many shingles with an anchor that no window without one can reach CONTAINMENT, its longest
+words until it has, so this loses nothing. A template without words is refused.
 
-Null and empty texts, and texts under five words, match nothing. Repeated rows of a doc_id count
+Null and empty texts, and texts shorter than every template, match nothing. Repeated rows of a doc_id count
 as one document. Empty tables give empty results; extra columns are ignored.
 """
 
@@ -30,6 +31,7 @@ TEMPLATES = {
     "GPL-3.0-notice": "This work is licensed under the GNU General Public License, version 3.",
     "CC-BY-NC-4.0-notice": "Licensed under CC BY-NC 4.0.",
     "CC-BY-4.0-notice": "This work is licensed under a Creative Commons Attribution 4.0 International License.",
+    "All-rights-reserved-notice": "All rights reserved.",
     "MIT": "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files",
     "BSD": "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met",
     "ISC": "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted",
@@ -40,23 +42,29 @@ def words_of(text: str) -> list[str]:
     return re.findall(r"[a-z0-9]+", text.lower())
 
 
-def _check_anchors(templates: dict[str, str]) -> None:
-    for name, text in templates.items():
+def anchors_of(templates: dict[str, str]) -> list[str]:
+    """ANCHORS and what the templates need besides."""
+    anchors = list(ANCHORS)
+    for name, text in sorted(templates.items()):
         w = words_of(text)
-        sh = [w[i: i + SHINGLE] for i in range(len(w) - SHINGLE + 1)]
-        if not sh or sum(not set(x) & set(ANCHORS) for x in sh) >= CONTAINMENT * len(sh):
-            raise ValueError(f"template {name} needs five words and more anchors")
-
-
-_check_anchors(TEMPLATES)
+        if not w:
+            raise ValueError(f"template {name} has no words")
+        size = min(SHINGLE, len(w))
+        sh = [set(w[i: i + size]) for i in range(len(w) - size + 1)]
+        more = iter(sorted(set(w) - set(anchors), key=lambda x: (-len(x), x)))
+        while sum(not x & set(anchors) for x in sh) >= CONTAINMENT * len(sh):
+            anchors.append(next(more))
+    return anchors
 
 
 def _words(text: Column) -> Column:
     return F.regexp_extract_all(F.lower(text), F.lit("[a-z0-9]+"), F.lit(0))
 
 
-def _shingles(words: Column) -> Column:
-    return F.transform(F.sequence(F.lit(1), F.size(words) - SHINGLE + 1), lambda i: F.xxhash64(F.concat_ws(" ", F.slice(words, i, SHINGLE))))
+def _shingles(words: Column, size: Column | int = SHINGLE) -> Column:
+    n = F.size(words) - size + 1
+    starts = F.when(n > 0, F.sequence(F.lit(1), F.greatest(n, F.lit(1)))).otherwise(F.array().cast("array<int>"))
+    return F.transform(starts, lambda i: F.xxhash64(F.concat_ws(" ", F.slice(words, i, size))))
 
 
 def _bands(shingles: Column) -> Column:
@@ -68,36 +76,39 @@ def templates(spark: SparkSession, named: dict[str, str] | None = None) -> DataF
     """(licence, length, t_shingles, bands): one row per template, so the registry bounds its size."""
     rows = [(k, v) for k, v in sorted((named or TEMPLATES).items())]
     t = spark.createDataFrame(rows, "licence string, t_text string").withColumn("_w", _words(F.col("t_text")))
-    t = t.select("licence", F.size("_w").alias("length"), _shingles(F.col("_w")).alias("t_shingles"))
+    t = t.select("licence", F.size("_w").alias("length"), _shingles(F.col("_w"), F.least(F.size("_w"), F.lit(SHINGLE))).alias("t_shingles"))
     return t.withColumn("bands", _bands(F.col("t_shingles")))
 
 
-def windows(docs: DataFrame, lengths: list[int]) -> DataFrame:
+def windows(docs: DataFrame, lengths: list[int], anchors: list[str] | tuple[str, ...] = ANCHORS) -> DataFrame:
     """(doc_id, length, start, shingles) of all windows around anchors."""
-    anchored = docs.where(F.lower("text").rlike(rf"(?<![a-z0-9])(?:{'|'.join(ANCHORS)})(?![a-z0-9])"))
-    d = anchored.select("doc_id", _words(F.col("text")).alias("w")).where(F.size("w") >= SHINGLE)
-    d = d.select("doc_id", F.col("w"), _shingles(F.col("w")).alias("sh"))
-    where = F.filter(F.transform("w", lambda x, i: F.when(x.isin(*ANCHORS), i)), lambda p: p.isNotNull())
-    d = d.select("doc_id", "sh", F.size("w").alias("n"), where.alias("at"))
-    spans = F.array(*[F.struct(F.lit(n).alias("length"), F.lit(max(1, n // 8)).alias("step")) for n in lengths])
-    d = d.withColumn("span", F.explode(spans)).select("doc_id", "sh", "n", "at", "span.length", "span.step")
+    sizes = sorted({min(n, SHINGLE) for n in lengths})
+    anchored = docs.where(F.lower("text").rlike(rf"(?<![a-z0-9])(?:{'|'.join(anchors)})(?![a-z0-9])"))
+    d = anchored.select("doc_id", _words(F.col("text")).alias("w")).where(F.size("w") >= sizes[0])
+    d = d.select("doc_id", F.col("w"), *[_shingles(F.col("w"), k).alias(f"sh{k}") for k in sizes])
+    where = F.filter(F.transform("w", lambda x, i: F.when(x.isin(*anchors), i)), lambda p: p.isNotNull())
+    d = d.select("doc_id", *[f"sh{k}" for k in sizes], where.alias("at"))
+    spans = F.array(*[F.struct(F.lit(n).alias("length"), F.lit(max(1, n // 8)).alias("step"), F.lit(min(n, SHINGLE)).alias("size")) for n in lengths])
+    d = d.withColumn("span", F.explode(spans)).select("doc_id", *[f"sh{k}" for k in sizes], "at", "span.length", "span.step", "span.size")
     wide = F.col("length") + F.col("step") - 1
     # starts that are multiples of the step and whose window covers an anchor
     first = lambda p: F.ceil(F.greatest(p - wide + 1, F.lit(0)) / F.col("step")).cast("int")
     last = lambda p: F.floor(p / F.col("step")).cast("int")
     starts = F.array_distinct(F.flatten(F.transform("at", lambda p: F.sequence(F.least(first(p), last(p)), last(p)))))
     d = d.withColumn("k", F.explode(starts)).withColumn("start", F.col("k") * F.col("step"))
-    part = F.slice(F.col("sh"), F.col("start") + 1, F.greatest(wide - SHINGLE + 1, F.lit(1)))
+    sh = F.coalesce(*[F.when(F.col("size") == k, F.col(f"sh{k}")) for k in sizes])
+    part = F.slice(sh, F.col("start") + 1, F.greatest(wide - F.col("size") + 1, F.lit(1)))
     return d.select("doc_id", "length", "start", part.alias("shingles")).where(F.size("shingles") > 0)
 
 
 def scan(docs: DataFrame, named: dict[str, str] | None = None) -> DataFrame:
     """doc_id, licence, containment, first_word for every licence found in a document."""
     spark = docs.sparkSession
+    anchors = anchors_of(named or TEMPLATES)
     reg = templates(spark, named)
     lengths = sorted({len(words_of(t)) for t in (named or TEMPLATES).values()})
     probe = reg.select("licence", "length", "t_shingles", F.explode(F.arrays_zip(F.sequence(F.lit(0), F.lit(BANDS - 1)).alias("b"), F.col("bands").alias("v"))).alias("z")).select("licence", "length", "t_shingles", F.col("z.b").alias("band"), F.col("z.v").alias("value"))
-    w = windows(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")), lengths)
+    w = windows(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")), lengths, anchors)
     w = w.withColumn("bands", _bands(F.col("shingles")))
     keyed = w.select("doc_id", "length", "start", "shingles", F.posexplode("bands").alias("band", "value"))
     met = keyed.join(F.broadcast(probe), ["length", "band", "value"])

@@ -366,3 +366,13 @@ def test_language_shortcut_sees_two_gains_for_one_switch():
     w = language.Words(["a b"])
     assert language.viterbi(scores, 12.0).tolist() == [1, 2]
     assert language.label_words(w, scores, 1, 12.0).tolist() == [1, 2]
+
+
+def test_licences_of_few_words_and_without_known_anchors(spark):
+    own = {"short": "Public domain", "own": "you may do with these files whatever pleases you", "one": "Unlicense"}
+    texts = ["All rights reserved.", "x all rights reserved y", "all rights are reserved", "public  DOMAIN", "domain public", "well, you may do with these files whatever pleases you then", "unlicense", None, ""]
+    found = lambda named=None: {(r.doc_id, r.licence) for r in licences.scan(docs_of(spark, texts), named).collect()}
+    assert found() == {(0, "All-rights-reserved-notice"), (1, "All-rights-reserved-notice")}
+    assert found(own) == {(3, "short"), (5, "own"), (6, "one")}
+    with pytest.raises(ValueError):
+        found({"none": "..."})
