@@ -7,64 +7,81 @@ and grouping, a date another date in the same layout, and so on. The permutation
 on the key, the kind and the value's canonical form, so equal values keep equal pseudonyms
 across documents, and separators stay where they are.
 
-A text is split at the pattern's matches and put together again from what lies between and
-the replaced matches; texts without a match are not touched. A Feistel network over digit strings of
-any length uses two halves and ROUNDS rounds of a digest; odd lengths alternate which half is
-replaced. Dates are numbered days, permuted below the number of valid ones by a Feistel network of two
-radices whose product is hardly larger, and walked on until the result is valid.
-
-Null texts stay null, empty ones empty. Candidates that fail validation stay as they are.
-Repeated rows get equal results; extra columns pass through, but for clashes with the added ones.
-Empty tables give empty results.
+One pass of a pattern marks the matches of a text; it is cut at the marks, and every other part is
+replaced. A Feistel network over digit strings of any length uses two halves and ROUNDS rounds of a
+SHA-256 digest of the key; odd lengths alternate which half is replaced. Values that fill only part of their
+digits' range are numbered and permuted below their number by a network of two radices: dates (days,
+walked on until the day is one of them), social security numbers (no area 000, 666 or 9xx, no group 00, no
+serial 0000), and phone numbers, where those the numbering plan allows (area and exchange from 200 on)
+and those it does not are permuted apart. So a pseudonym passes the checks that its value passed.
+E-mail local parts are permuted letter by letter, their domains stay; case makes no difference to the letters that come out.
+
+Null texts stay null, empty ones empty. Candidates that fail validation stay as they are. Very long texts and
+long runs of any one character take time in proportion to their length: no pattern tries a place again, and of a
+domain of over 127 labels the first 127 count. Repeated rows get equal results, and nothing depends on the order
+of rows, so there are no ties. Extra columns pass through, but for clashes with the added one, which replaces
+them. Empty tables give empty results.
 """
 
 from __future__ import annotations
 
+import functools
 import math
 
-from pyspark.sql import Column, DataFrame, functions as F
+from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
-KEY = "detour-pseudonyms-1"
 ROUNDS = 6
+#: The setting that names the key, and the key of the registered queries where it is unset: synthetic tables need no secret.
+KEY_SETTING, OPEN_KEY = "spark.detour.pii.key", "open-key-for-synthetic-tables"
 
 # Patterns of each kind, tried in this order
-EMAIL = r"[A-Za-z0-9._%+\-]+@[A-Za-z0-9\-]+(?:\.[A-Za-z0-9\-]+)*\.[A-Za-z]{2,}"
+EMAIL = r"(?<![A-Za-z0-9._%+\-])[A-Za-z0-9._%+\-]++@[A-Za-z0-9\-]++(?:\.[A-Za-z0-9\-]++){0,126}\.[A-Za-z]{2,}+"
 IBAN = r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])"
-DATE = r"(?<![0-9.\-/])(?:(?:19|20)[0-9]{2}-[0-9]{2}-[0-9]{2}|[0-9]{2}/[0-9]{2}/(?:19|20)[0-9]{2}|[0-9]{2}\.[0-9]{2}\.(?:19|20)[0-9]{2})(?![0-9\-/]|\.[0-9])"
+DATE = (
+    r"(?<![0-9.\-/])(?:(?:19|20)[0-9]{2}-[0-9]{2}-[0-9]{2}|[0-9]{2}/[0-9]{2}/(?:19|20)[0-9]{2}"
+    r"|[0-9]{2}\.[0-9]{2}\.(?:19|20)[0-9]{2})(?![0-9\-/]|\.[0-9])"
+)
 SSN = r"(?<![0-9\-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9\-])"
 PHONE = r"(?<![0-9+])(?:\+1[ .\-]?)?(?:\([0-9]{3}\)[ ]?|[0-9]{3}[.\-])[0-9]{3}[ .\-][0-9]{4}(?![0-9])"
 IPV4 = r"(?<![0-9.])(?:[0-9]{1,3}\.){3}[0-9]{1,3}(?![0-9]|\.[0-9])"
 CARD = r"(?<![0-9A-Za-z])[0-9](?:[ \-]?[0-9]){12,18}(?![0-9A-Za-z])"
-ANY = "|".join(f"(?:{p})" for p in (EMAIL, IBAN, DATE, SSN, PHONE, IPV4, CARD))
+#: All kinds but e-mail start with one of these characters, and hold a digit.
+NUMBERS = r"(?=[A-Z0-9+(])(?:" + "|".join(f"(?:{p})" for p in (IBAN, DATE, SSN, PHONE, IPV4, CARD)) + ")"
+ANY = f"(?:{EMAIL})|{NUMBERS}"
 
+# Marks around matches: a text's own first character of them is followed by _OWN, so marks are never its own.
+_FLAG, _OWN, _MARK = "\x01", "\x01\x02", "\x01\x03"
 
-def _noise(key: str, kind: Column | str, rnd: int, half: Column, size: Column) -> Column:
-    """A keyed round value in [0, 10**size), size up to 13."""
-    tag = F.lit(kind) if isinstance(kind, str) else kind
-    raw = F.xxhash64(F.lit(key), tag, F.lit(rnd), half)
-    return F.pmod(raw, F.pow(F.lit(10.0), size).cast("long"))
+
+def _noise(key: str, kind: str, rnd: Column, half: Column) -> Column:
+    """A keyed round value of 60 bits."""
+    digest = F.sha2(F.concat(F.lit(f"{key}|{kind}|"), rnd.cast("string"), F.lit("|"), half.cast("string")).cast("binary"), 256)
+    return F.conv(F.substring(digest, 1, 15), 16, 10).cast("long")
 
 
 def feistel_digits(digits: Column, key: str, kind: str) -> Column:
-    """A keyed permutation of the digit strings of each length up to 26."""
+    """A keyed permutation of the digit strings of each length up to 30."""
     n = F.length(digits)
     left_size = (n / 2).cast("int")
     right_size = n - left_size
     left = F.substring(digits, F.lit(1), left_size)
     right = F.substring(digits, left_size + 1, right_size)
-    state = F.struct(left.alias("a"), right.alias("b"))
-    for r in range(ROUNDS):
-        half, other = ("a", "b") if r % 2 == 0 else ("b", "a")
 
-        def step(s, half=half, other=other, r=r):
-            size = F.length(s[half])
-            # a half without digits (one-digit strings) stays empty
-            moved = F.pmod(_as_long(s[half]) + _noise(key, kind, r, s[other], size), F.pow(F.lit(10.0), size).cast("long"))
-            new = F.when(size > 0, F.lpad(moved.cast("string"), size, "0")).otherwise(F.lit(""))
-            return F.struct(new.alias("a"), s["b"].alias("b")) if half == "a" else F.struct(s["a"].alias("a"), new.alias("b"))
+    def moved(half, other, r):
+        size = F.length(half)
+        # a half without digits (one-digit strings) stays empty
+        add = lambda limit: F.pmod(_as_long(half) + F.pmod(_noise(key, kind, r, other), limit), limit)
+        return F.when(size > 0, _padded(_let(F.pow(F.lit(10.0), size).cast("long"), add), size)).otherwise(F.lit(""))
+
+    return _rounds(left, right, moved, lambda a, b: F.concat(a, b))
+
 
-        state = _let(state, step)
-    return _let(state, lambda s: F.concat(s["a"], s["b"]))
+def _rounds(left: Column, right: Column, moved, finish, rounds: int = ROUNDS) -> Column:
+    """finish(left, right) after an even number of rounds; each puts moved(half, the other half, round) in a half's place, the left one first."""
+    # halves change places every round, so one expression serves them all
+    step = lambda s, r: F.struct(s["b"].alias("a"), moved(s["a"], s["b"], r).alias("b"))
+    start = F.struct(left.alias("a"), right.alias("b"))
+    return F.aggregate(F.sequence(F.lit(0), F.lit(rounds - 1)), start, step, lambda s: finish(s["a"], s["b"]))
 
 
 def _as_long(s: Column) -> Column:
@@ -76,6 +93,7 @@ def _let(value: Column, f) -> Column:
     return F.transform(F.array(value), lambda v: f(v))[0]
 
 
+@functools.cache
 def _radices(bound: int) -> tuple[int, int]:
     """Two radices with the least product that is not below the bound, neither much larger than the other."""
     root = max(2, math.isqrt(max(1, bound - 1)) + 1)
@@ -86,24 +104,20 @@ def feistel_below(value: Column, bound: int, key: str, kind: str) -> Column:
     """A keyed permutation of 0 .. bound-1 by cycle walking over a mixed-radix Feistel network."""
     a, b = _radices(bound)
 
-    def walk(v):
-        state = F.struct(F.floor(v / b).cast("long").alias("a"), F.pmod(v, F.lit(b)).alias("b"))
-        for r in range(ROUNDS):
-
-            def step(s, r=r):
-                if r % 2 == 0:
-                    return F.struct(F.pmod(s["a"] + F.pmod(F.xxhash64(F.lit(key), F.lit(kind), F.lit(r), s["b"]), F.lit(a)), F.lit(a)).alias("a"), s["b"].alias("b"))
-                return F.struct(s["a"].alias("a"), F.pmod(s["b"] + F.pmod(F.xxhash64(F.lit(key), F.lit(kind), F.lit(r), s["a"]), F.lit(b)), F.lit(b)).alias("b"))
+    def moved(half, other, r):
+        radix = F.when(r % 2 == 0, F.lit(a)).otherwise(F.lit(b)).cast("long")
+        return F.pmod(half + F.pmod(_noise(key, kind, r, other), radix), radix)
 
-            state = _let(state, step)
-        return _let(state, lambda s: s["a"] * b + s["b"])
+    def walk(v):
+        return _rounds(F.floor(v / b).cast("long"), F.pmod(v, F.lit(b)).cast("long"), moved, lambda x, y: x * b + y)
 
     first = _let(value.cast("long"), walk)
     # a walk from inside meets each of the a * b - bound numbers outside at most once, so it ends inside
     outside = a * b - bound
     if not outside:
         return first
-    return F.aggregate(F.sequence(F.lit(1), F.lit(outside)), first, lambda acc, _: F.when(acc < bound, acc).otherwise(walk(acc)))
+    again = lambda acc, _: F.when(acc < bound, acc).otherwise(walk(acc))
+    return F.aggregate(F.sequence(F.lit(1), F.lit(outside)), first, again)
 
 
 def luhn_sum(digits: Column) -> Column:
@@ -143,12 +157,40 @@ def _card(m: Column, key: str) -> Column:
     return _let(digits, permuted)
 
 
+def _digits_at(text: Column, start: int, size: int) -> Column:
+    return F.substring(text, start, size).cast("long")
+
+
+def _padded(number: Column, size: int) -> Column:
+    return F.lpad(number.cast("string"), size, "0")
+
+
 def _phone(m: Column, key: str) -> Column:
-    # country code and separators stay; the ten digits are permuted, area and exchange codes as whole
+    """Country code and separators stay. Of the 10**10 numbers, those with area and exchange from 200 on
+    are permuted among themselves, and so are the others."""
     country = F.regexp_extract(m, r"^(\+1[ .\-]?)", 1)
     rest = F.substring(m, F.length(country) + 1, F.length(m))
     digits = F.regexp_replace(rest, "[^0-9]", "")
-    return F.concat(country, _refill(rest, feistel_digits(digits, key, "phone")))
+
+    def permuted(d):
+        area, exchange, line = _digits_at(d, 1, 3), _digits_at(d, 4, 3), _digits_at(d, 7, 4)
+        made = lambda a, e, n: F.concat(_padded(a, 3), _padded(e, 3), _padded(n, 4))
+        part = lambda v, *sizes: F.pmod(F.floor(v / math.prod(sizes[1:])).cast("long"), F.lit(sizes[0]))
+        good = feistel_below(((area - 200) * 800 + exchange - 200) * 10_000 + line, 800 * 800 * 10_000, key, "phone")
+        # the others: areas below 200 with any exchange first, then the areas above with exchanges below 200
+        low = 200 * 1000 * 10_000
+        rank = F.when(area < 200, (area * 1000 + exchange) * 10_000 + line).otherwise(low + ((area - 200) * 200 + exchange) * 10_000 + line)
+        odd = feistel_below(rank, low + 800 * 200 * 10_000, key, "phone beyond the plan")
+        as_good = lambda v: made(part(v, 800, 800, 10_000) + 200, part(v, 800, 10_000) + 200, part(v, 10_000))
+
+        def as_odd(v):
+            first = made(part(v, 200, 1000, 10_000), part(v, 1000, 10_000), part(v, 10_000))
+            over = v - low
+            return F.when(v < low, first).otherwise(made(part(over, 800, 200, 10_000) + 200, part(over, 200, 10_000), part(over, 10_000)))
+
+        return F.when((area >= 200) & (exchange >= 200), _let(good, as_good)).otherwise(_let(odd, as_odd))
+
+    return F.concat(country, _refill(rest, _let(digits, permuted)))
 
 
 def _ipv4(m: Column, key: str) -> Column:
@@ -165,10 +207,9 @@ def _ipv4(m: Column, key: str) -> Column:
 def _feistel_bits(value: Column, half: int, key: str, kind: str) -> Column:
     """A keyed permutation of the numbers of 2 * half bits."""
     mask = (1 << half) - 1
-    state = F.struct(F.shiftright(value, half).alias("a"), value.bitwiseAND(F.lit(mask)).alias("b"))
-    for r in range(ROUNDS):
-        state = _let(state, lambda s, r=r: F.struct(s["b"].alias("a"), s["a"].bitwiseXOR(F.xxhash64(F.lit(key), F.lit(kind), F.lit(r), s["b"]).bitwiseAND(F.lit(mask))).alias("b")))
-    return _let(state, lambda s: F.shiftleft(s["a"], half).bitwiseOR(s["b"]))
+    mixed = lambda a, b, r: a.bitwiseXOR(_noise(key, kind, r, b).bitwiseAND(F.lit(mask)))
+    joined = lambda a, b: F.shiftleft(a, half).bitwiseOR(b)
+    return _rounds(F.shiftright(value, half), value.bitwiseAND(F.lit(mask)), mixed, joined)
 
 
 # Dates that pseudonyms come from, 1900-01-01 to 2099-12-31
@@ -176,65 +217,89 @@ _FIRST_DAY, _DAYS = "1900-01-01", 73049
 
 
 def _date(m: Column, key: str) -> Column:
-    iso = F.when(m.contains("-"), m).when(m.contains("/"), F.concat(F.substring(m, 7, 4), F.lit("-"), F.substring(m, 1, 2), F.lit("-"), F.substring(m, 4, 2))).otherwise(F.concat(F.substring(m, 7, 4), F.lit("-"), F.substring(m, 4, 2), F.lit("-"), F.substring(m, 1, 2)))
+    cut = lambda *parts: F.concat_ws("-", *[F.substring(m, start, size) for start, size in parts])
+    iso = F.when(m.contains("-"), m).when(m.contains("/"), cut((7, 4), (1, 2), (4, 2))).otherwise(cut((7, 4), (4, 2), (1, 2)))
     day = F.datediff(iso.try_cast("date"), F.lit(_FIRST_DAY).cast("date"))
 
     def back(n):
         d = F.date_add(F.lit(_FIRST_DAY).cast("date"), n.cast("int"))
-        return F.when(m.contains("-"), F.date_format(d, "yyyy-MM-dd")).when(m.contains("/"), F.date_format(d, "MM/dd/yyyy")).otherwise(F.date_format(d, "dd.MM.yyyy"))
+        slashed = F.when(m.contains("/"), F.date_format(d, "MM/dd/yyyy")).otherwise(F.date_format(d, "dd.MM.yyyy"))
+        return F.when(m.contains("-"), F.date_format(d, "yyyy-MM-dd")).otherwise(slashed)
 
     return F.when(day.isNotNull(), _let(feistel_below(day, _DAYS, key, "date"), back)).otherwise(m)
 
 
 def _shifted(c: Column, noise: Column) -> Column:
     code = F.ascii(c)
-    return F.when(c.rlike("^[a-z]$"), F.char(F.pmod(code - 97 + noise, F.lit(26)) + 97)).when(c.rlike("^[A-Z]$"), F.char(F.pmod(code - 65 + noise, F.lit(26)) + 65)).when(c.rlike("^[0-9]$"), F.char(F.pmod(code - 48 + noise, F.lit(10)) + 48)).otherwise(c)
+    moved = lambda first, size: F.char(F.pmod(code - first + noise, F.lit(size)) + first)
+    return F.when(c.rlike("^[a-z]$"), moved(97, 26)).when(c.rlike("^[A-Z]$"), moved(65, 26)).when(c.rlike("^[0-9]$"), moved(48, 10)).otherwise(c)
 
 
 def _email(m: Column, key: str) -> Column:
     local, domain = F.substring_index(m, "@", 1), F.substring_index(m, "@", -1)
-    # two passes over the local part, each keyed by the rest: a Feistel network of letters
+    # four passes over the local part, a half at a time and keyed by the other: a Feistel network of letters
     half = (F.length(local) / 2).cast("int")
     a, b = F.substring(local, F.lit(1), half), F.substring(local, half + 1, F.length(local))
-    state = F.struct(a.alias("a"), b.alias("b"))
-    for r in range(4):
-        mine, other = ("a", "b") if r % 2 == 0 else ("b", "a")
 
-        def step(s, mine=mine, other=other, r=r):
-            new = F.array_join(F.transform(F.split(s[mine], ""), lambda c, i: _shifted(c, F.xxhash64(F.lit(key), F.lit("mail"), F.lit(r), s[other], i))), "")
-            return F.struct(new.alias("a"), s["b"].alias("b")) if mine == "a" else F.struct(s["a"].alias("a"), new.alias("b"))
+    def moved(mine, other, r):
+        # one digest a pass; the characters' own noise is drawn from it by their places
+        letters = lambda n: F.transform(F.split(mine, ""), lambda c, i: _shifted(c, F.abs(F.xxhash64(n, i) % 1_000_003)))
+        return F.array_join(_let(_noise(key, "mail", r, F.lower(other)), letters), "")
 
-        state = _let(state, step)
-    return F.concat(_let(state, lambda s: F.concat(s["a"], s["b"])), F.lit("@"), domain)
+    return _rounds(a, b, moved, lambda x, y: F.concat(x, y, F.lit("@"), domain), 4)
+
+
+def _mod97(s: Column) -> Column:
+    def put(acc, c):
+        letter = F.when(c.rlike("^[A-Z]$"), (acc * 100 + F.ascii(c) - 55) % 97).otherwise(acc)
+        return F.when(c.rlike("^[0-9]$"), (acc * 10 + F.ascii(c) - 48) % 97).otherwise(letter)
+
+    return F.aggregate(F.split(s, ""), F.lit(0), put)
 
 
 def _iban(m: Column, key: str) -> Column:
     flat = F.regexp_replace(m, " ", "")
-    body = lambda f: F.concat(F.substring(f, 5, 40), F.substring(f, 1, 4))
-
-    def mod97(s):
-        return F.aggregate(F.split(s, ""), F.lit(0), lambda acc, c: F.when(c.rlike("^[0-9]$"), (acc * 10 + F.ascii(c) - 48) % 97).when(c.rlike("^[A-Z]$"), (acc * 100 + F.ascii(c) - 55) % 97).otherwise(acc))
 
     def made(f):
-        tail = F.substring(f, 5, 40)
+        country, tail = F.substring(f, 1, 2), F.substring(f, 5, 40)
         digits = F.regexp_replace(tail, "[^0-9]", "")
         new_tail = F.when(F.length(digits) > 0, _refill(tail, feistel_digits(digits, key, "iban"))).otherwise(tail)
-        check = lambda t: F.concat(F.substring(f, 1, 2), F.lpad((F.lit(98) - mod97(F.concat(t, F.substring(f, 1, 2), F.lit("00")))).cast("string"), 2, "0"), t)
-        return F.when((mod97(body(f)) == 1) & (F.length(digits) <= 26), _respace(m, _let(new_tail, check))).otherwise(m)
+        check = lambda t: _padded(F.lit(98) - _mod97(F.concat(t, country, F.lit("00"))), 2)
+        # an IBAN has 34 characters at most, so 30 digits behind its check digits
+        valid = (_mod97(F.concat(tail, F.substring(f, 1, 4))) == 1) & (F.length(f) <= 34)
+        return F.when(valid, _respace(m, _let(new_tail, lambda t: F.concat(country, check(t), t)))).otherwise(m)
 
     return _let(flat, made)
 
 
 def _respace(shape: Column, flat: Column) -> Column:
     seed = F.struct(F.lit("").alias("out"), F.lit(1).alias("at"))
-    put = lambda acc, c: F.struct(F.concat(acc["out"], F.when(c == " ", c).otherwise(F.substring(flat, acc["at"], F.lit(1)))).alias("out"), (acc["at"] + F.when(c == " ", 0).otherwise(1)).alias("at"))
+
+    def put(acc, c):
+        blank = c == " "
+        char = F.when(blank, c).otherwise(F.substring(flat, acc["at"], F.lit(1)))
+        return F.struct(F.concat(acc["out"], char).alias("out"), (acc["at"] + F.when(blank, 0).otherwise(1)).alias("at"))
+
     return F.aggregate(F.split(shape, ""), seed, put, lambda acc: acc["out"])
 
 
+# Areas, groups and serials that social security numbers have
+_SSN_AREAS, _SSN_GROUPS, _SSN_SERIALS = 898, 99, 9999
+
+
 def _ssn(m: Column, key: str) -> Column:
-    digits = F.regexp_replace(m, "-", "")
     valid = ~m.rlike(r"^(000|666|9[0-9]{2})-|-00-|-0000$")
-    return F.when(valid, _refill(m, feistel_digits(digits, key, "ssn"))).otherwise(m)
+    area = _digits_at(m, 1, 3)
+    # areas are numbered from 0 without 000 and 666
+    nth = area - F.when(area > 666, 2).otherwise(1)
+    value = (nth * _SSN_GROUPS + _digits_at(m, 5, 2) - 1) * _SSN_SERIALS + _digits_at(m, 8, 4) - 1
+
+    def back(v):
+        a = F.floor(v / (_SSN_GROUPS * _SSN_SERIALS)).cast("long")
+        group, serial = F.pmod(F.floor(v / _SSN_SERIALS).cast("long"), F.lit(_SSN_GROUPS)) + 1, F.pmod(v, F.lit(_SSN_SERIALS)) + 1
+        return F.concat_ws("-", _padded(a + F.when(a >= 665, 2).otherwise(1), 3), _padded(group, 2), _padded(serial, 4))
+
+    return F.when(valid, _let(feistel_below(value, _SSN_AREAS * _SSN_GROUPS * _SSN_SERIALS, key, "ssn"), back)).otherwise(m)
 
 
 def kind_of(m: Column) -> Column:
@@ -244,7 +309,7 @@ def kind_of(m: Column) -> Column:
     )
 
 
-def pseudonym(m: Column, key: str = KEY) -> Column:
+def pseudonym(m: Column, key: str) -> Column:
     """The replacement of one match."""
     kind = kind_of(m)
     return (
@@ -253,14 +318,35 @@ def pseudonym(m: Column, key: str = KEY) -> Column:
     )
 
 
-def replace(docs: DataFrame, text: str = "text", key: str = KEY) -> DataFrame:
-    """docs with the text column rewritten and n_replaced added."""
-    cols = [c for c in docs.columns if c != "n_replaced"]
-    found = F.regexp_extract_all(F.col(text), F.lit(ANY), F.lit(0))
-    x = docs.select(*cols).withColumn("_found", F.when(F.col(text).rlike(ANY), found))
-    x = x.withColumn("_new", F.transform("_found", lambda m: pseudonym(m, key)))
-    between = F.split(F.col(text), ANY, -1)
-    joined = F.concat(F.array_join(F.zip_with(F.slice(between, 1, F.size("_new")), F.col("_new"), lambda a, b: F.concat(a, b)), ""), F.element_at(between, -1))
-    changed = F.coalesce(F.size(F.filter(F.zip_with("_found", "_new", lambda a, b: a != b), lambda c: c)), F.lit(0))
-    new_text = F.when(F.col("_found").isNull(), F.col(text)).otherwise(joined)
-    return x.select(*[new_text.alias(c) if c == text else F.col(c) for c in cols], F.when(F.col("_found").isNull(), 0).otherwise(changed).cast("long").alias("n_replaced"))
+def _parts(text: Column) -> Column:
+    """A text cut at its matches: every other part, from the second on, is one. Null if there can be none."""
+    own = F.replace(text, F.lit(_FLAG), F.lit(_OWN))
+    marked = lambda pattern: F.regexp_replace(own, f"({pattern})", f"{_MARK}$1{_MARK}")
+    found = F.when(text.contains("@"), marked(ANY)).when(text.rlike("[0-9]"), marked(NUMBERS))
+    return F.split(found, _MARK, -1)
+
+
+def session_key(spark: SparkSession) -> str:
+    return spark.conf.get(KEY_SETTING, None) or OPEN_KEY
+
+
+def replace(docs: DataFrame, key: str, text: str = "text") -> DataFrame:
+    """docs with the text column rewritten and n_replaced added. Pseudonyms can be traced back by whoever has the key."""
+    if not key:
+        raise ValueError("pseudonyms need a key")
+    cols = [c for c in docs.columns if c.lower() != "n_replaced"]
+    mine = "_pii"
+    while mine in (c.lower() for c in cols):
+        mine += "_"
+
+    def made(parts):
+        # a mark's own characters can't be in a match, so only the parts between hold them
+        put = lambda p, i: F.when(i % 2 == 1, pseudonym(p, key)).otherwise(F.replace(p, F.lit(_OWN), F.lit(_FLAG)))
+        new = lambda ps: F.transform(ps, put)
+        changed = lambda ps, ns: F.size(F.filter(F.sequence(F.lit(1), F.size(ps) - 1, F.lit(2)), lambda i: F.get(ps, i) != F.get(ns, i)))
+        both = lambda ps: _let(new(ps), lambda ns: F.struct(F.array_join(ns, "").alias("text"), changed(ps, ns).alias("n")))
+        return F.when(F.size(parts) > 1, _let(parts, both))
+
+    x = docs.select(*cols, _let(_parts(F.col(text)), made).alias(mine))
+    new_text = F.coalesce(F.col(f"{mine}.text"), F.col(text))
+    return x.select(*[new_text.alias(c) if c == text else F.col(c) for c in cols], F.coalesce(F.col(f"{mine}.n"), F.lit(0)).cast("long").alias("n_replaced"))

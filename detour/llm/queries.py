@@ -92,7 +92,7 @@ def op6_media(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op7_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     from detour.llm import pii
 
-    return pii.replace(_table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return pii.replace(_table(spark, sf_dir, "documents").select("doc_id", "text"), pii.session_key(spark))
 
 
 def op8_licences(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -228,7 +228,7 @@ def luhn(d):
 
 def test_pii_keeps_formats_and_links(spark):
     text = "pay 4111 1111 1111 1111 or 4111111111111111, not 4111111111111112; Ann.Lee7@mail.example.com +1 (017) 555-7713 from 97.51.17.173 on 2024-02-29, 02/29/2024; 123-45-6789 DE89 3704 0044 0532 0130 00"
-    rows = pii.replace(docs_of(spark, [text, text, None, "", "nothing here", "v1.2.3.4.5 999.1.1.1 2023-13-45"]).withColumn("n_replaced", F.lit("clash"))).orderBy("doc_id").collect()
+    rows = pii.replace(docs_of(spark, [text, text, None, "", "nothing here", "v1.2.3.4.5 999.1.1.1 2023-13-45"]).withColumn("n_replaced", F.lit("clash")), "k").orderBy("doc_id").collect()
     a = rows[0].text
     assert a == rows[1].text and a != text and rows[0].n_replaced == 9  # two cards, mail, phone, address, two dates, SSN, IBAN
     assert "4111111111111112" in a and "4111 1111 1111 1111" not in a and "Ann.Lee7" not in a and "97.51.17.173" not in a and "123-45-6789" not in a
@@ -303,7 +303,7 @@ def test_pipeline_equals_its_parts_by_hand(spark, sf):
     kept = clean[[comp[i][1] == i for i in clean.doc_id]]
     out = cp.run(spark, sf).toPandas()
     assert set(out.doc_id) <= set(kept.doc_id)
-    changed = pii.replace(spark.createDataFrame(kept))
+    changed = pii.replace(spark.createDataFrame(kept), pii.OPEN_KEY)
     copies = {r.doc_id: r.copies for r in mixing.copies(changed).collect()}
     whole = out[out.start == 0].groupby("doc_id").size().to_dict()
     assert whole == {i: c for i, c in copies.items() if c}
@@ -352,7 +352,7 @@ def test_toxicity_reads_tokens_of_any_length():
 
 
 def test_pii_dates_stay_valid(spark):
-    days = spark.range(pii._DAYS).select(pii.feistel_below(F.col("id"), pii._DAYS, pii.KEY, "date").alias("p"))
+    days = spark.range(pii._DAYS).select(pii.feistel_below(F.col("id"), pii._DAYS, pii.OPEN_KEY, "date").alias("p"))
     assert days.agg(F.min("p"), F.max("p"), F.count_distinct("p")).first() == (0, pii._DAYS - 1, pii._DAYS)
     for bound in (1, 2, 3, 7, 100, 255, 3000):
         a, b = pii._radices(bound)
