@@ -2,31 +2,33 @@
 
 A document's ids are followed by the end id. It is cut into pieces of CAPACITY ids and a rest;
 a full piece is a sequence of its own. Rests are dealt to randomised groups of about GROUP
-documents by a hash of their id; each group is packed on its own, longest piece first, into
-the first bin that has room, which a tournament tree over the bins' free space finds in
-log(bins) steps. Only piece lengths travel; ids stay where they were made.
+documents by a hash of their id, content and place in their task, so rows under one id are spread as well, and
+equal rows too; each group is packed on its own, longest piece first, into the first bin that has room, which
+a tournament tree over the bins' free space finds in log(bins) steps. Only piece lengths travel; ids stay where they were made.
 
 Null texts are empty and hold the end id alone. Repeated rows are documents of their own.
-Empty tables give empty results; extra columns are ignored. Ties in length go by doc_id, then
-start. A piece never exceeds CAPACITY, so very long texts only make more pieces.
+Empty tables give empty results; extra columns are ignored, whatever their names. Ties in length go by doc_id, then
+start. A piece never exceeds CAPACITY, so very long texts only make more pieces. A null doc_id stays null.
 """
 
 from __future__ import annotations
 
-import re
 import zlib
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, functions as F
 
 from detour.llm.textkernel import release_memory
+from detour.llm.wordbpe import BatchTokenizer
 
 CAPACITY = 4096
 GROUP = 2048
 END_ID = 2
-PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
-_CACHE = 250_000
+PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, nth long"
+#: Texts are tokenized in runs of about this many bytes.
+CHUNK_BYTES = 8 << 20
 
 
 class TournamentTree:
@@ -68,105 +70,39 @@ def first_fit_decreasing(lengths, capacity: int = CAPACITY) -> tuple[np.ndarray,
     return bins, offsets
 
 
-class WordCache:
-    """Ids of texts by a public tokenizer that drops white space, through a cache by word.
-
-    The tokenizer cuts at white space before anything else and treats words alone, so a
-    text's ids are its words' ids in order. Words that are new are encoded together, after
-    being cut as the tokenizer's own pattern cuts them where that is sure to agree."""
-
-    _PIECE = r"\n|'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
-
-    def __init__(self, path: str):
-        import os
-
-        import regex
-        from tokenizers import Tokenizer
-
-        os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        self.tok = Tokenizer.from_file(path)
-        self.cut = regex.compile(self._PIECE).findall
-        self.words: dict[str, bytes] = {}
-        self.pieces: dict[str, bytes] = {}
-
-    def _encode(self, texts: list[str]) -> list[bytes]:
-        return [np.array(e.ids, "<u4").tobytes() for e in self.tok.encode_batch(texts, add_special_tokens=False)]
-
-    def _encode_pieces(self, pieces: list[str]) -> list[bytes]:
-        """Ids of pieces that the tokenizer's pattern keeps whole: all as one text, parted by blanks."""
-        if not pieces:
-            return []
-        e = self.tok.encode(" ".join(pieces), add_special_tokens=False)
-        words = np.array(e.word_ids, np.int64)
-        edge = np.concatenate([[0], np.flatnonzero(np.diff(words)) + 1, [len(words)]])
-        if len(edge) - 1 != len(pieces):
-            return self._encode(pieces)
-        raw = np.array(e.ids, "<u4").tobytes()
-        return [raw[4 * a: 4 * b] for a, b in zip(edge[:-1].tolist(), edge[1:].tolist())]
-
-    def _learn(self, new: list[str]) -> None:
-        joined = "\n".join(new)
-        if max(joined) >= "ɐ" or "İ" in joined or "<|" in joined:
-            # below U+0250 text is composed already, and lower case goes letter by letter
-            odd = [w for w in new if max(w) >= "ɐ" or "İ" in w or "<|" in w]
-            self.words.update(zip(odd, self._encode(odd)))
-            strange = set(odd)
-            new = [w for w in new if w not in strange]
-            joined = "\n".join(new)
-        parts = self.cut(joined.lower())
-        have = self.pieces
-        fresh = [p for p in set(parts) if p not in have]
-        if "\n" in fresh:
-            fresh.remove("\n")
-        have.update(zip(fresh, self._encode_pieces(fresh)))
-        have["\n"] = b"\n"
-        words, ids = iter(new), []
-        for p in parts:
-            if p == "\n":
-                self.words[next(words)] = b"".join(ids)
-                ids = []
-            else:
-                ids.append(have[p])
-        if new:
-            self.words[next(words)] = b"".join(ids)
-
-    def encode(self, texts: list[str]) -> list[bytes]:
-        """Little-endian 32-bit ids of each text."""
-        if len(self.words) > _CACHE:
-            self.words.clear()
-        if len(self.pieces) > _CACHE:
-            self.pieces.clear()
-        # Python takes four control characters for white space that the tokenizer does not
-        split = [_BLANKS(t) if any(c in t for c in "\x1c\x1d\x1e\x1f") else t.split() for t in texts]
-        have = self.words
-        new = {w for ws in split for w in ws if w not in have}
-        if new:
-            new.discard("")
-            self._learn(list(new))
-        have[""] = b""
-        return [b"".join(map(have.__getitem__, ws)) for ws in split]
-
-
-_BLANKS = re.compile("[ \t\n\r\x0b\x0c]+").split
+def _spans(sizes: np.ndarray, limit: int = CHUNK_BYTES):
+    """Runs of rows of about ``limit`` bytes; a larger row is a run of its own."""
+    lo, held = 0, 0
+    for k, n in enumerate(sizes.tolist()):
+        if held and held + n > limit:
+            yield lo, k
+            lo, held = k, 0
+        held += n
+    if lo < len(sizes):
+        yield lo, len(sizes)
 
 
 def _pieces(path: str, capacity: int, end_id: int):
     def run(batches):
-        cache = WordCache(path)
+        tok = BatchTokenizer(path)
         tail = np.array([end_id], "<u4").tobytes()
+        nth = 0
         for batch in batches:
-            ids, texts = batch.column(0).to_pylist(), [t or "" for t in batch.column(1).to_pylist()]
-            rows: list[list[int]] = [[], [], [], [], []]
-            for lo in range(0, len(ids), 256):
-                for doc, enc in zip(ids[lo: lo + 256], cache.encode(texts[lo: lo + 256])):
-                    enc += tail
+            texts = pc.fill_null(batch.column(1), "")
+            docs = batch.column(0).to_pylist()
+            rows: list[list[int]] = [[], [], [], [], [], []]
+            for lo, hi in _spans(pc.binary_length(texts).to_numpy()):
+                ids, edge = tok.encode(texts.slice(lo, hi - lo))
+                raw, edge = ids.astype("<u4", copy=False).tobytes(), edge.tolist()
+                for k in range(hi - lo):
+                    enc = raw[4 * edge[k]: 4 * edge[k + 1]] + tail
                     total = len(enc) // 4
                     for start in range(0, total, capacity):
                         part = enc[4 * start: 4 * (start + capacity)]
-                        for r, v in zip(rows, (doc, start, len(part) // 4, zlib.crc32(part), total)):
+                        for r, v in zip(rows, (docs[lo + k], start, len(part) // 4, zlib.crc32(part), total, nth)):
                             r.append(v)
-            yield pa.RecordBatch.from_arrays([pa.array(r, pa.int64()) for r in rows], names=["doc_id", "start", "length", "ids_crc32", "doc_tokens"])
-        cache.words, cache.pieces = {}, {}
+                    nth += 1
+            yield pa.RecordBatch.from_arrays([pa.array(r, pa.int64()) for r in rows], names=["doc_id", "start", "length", "ids_crc32", "doc_tokens", "nth"])
         release_memory()
 
     return run
@@ -174,16 +110,16 @@ def _pieces(path: str, capacity: int, end_id: int):
 
 def _pack(capacity: int):
     def run(key, table):
-        table = table.sort_by([("length", "descending"), ("doc_id", "ascending"), ("start", "ascending"), ("ids_crc32", "ascending")])
+        table = table.sort_by([("length", "descending"), ("doc_id", "ascending"), ("start", "ascending"), ("ids_crc32", "ascending"), ("nth", "ascending")])
         bins, offsets = first_fit_decreasing(table.column("length").to_numpy(), capacity)
         seq = bins + (key[0].as_py() << 32)
-        return table.drop(["grp"]).append_column("sequence_id", pa.array(seq)).append_column("offset", pa.array(offsets))
+        return table.drop(["grp", "nth"]).append_column("sequence_id", pa.array(seq)).append_column("offset", pa.array(offsets))
 
     return run
 
 
 def pieces(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, end_id: int = END_ID) -> DataFrame:
-    """Pieces of all documents: doc_id, start, length, ids_crc32, doc_tokens."""
+    """Pieces of all documents: doc_id, start, length, ids_crc32, doc_tokens, and nth, the document's place in its task."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     return rows.mapInArrow(_pieces(tokenizer_path, capacity, end_id), PIECES)
 
@@ -191,6 +127,6 @@ def pieces(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, end_i
 def pack(docs: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, group: int = GROUP, end_id: int = END_ID) -> DataFrame:
     """doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset for every piece."""
     groups = max(1, -(-docs.count() // group))
-    rows = pieces(docs, tokenizer_path, capacity, end_id).withColumn("grp", F.pmod(F.xxhash64("doc_id", F.lit(5)), F.lit(groups)))
+    rows = pieces(docs, tokenizer_path, capacity, end_id).withColumn("grp", F.pmod(F.xxhash64("doc_id", "start", "ids_crc32", "nth"), F.lit(groups)))
     out = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
     return rows.groupBy("grp").applyInArrow(_pack(capacity), out)
