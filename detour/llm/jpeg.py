@@ -150,12 +150,18 @@ class Decoder:
         self.progressive = progressive
         self.height, self.width, n = struct.unpack(">HHB", body[1:6])
         self.components = [Component(body[6 + 3 * k], body[7 + 3 * k] >> 4, body[7 + 3 * k] & 15, body[8 + 3 * k]) for k in range(n)]
+        if not (n and self.width and self.height and all(c.h and c.v for c in self.components)):
+            raise ValueError("an image needs a size and components")
         self.hmax, self.vmax = max(c.h for c in self.components), max(c.v for c in self.components)
         self.mcus_w, self.mcus_h = -(-self.width // (8 * self.hmax)), -(-self.height // (8 * self.vmax))
         for c in self.components:
             c.blocks_w, c.blocks_h = self.mcus_w * c.h, self.mcus_h * c.v
             c.own_w = -(-(-(-self.width * c.h // self.hmax)) // 8)
             c.own_h = -(-(-(-self.height * c.v // self.vmax)) // 8)
+        # every block takes a bit of some DC scan at least, so a header can't ask for more than its stream pays for
+        if sum(c.blocks_w * c.blocks_h for c in self.components) > 8 * len(self.data):
+            raise ValueError("more blocks than the stream can hold")
+        for c in self.components:
             c.coef = np.zeros((c.blocks_w * c.blocks_h, 64), np.int32)
 
     def _table(self, kind: int, ident: int) -> list:

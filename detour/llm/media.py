@@ -6,14 +6,16 @@ trip for a text column: UTF-8 bytes, zero-padded to a positive multiple of 64, a
 losslessly as quantised coefficients, read back from the stored bytes, and decoded to an image
 whose features are computed.
 
-Null texts are empty and give one block of zeros. Streams that aren't JPEG give a null tensor.
-Equal texts give equal values, repeated rows included. Extra columns are ignored. Memory holds
-one payload and its image at a time. Empty tables give empty results.
+Null texts are empty and give one block of zeros. Streams that aren't JPEG, are cut or altered so that they can't be
+decoded, or ask for more blocks than they have bits give a null tensor. Equal texts give equal values, repeated rows
+included. ``digest`` ignores extra columns; the others keep them, but for those named as the added ones. Memory holds
+one payload and its image at a time, so a very long text takes as much as it needs alone. Empty tables give empty results.
 """
 
 from __future__ import annotations
 
 import hashlib
+import struct
 import zlib
 
 import numpy as np
@@ -23,6 +25,8 @@ from pyspark.sql import Column, DataFrame, functions as F, types as T
 from detour.llm import jpeg
 
 BLOCK = 64
+#: What decoding raises on streams that are cut, altered or no JPEG.
+BROKEN = (ArithmeticError, LookupError, RuntimeError, StopIteration, TypeError, ValueError, struct.error)
 DIGEST = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
 
 
@@ -47,26 +51,37 @@ def _plus(df: DataFrame, *added: tuple[str, str]) -> T.StructType:
     return out
 
 
+def _without(df: DataFrame, *names: str) -> DataFrame:
+    return df.select(*[c for c in df.columns if c.lower() not in names])
+
+
+def _unused(cols: list[str]) -> str:
+    """A name that is longer than any of these."""
+    return "payload" + "_" * max(map(len, cols), default=0)
+
+
 def store(df: DataFrame, data: Column, name: str = "media") -> DataFrame:
-    """df with a column of progressive streams that hold the bytes of ``data``."""
-    cols = df.columns
+    """df with a column of progressive streams that hold the bytes of ``data``; a column of that name is replaced."""
+    base = _without(df, name)
+    cols = base.columns
 
     def run(batches):
         for b in batches:
             made = [jpeg.encode_payload(padded(v or b"")) for v in b.column(b.num_columns - 1).to_pylist()]
             yield pa.RecordBatch.from_arrays([*b.columns[:-1], pa.array(made, pa.binary())], names=[*cols, name])
 
-    return df.select(*cols, data.cast("binary").alias("_payload")).mapInArrow(run, _plus(df, (name, "binary")))
+    return df.select(*cols, data.cast("binary").alias(_unused(cols))).mapInArrow(run, _plus(base, (name, "binary")))
 
 
 def decode_images(df: DataFrame, media: str = "media") -> DataFrame:
-    """df with height, width and rgb (bytes in row order) of each stream."""
-    cols = df.columns
+    """df with height, width and rgb (bytes in row order) of each stream; columns of those names are replaced."""
+    base = _without(df, "height", "width", "rgb")
+    cols = base.columns
 
     def image(data):
         try:
             return jpeg.Decoder(data).rgb()
-        except (ValueError, KeyError, IndexError, TypeError):
+        except BROKEN:
             return None
 
     def run(batches):
@@ -77,7 +92,7 @@ def decode_images(df: DataFrame, media: str = "media") -> DataFrame:
                 pa.array([None if x is None else x.shape[1] for x in images], pa.int32()), pa.array([None if x is None else x.tobytes() for x in images], pa.binary()),
             ], names=[*cols, "height", "width", "rgb"])
 
-    return df.select(*cols, F.col(media).alias("_media")).mapInArrow(run, _plus(df, ("height", "integer"), ("width", "integer"), ("rgb", "binary")))
+    return df.select(*cols, F.col(media).alias(_unused(cols))).mapInArrow(run, _plus(base, ("height", "integer"), ("width", "integer"), ("rgb", "binary")))
 
 
 def _digest(batches):
