@@ -12,10 +12,12 @@ its name; so copies are floor or ceiling of the rate (at most ``cap``), the sum
 of its expectation, and reruns agree.
 
 The rank of a document is found in two steps, so no task sorts a source: counts per (source,
-length class, salt) give each such cell's start, and documents are ranked inside their cell.
+length class, salt) give each such cell's start, and documents are ranked inside their cell. The salts
+grow with the table. The table of sources, one row each, is what a single task sees as a whole.
 
-Null and blank texts have size 0 and take 0 words. A null source is a source of its own.
-Repeated rows are separate documents that share an id. A source without words has target 0.
+Null and blank texts have size 0 and take 0 words. A null source is a source of its own. Very long texts are of a
+length class of their own. Repeated rows are separate documents that share an id; documents without an id are
+dealt by their texts. Ties in length go by doc_id. A source without words has target 0.
 Empty tables give empty results. Extra columns are kept by ``mix``, but for the added names.
 """
 
@@ -23,10 +25,13 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, Window, functions as F
 
+from detour.llm.store import Scratch
+
 WEIGHTS = (5, 2, 1)
 SHARE, CAP = 1.5, 2.0
-CELL = 2048
-MAX_SALTS = 64
+#: Documents a cell holds on the mean in small tables, and at most (on the mean over a length class) in all others.
+CELL, FULL_CELL = 2048, 1_000_000
+FEW_SALTS = 64
 WORD = r"[^\x20\x09-\x0D]+"
 
 
@@ -57,20 +62,36 @@ def targets(sizes: DataFrame) -> DataFrame:
     return x.select("source", "source_size", target.alias("target"))
 
 
-def copies(docs: DataFrame, sizes: Column | None = None, seed: int = 17) -> DataFrame:
+def _salts(n_docs: int) -> int:
+    """Parts of a source's length class: one for each CELL documents up to FEW_SALTS, then one for each FULL_CELL."""
+    return max(1, min(FEW_SALTS, -(-n_docs // CELL)), -(-n_docs // FULL_CELL))
+
+
+def salt_key(docs: DataFrame) -> Column:
+    """What a document is dealt by within its length class: its id, or a digest of its text if it has none."""
+    text = F.coalesce(F.col("text").cast("string"), F.lit("")) if "text" in docs.columns else F.lit("")
+    return F.coalesce(F.col("doc_id").cast("string"), F.md5(text))
+
+
+def copies(docs: DataFrame, sizes: Column | None = None, seed: int = 17, key: Column | None = None) -> DataFrame:
     """docs with size, source_size, target and copies added."""
-    n_docs = docs.count()
-    salts = max(1, min(MAX_SALTS, -(-n_docs // CELL)))
-    keep = [c for c in docs.columns if c not in ("size", "source_size", "target", "copies")]
-    d = docs.select(*keep, (word_count(F.col("text")) if sizes is None else sizes).alias("size"))
+    salts = _salts(docs.count())
+    keep = [c for c in docs.columns if c.lower() not in ("size", "source_size", "target", "copies")]
+    key = salt_key(docs) if key is None else key
+    d = docs.select(*keep, (word_count(F.col("text")) if sizes is None else sizes).alias("size"), (_digest(key) % salts).cast("int").alias("_salt"))
     # a quarter of an octave of size; long documents come first
     bits = F.length(F.bin("size"))
     quarter = F.expr("shiftright(size * 4, cast(length(bin(size)) - 1 as int))")
-    d = d.withColumn("_class", F.when(F.col("size") > 0, -(bits * 4 + quarter)).otherwise(0).cast("int")).withColumn("_salt", (_digest(F.col("doc_id").cast("string")) % salts).cast("int"))
+    d = d.withColumn("_class", F.when(F.col("size") > 0, -(bits * 4 + quarter)).otherwise(0).cast("int"))
     cells = d.groupBy("source", "_class", "_salt").agg(F.count("*").alias("n"), F.sum("size").alias("words"))
     tgt = targets(cells.groupBy("source").agg(F.sum("words").alias("source_size")))
-    start = F.coalesce(F.sum("n").over(Window.partitionBy("source").orderBy("_class", "_salt").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    starts = cells.select("source", "_class", "_salt", start.alias("_start"))
+    # a cell starts behind the classes of longer documents and behind the salts before its own
+    before = lambda n, w: F.coalesce(F.sum(n).over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    classes = cells.groupBy("source", "_class").agg(F.sum("n").alias("n"))
+    ahead = classes.select(F.col("source").alias("_cs"), F.col("_class").alias("_cc"), before("n", Window.partitionBy("source").orderBy("_class")).alias("_ahead"))
+    inner = cells.select("source", "_class", "_salt", before("n", Window.partitionBy("source", "_class").orderBy("_salt")).alias("_inner"))
+    starts = inner.join(ahead, F.col("source").eqNullSafe(F.col("_cs")) & (F.col("_class") == F.col("_cc")))
+    starts = starts.select("source", "_class", "_salt", (F.col("_ahead") + F.col("_inner")).alias("_start"))
     starts = starts.withColumnRenamed("source", "_s")
     placed = starts.join(tgt.withColumnRenamed("source", "_t"), F.col("_s").eqNullSafe(F.col("_t"))).drop("_t").select(F.col("_s"), F.col("_class").alias("_c"), F.col("_salt").alias("_a"), "_start", "source_size", "target")
     within = Window.partitionBy("source", "_class", "_salt").orderBy(F.col("size").desc(), "doc_id")
@@ -91,6 +112,7 @@ def mix(docs: DataFrame, seed: int = 17) -> DataFrame:
 
 
 def taken(docs: DataFrame, seed: int = 17) -> DataFrame:
-    """doc_id, size, source_size, target, taken for every document."""
-    x = copies(docs.select("doc_id", "source", F.col("text")), seed=seed)
+    """doc_id, size, source_size, target, taken for every document. Words are counted once, into a table of a row for each document."""
+    counted = docs.select("doc_id", "source", word_count(F.col("text")).alias("words"), salt_key(docs).alias("salt_key"))
+    x = copies(Scratch(docs.sparkSession, "mixing").write(counted), F.col("words"), seed, F.col("salt_key"))
     return x.select("doc_id", "size", "source_size", "target", (F.col("copies") * F.col("size")).alias("taken"))

@@ -37,11 +37,12 @@ def op2_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 OP5_SQL = r"""
 WITH d AS (
-  SELECT doc_id, source, coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0)::BIGINT AS size FROM documents),
-k AS (SELECT greatest(1, least(64, (count(*) + 2047) // 2048)) AS salts FROM d),
+  SELECT doc_id, source, coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0)::BIGINT AS size,
+    coalesce(doc_id::VARCHAR, md5(coalesce(text, ''))) AS salt_key FROM documents),
+k AS (SELECT greatest(1, least(64, (count(*) + 2047) // 2048), (count(*) + 999999) // 1000000) AS salts FROM d),
 c AS (
   SELECT d.*, CASE WHEN size > 0 THEN -(4 * length(bin(size)) + ((size * 4) >> (length(bin(size)) - 1))) ELSE 0 END AS class,
-         ('0x' || substr(md5(coalesce(doc_id::VARCHAR, '')), 1, 7))::BIGINT % salts AS salt FROM d, k),
+         ('0x' || substr(md5(salt_key), 1, 7))::BIGINT % salts AS salt FROM d, k),
 s AS (
   SELECT source, sum(size)::BIGINT AS source_size, (row_number() OVER (ORDER BY source NULLS LAST) - 1)::BIGINT AS rk
   FROM c GROUP BY source),
