@@ -43,15 +43,18 @@ _SCRIPT = np.array([b for _, b in SCRIPT_RANGES], np.int8)
 SCRIPTS = int(_SCRIPT.max()) + 1
 
 
-def _tables() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    chars = [chr(c) for c in range(0x10000)]
+#: No letter of Unicode lies from here on.
+_LIMIT = 0x34000
+
+
+def _tables() -> tuple[np.ndarray, np.ndarray]:
+    chars = [chr(c) for c in range(_LIMIT)]
     letter = np.array([c.isalpha() for c in chars])
     lower = np.array([ord(c.lower()) if len(c.lower()) == 1 else ord(c) for c in chars], np.uint32)
-    script = _SCRIPT[np.searchsorted(_STARTS, np.arange(0x10000, dtype=np.uint32), "right") - 1]
-    return letter, lower, script
+    return letter, lower
 
 
-_LETTER, _LOWER, _SCRIPT_OF = _tables()
+_LETTER, _LOWER = _tables()
 
 
 class Words:
@@ -61,10 +64,9 @@ class Words:
         code = np.frombuffer("\n".join(texts).encode("utf-32-le", "surrogatepass"), np.uint32)
         size = np.array([len(t) + 1 for t in texts], np.int64)
         self.start = np.concatenate([[0], np.cumsum(size)])
-        low = code < 0x10000
-        small = np.where(low, code, 0)
-        letter = np.where(low, _LETTER[small], (code < 0x1F000) | (code >= 0x20000))
-        code = np.where(low, _LOWER[small], code)
+        small = np.where(code < _LIMIT, code, 0)
+        letter = _LETTER[small]
+        code = np.where(code < _LIMIT, _LOWER[small], code)
         pad = np.concatenate([[False], letter, [False]])
         edge = np.flatnonzero(pad[1:] != pad[:-1])
         self.a, self.b = edge[::2], edge[1::2]
@@ -233,7 +235,10 @@ def train(docs: DataFrame, sample: int = SAMPLE) -> LanguageModel:
     if not n:
         return fit([], [])
     cut = int(min(1.0, sample / n) * (1 << 30))
-    rows = usable.where(F.pmod(F.xxhash64("doc_id", F.lit(31)), F.lit(1 << 30)) < cut).toArrow().sort_by("doc_id")
+    # rows are drawn by their content; equal ones are drawn alike, and one of them stands for all
+    at = F.pmod(F.xxhash64("doc_id", "text", F.lit(31)), F.lit(1 << 30))
+    drawn = usable.where(at < cut).distinct().orderBy(at, "doc_id", "text", "lang").limit(2 * sample)
+    rows = drawn.toArrow().sort_by([("doc_id", "ascending"), ("text", "ascending"), ("lang", "ascending")])
     return fit(rows.column("text").to_pylist(), rows.column("lang").to_pylist())
 
 
