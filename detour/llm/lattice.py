@@ -18,6 +18,7 @@ empty results; extra columns are ignored.
 
 from __future__ import annotations
 
+import functools
 import itertools
 
 import numpy as np
@@ -69,13 +70,16 @@ def _keys(points: np.ndarray, table: int, dims: int) -> np.ndarray:
     return mix64(h ^ np.uint64((table + 1) * 0x9E3779B1 + dims * 0x85EBCA6B)).view(np.int64)
 
 
+@functools.cache
+def _projection(table: int, dims: int) -> np.ndarray:
+    raw = np.random.default_rng((SEED, table, dims)).normal(size=(max(dims, 8), 8))
+    return np.linalg.qr(raw)[0][:dims] * SCALE
+
+
 def cells(unit: np.ndarray, table: int, probes: int = PROBES) -> tuple[np.ndarray, np.ndarray]:
     """Own cell (n) and visited cells (n, probes) of unit vectors in one table."""
     dims = unit.shape[1]
-    rng = np.random.default_rng((SEED, table, dims))
-    raw = rng.normal(size=(max(dims, 8), 8))
-    proj = np.linalg.qr(raw)[0][:dims] * SCALE
-    y = unit @ proj
+    y = unit @ _projection(table, dims)
     own = nearest_e8(y)
     score = (y - own) @ _NEAR.T
     pick = np.argpartition(-score, probes, axis=1)[:, :probes]
@@ -181,7 +185,9 @@ def links(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding"
     """vec_id, n_links, component_id, kept for every vector."""
     spark = vectors.sparkSession
     scratch = Scratch(spark, "lattice")
-    v = vectors.select(F.col(id_col).cast("long").alias("vec_id"), F.col(vec_col).cast("array<float>").alias("vec"))
+    # floats travel as they are; anything else in double precision, which all sums are in
+    kind = vectors.select(vec_col).schema[0].dataType.simpleString()
+    v = vectors.select(F.col(id_col).cast("long").alias("vec_id"), F.col(vec_col).cast(kind if kind == "array<float>" else "array<double>").alias("vec"))
     bad = F.exists("vec", lambda x: x.isNull() | F.isnan(x) | (F.abs(x) == F.lit(float("inf")))) | ~F.exists("vec", lambda x: x != 0)
     v = v.withColumn("good", F.col("vec").isNotNull() & F.col("vec_id").isNotNull() & ~F.coalesce(bad, F.lit(True)))
     v = v.withColumn("h1", F.xxhash64("vec")).withColumn("h2", F.xxhash64(F.lit(7), "vec"))
