@@ -347,9 +347,10 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Scorer:
         return fit([], [])
     part = min(1.0, sample / n)
     drawn = usable.where(F.pmod(F.xxhash64("doc_id", F.lit(29)), F.lit(1 << 30)) < int(part * (1 << 30)))
-    # about ``sample`` narrow rows, by construction
-    rows = docs.select("doc_id", "text").join(F.broadcast(drawn), "doc_id").select("doc_id", "text", "toxic").toArrow()
-    rows = rows.sort_by("doc_id")
+    # about ``sample`` rows by construction; an id that many rows share can't make them more than twice that
+    rows = docs.select("doc_id", F.col("text").cast("string").alias("text")).join(F.broadcast(drawn), "doc_id").select("doc_id", "text", "toxic").distinct()
+    rows = rows.orderBy(F.xxhash64("doc_id", "text"), "doc_id", "text").limit(2 * sample).toArrow()
+    rows = rows.sort_by([("doc_id", "ascending"), ("text", "ascending")])
     texts, toxic = rows.column("text").to_pylist(), rows.column("toxic").to_pylist()
     del rows
     scorer = fit(texts, toxic, *count_trigrams(docs))
@@ -360,10 +361,10 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Scorer:
 
 
 def score(docs: DataFrame, scorer: Scorer, keep: list[str] | None = None) -> DataFrame:
-    """docs (or the columns ``keep`` of it) with toxicity_score added."""
+    """docs (or the columns ``keep`` of it) with toxicity_score added; a column of that name is replaced."""
     spark = docs.sparkSession
     shared = spark.sparkContext.broadcast((scorer.model.tri, scorer.model.bi, scorer.shares, scorer.weights))
-    cols = list(docs.columns if keep is None else keep)
+    cols = [c for c in (docs.columns if keep is None else keep) if c.lower() != "toxicity_score"]
 
     def run(batches):
         tri, bi, shares, weights = shared.value
@@ -376,7 +377,7 @@ def score(docs: DataFrame, scorer: Scorer, keep: list[str] | None = None) -> Dat
         mine.cache = {}
         release_memory()
 
-    text = F.col("text").cast("string").alias("_text_to_score")
+    text = F.col("text").cast("string").alias("text_to_score" + "_" * max(map(len, cols), default=0))
     schema = docs.select(*cols).schema.add("toxicity_score", "double")
     return docs.select(*cols, text).mapInArrow(run, schema)
 
