@@ -3,15 +3,18 @@
 Texts and templates are lower-cased runs of letters and digits. For each template length L there
 are windows of L + s - 1 words every s words (s = L // 8, at least 1), so an occurrence lies whole in
 some window and is at least 85% of its shingles. A window's MinHash signature (BANDS bands of ROWS hashes of
-five-word shingles; a template of fewer words is one shingle of its own length) retrieves templates of its length class; with Jaccard 0.8 a pair meets in
-some band with probability 1 - (1 - 0.8**2)**16 > 0.9999999. A candidate counts if the window
-holds at least CONTAINMENT of the template's shingles, exactly.
+five-word shingles; a template of fewer words is one shingle of its own length) retrieves templates of its length
+class. A window that holds just CONTAINMENT of a template has a Jaccard of at least 0.8 / (1.13 + 0.2) = 0.6 with it, so the
+two meet in some band with probability 1 - (1 - 0.6**2)**24 > 0.9999. A candidate counts if the window
+holds at least CONTAINMENT of the template's shingles, exactly. Templates that start alike are found beside each
+other: a whole text also counts as its opening sentence.
 
 Windows are only taken around anchor words. These are ANCHORS and, for every template given that would
 not have so many shingles with an anchor that no window without one can reach CONTAINMENT, its longest
 words until it has, so this loses nothing. A template without words is refused.
 
-Null and empty texts, and texts shorter than every template, match nothing. Repeated rows of a doc_id count
+Null and empty texts, and texts shorter than every template, match nothing. A very long text is one row of words, and gives
+windows only around its anchors. Ties between windows go to the first. Repeated rows of a doc_id count
 as one document. Empty tables give empty results; extra columns are ignored.
 """
 
@@ -21,21 +24,16 @@ import re
 
 from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
-BANDS, ROWS, SHINGLE, CONTAINMENT = 16, 2, 5, 0.8
-ANCHORS = ("license", "software", "binary", "permitted", "hereby", "granted", "licensed", "copyright", "permission", "redistribution", "redistributions", "warranty", "cc", "gnu", "creative", "spdx")
+from detour.llm.licence_texts import NOTICES, WHOLE
 
-# Short notices and opening sentences of public licences
-TEMPLATES = {
-    "MIT-notice": "Released under the MIT License.",
-    "Apache-2.0-notice": "Licensed under the Apache License, Version 2.0.",
-    "GPL-3.0-notice": "This work is licensed under the GNU General Public License, version 3.",
-    "CC-BY-NC-4.0-notice": "Licensed under CC BY-NC 4.0.",
-    "CC-BY-4.0-notice": "This work is licensed under a Creative Commons Attribution 4.0 International License.",
-    "All-rights-reserved-notice": "All rights reserved.",
-    "MIT": "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files",
-    "BSD": "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met",
-    "ISC": "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted",
-}
+BANDS, ROWS, SHINGLE, CONTAINMENT = 24, 2, 5, 0.8
+ANCHORS = (
+    "license", "software", "binary", "permitted", "hereby", "granted", "licensed", "copyright", "permission", "redistribution",
+    "redistributions", "warranty", "cc", "gnu", "creative", "spdx",
+)
+
+#: The registry: short notices, opening sentences and whole texts.
+TEMPLATES = {**NOTICES, **WHOLE}
 
 
 def words_of(text: str) -> list[str]:
@@ -107,7 +105,9 @@ def scan(docs: DataFrame, named: dict[str, str] | None = None) -> DataFrame:
     anchors = anchors_of(named or TEMPLATES)
     reg = templates(spark, named)
     lengths = sorted({len(words_of(t)) for t in (named or TEMPLATES).values()})
-    probe = reg.select("licence", "length", "t_shingles", F.explode(F.arrays_zip(F.sequence(F.lit(0), F.lit(BANDS - 1)).alias("b"), F.col("bands").alias("v"))).alias("z")).select("licence", "length", "t_shingles", F.col("z.b").alias("band"), F.col("z.v").alias("value"))
+    z = F.arrays_zip(F.sequence(F.lit(0), F.lit(BANDS - 1)).alias("b"), F.col("bands").alias("v"))
+    probe = reg.select("licence", "length", "t_shingles", F.explode(z).alias("z"))
+    probe = probe.select("licence", "length", "t_shingles", F.col("z.b").alias("band"), F.col("z.v").alias("value"))
     w = windows(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")), lengths, anchors)
     w = w.withColumn("bands", _bands(F.col("shingles")))
     keyed = w.select("doc_id", "length", "start", "shingles", F.posexplode("bands").alias("band", "value"))
