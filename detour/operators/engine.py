@@ -9,10 +9,15 @@ q-blocks are searched, densest first. For the sites of a block:
 * edge rule: with a < T paths in the block, sites deeper than bound / (T - a) go;
 * nested rule: in place of block after block, ever smaller cells of sites, nearest first; a cell goes if the sum
   over paths of (distance to its centre - half its diagonal) is over the bound. A cell passes on
-  only segments that can be the nearest of their path to some point of it;
+  only segments that can be the nearest of their path to some point of it. Paths are mapped only if a cell
+  stays too large to be searched at once;
 * rings: s-blocks in order of their gap to the block; after each, a path's distance is the nearest
   segment seen or at least r = depth + next gap; over the bound, the site goes; once every seen
-  distance is at most r, or no block is left, the sum is exact.
+  distance is at most r, or no block is left, the sum is exact. Where the root covers all paths, nothing lies beyond its
+  own sides, so only a block's inner sides count for the depth (``inner``). With ``radius="point"`` every
+  site has rings of its own, by the blocks' gaps to the site itself;
+* box rule: a block is not read by sites that its segments' box can't serve, nor one of its paths (``path_box``) by
+  sites that this path's box in the block can't.
 
 All sites of a block go through the rings together, as arrays. The bound is the k-th best sum so far.
 Any bound that comes from real sites is valid, so tasks may hold different ones.
@@ -20,6 +25,7 @@ Any bound that comes from real sites is valid, so tasks may hold different ones.
 
 from __future__ import annotations
 
+import functools
 import heapq
 from dataclasses import dataclass, field
 
@@ -29,7 +35,7 @@ from detour.functions.geom_np import box_gap, distances, hits_box, segment_box_g
 from detour.operators.lazytree import LazyTree
 
 SLACK = 1 + 1e-12
-ALL_RULES = frozenset({"edge", "bound", "block", "box", "nest"})
+ALL_RULES = frozenset({"edge", "bound", "block", "box", "path_box", "inner", "nest"})
 LEAF = 4
 #: Site-segment pairs of a small cell up to which its sums are taken at once rather than ring by ring.
 DIRECT = 100_000
@@ -54,13 +60,27 @@ class Query:
         self.n_paths = int(self.path[-1]) + 1
         self.first = np.searchsorted(self.path, np.arange(self.n_paths))
         self.w = np.ones(self.n_paths) if self.weights is None else np.asarray(self.weights, float)
+        if not (np.isfinite(self.w).all() and (self.w >= 0).all()):
+            raise ValueError("weights must be finite and not negative")
 
     def path_distances(self, px: np.ndarray, py: np.ndarray) -> np.ndarray:
         return np.minimum.reduceat(distances(px, py, self.seg), self.first, axis=1)
 
 
+def weighted_query(seg: np.ndarray, path: np.ndarray, weight: np.ndarray | None = None) -> Query:
+    """A query of segments that may carry their paths' weights."""
+    if weight is None:
+        return Query(seg, path)
+    _, dense = np.unique(path, return_inverse=True)
+    w = np.full(int(dense.max(initial=-1)) + 1, -np.inf)
+    np.maximum.at(w, dense, weight.astype(float))
+    return Query(seg, path, w)
+
+
 def total(d: np.ndarray, w: np.ndarray, how: str) -> np.ndarray:
     """Sums, or the largest, of weighted path distances along the last axis."""
+    if how not in ("sum", "max"):
+        raise ValueError(f"unknown how {how!r}")
     return (d * w).sum(-1) if how == "sum" else (d * w).max(-1)
 
 
@@ -184,20 +204,74 @@ def map_paths(query: Query, pyramid: Pyramid, alpha: float | None = None, rule:
 
 
 class Search:
-    """Searches sites against one query's blocks; call ``block`` per q-block, or ``run``."""
-
-    def __init__(self, query: Query, blocks: Blocks, root: tuple[float, float, float], k: int = 1, rules=ALL_RULES, tree: str = "auto", beta: int = 16, radius: str = "next", order: str = "dense", bound: float = np.inf, how: str = "sum", eager_base: bool = False):
-        self.query, self.blocks, self.root, self.k = query, blocks, root, k
+    """Searches sites against one query's blocks; call ``block`` per q-block, or ``run``.
+
+    blocks may be a function that maps the paths; it is called when blocks are first needed."""
+
+    COUNTERS = ("segment_tests", "block_reads", "dropped_edge", "dropped_bound", "dropped_block", "dropped_nest", "full", "tree_nodes", "tree_splits", "q_blocks", "sites")
+
+    def __init__(
+        self, query: Query, blocks, root: tuple[float, float, float], k: int = 1, rules=ALL_RULES, tree: str = "auto", beta: int = 16,
+        radius: str = "next", order: str = "dense", bound: float = np.inf, how: str = "sum", eager_base: bool = False,
+    ):
+        for name, value, known in (("tree", tree, ("auto", "lazy", "eager", "none")), ("radius", radius, ("next", "read", "point")), ("order", order, ("dense", "sparse")), ("how", how, ("sum", "max"))):
+            if value not in known:
+                raise ValueError(f"unknown {name} {value!r}")
+        if set(rules) - ALL_RULES:
+            raise ValueError(f"unknown rules {sorted(set(rules) - ALL_RULES)}")
+        self.query, self.root, self.k = query, root, k
         self.rules, self.tree, self.beta, self.radius, self.order, self.how, self.eager_base = frozenset(rules), tree, beta, radius, order, how, eager_base
         self.best: list[tuple[float, int, float, float]] = []
         self.seeded = bound
-        self.cost = dict.fromkeys(("segment_tests", "block_reads", "dropped_edge", "dropped_bound", "dropped_block", "dropped_nest", "full", "tree_nodes", "tree_splits", "q_blocks", "sites"), 0)
+        self.cost = dict.fromkeys(self.COUNTERS, 0)
         self.trees: dict[tuple[int, int], LazyTree] = {}
-        b = blocks
-        self.s = b.s
-        lo = [np.minimum(query.seg[b.rows[i], :2], query.seg[b.rows[i], 2:]).min(0) for i in self.s]
-        hi = [np.maximum(query.seg[b.rows[i], :2], query.seg[b.rows[i], 2:]).max(0) for i in self.s]
-        self.boxes = np.column_stack([np.array(lo), np.array(hi)])
+        self.path_boxes: dict[int, np.ndarray] = {}
+        self._map = blocks
+
+    @functools.cached_property
+    def blocks(self) -> Blocks:
+        return self._map() if callable(self._map) else self._map
+
+    @functools.cached_property
+    def s(self) -> np.ndarray:
+        return self.blocks.s
+
+    @functools.cached_property
+    def boxes(self) -> np.ndarray:
+        """Boxes of the s-blocks' segments, in the order of ``s``."""
+        return np.array([self._box(self.blocks.rows[i]) for i in self.s])
+
+    def _box(self, rows: np.ndarray) -> tuple:
+        seg = self.query.seg[rows]
+        return (*np.minimum(seg[:, :2], seg[:, 2:]).min(0), *np.maximum(seg[:, :2], seg[:, 2:]).max(0))
+
+    @functools.cached_property
+    def closed(self) -> bool:
+        """Whether the root holds all segments."""
+        return not np.isnan(self.blocks.x0).any()
+
+    def depth(self, i: int, px: np.ndarray, py: np.ndarray) -> np.ndarray:
+        """How deep sites lie in block i, from those of its sides that something can lie beyond."""
+        b = self.blocks
+        x0, y0, side = b.x0[i], b.y0[i], b.side[i]
+        ways = [px - x0, x0 + side - px, py - y0, y0 + side - py]
+        if "inner" in self.rules and self.closed:
+            rx, ry, rs = self.root
+            near = rs * 1e-12
+            outer = (x0 - rx <= near, rx + rs - x0 - side <= near, y0 - ry <= near, ry + rs - y0 - side <= near)
+            ways = [np.full(len(px), np.inf) if o else way for o, way in zip(outer, ways)]
+        return np.maximum(0.0, np.minimum.reduce(ways))
+
+    def edge_rule(self, i: int, depth: np.ndarray) -> np.ndarray:
+        """Which sites may stay: paths away from block i are as far as the depth, so their weights times it bound the sum."""
+        away = np.ones(self.query.n_paths, bool)
+        away[self.query.path[self.blocks.rows[i]]] = False
+        if "edge" not in self.rules or not (self.query.w[away] > 0).any():
+            return np.ones(len(depth), bool)
+        share = self.query.w[away].sum() if self.how == "sum" else self.query.w[away].max()
+        keep = depth * share <= self.bound * SLACK
+        self.cost["dropped_edge"] += int((~keep).sum())
+        return keep
 
     @property
     def bound(self) -> float:
@@ -226,10 +300,28 @@ class Search:
         order = np.argsort(gap, kind="stable")
         return j[order], np.maximum(gap[order], 0.0)
 
+    @functools.cached_property
+    def _ring_cache(self) -> dict[int, tuple]:
+        return {}
+
+    def _gaps_of(self, i: int) -> tuple[np.ndarray, np.ndarray]:
+        if i not in self._ring_cache:
+            self._ring_cache[i] = self.gaps(i)
+        return self._ring_cache[i]
+
+    def point_gaps(self, px: float, py: float) -> tuple[np.ndarray, np.ndarray]:
+        """s-blocks in ring order about one site, and their gaps to it."""
+        b, j = self.blocks, self.s
+        gap = box_gap(px, py, px, py, b.x0[j], b.y0[j], b.x0[j] + b.side[j], b.y0[j] + b.side[j])
+        rx, ry, rs = self.root
+        gap = np.where(np.isnan(gap), max(0.0, min(px - rx, rx + rs - px, py - ry, ry + rs - py)), gap)
+        order = np.argsort(gap, kind="stable")
+        return j[order], gap[order]
+
     def block(self, i: int, ids: np.ndarray, px: np.ndarray, py: np.ndarray) -> None:
         """All sites of q-block i (any part of them) against the query."""
         q, b, cost = self.query, self.blocks, self.cost
-        t, w = q.n_paths, q.w
+        w = q.w
         cost["q_blocks"] += 1
         cost["sites"] += len(ids)
         if "block" in self.rules and np.isfinite(self.bound):
@@ -237,65 +329,70 @@ class Search:
             if total(near, w, self.how) > self.bound * SLACK:
                 cost["dropped_block"] += len(ids)
                 return
-        depth = np.maximum(0.0, np.minimum.reduce([px - b.x0[i], b.x0[i] + b.side[i] - px, py - b.y0[i], b.y0[i] + b.side[i] - py]))
-        if "edge" in self.rules and self.how == "sum" and b.n_paths[i] < t:
-            in_block = np.zeros(t, bool)
-            in_block[q.path[b.rows[i]]] = True
-            keep = depth * w[~in_block].sum() <= self.bound * SLACK
-            cost["dropped_edge"] += int((~keep).sum())
-            ids, px, py, depth = ids[keep], px[keep], py[keep], depth[keep]
+        depth = self.depth(i, px, py)
+        keep = self.edge_rule(i, depth)
+        ids, px, py, depth = ids[keep], px[keep], py[keep], depth[keep]
         if not len(ids):
             return
-        ring, gap = self.gaps(i)
+        self._ringed(i, ids, px, py, depth)
+
+    def _ringed(self, i: int, ids, px, py, depth, only=None) -> None:
+        """Sites of block i through its rings, or through rings of their own."""
+        if self.radius == "point":
+            for p in range(len(ids)):
+                part = slice(p, p + 1)
+                self._rings(*self.point_gaps(float(px[p]), float(py[p])), ids[part], px[part], py[part], np.zeros(1), only)
+            return
+        ring, gap = self._gaps_of(i)
         # a few at a time, so early sums tighten the bound for the rest
         step = 64
         for lo in range(0, len(ids), step):
             part = slice(lo, lo + step)
-            self._rings(ring, gap, ids[part], px[part], py[part], depth[part])
+            self._rings(ring, gap, ids[part], px[part], py[part], depth[part], only)
 
-    def _nest(self, home, ids, px, py) -> None:
-        """Cells of all these sites, best bound first; small cells that stay go through the rings of
-        their sites' blocks."""
-        q, b, cost = self.query, self.blocks, self.cost
+    def _nest(self, ids, px, py) -> None:
+        """Cells of all these sites, best bound first; small cells that stay are searched at once, or go
+        through the rings of their sites' blocks if they have too many segments."""
+        q, cost = self.query, self.cost
         cost["sites"] += len(ids)
         heap: list[tuple] = []
-        rings: dict[int, tuple] = {}
-        in_block: dict[int, float] = {}
         made = 0
 
-        def push(rows: np.ndarray, seg_rows: np.ndarray) -> None:
+        def push(parts: list[np.ndarray], seg_rows: np.ndarray, paths: np.ndarray, first: np.ndarray) -> None:
+            """Parts of a cell, all against the cell's segments."""
             nonlocal made
-            x0, x1, y0, y1 = px[rows].min(), px[rows].max(), py[rows].min(), py[rows].max()
-            half = np.hypot(x1 - x0, y1 - y0) / 2
-            d = distances(np.array([(x0 + x1) / 2]), np.array([(y0 + y1) / 2]), q.seg[seg_rows])[0]
-            cost["segment_tests"] += len(seg_rows)
-            paths = q.path[seg_rows]
-            first = np.flatnonzero(np.concatenate([[True], paths[1:] != paths[:-1]]))
-            near = np.minimum.reduceat(d, first)
-            low = float(total(np.maximum(near - half, 0.0), q.w, self.how))
-            if low > self.bound * SLACK:
-                cost["dropped_nest"] += len(rows)
-                return
-            keep = d <= np.repeat(near, np.diff(np.append(first, len(d)))) + 2 * half
-            made += 1
-            heapq.heappush(heap, (low, made, rows, seg_rows[keep], (x0 + x1) / 2, (y0 + y1) / 2))
-
-        push(np.arange(len(ids)), np.arange(len(q.seg)))
+            box = np.array([(px[r].min(), px[r].max(), py[r].min(), py[r].max()) for r in parts])
+            half = np.hypot(box[:, 1] - box[:, 0], box[:, 3] - box[:, 2]) / 2
+            cx, cy = (box[:, 0] + box[:, 1]) / 2, (box[:, 2] + box[:, 3]) / 2
+            d = distances(cx, cy, q.seg[seg_rows])
+            cost["segment_tests"] += d.size
+            near = np.minimum.reduceat(d, first, axis=1)
+            low = total(np.maximum(near - half[:, None], 0.0), q.w, self.how)
+            size = np.diff(np.append(first, len(paths)))
+            for k, rows in enumerate(parts):
+                if low[k] > self.bound * SLACK:
+                    cost["dropped_nest"] += len(rows)
+                    continue
+                keep = d[k] <= np.repeat(near[k] + 2 * half[k], size)
+                made += 1
+                heapq.heappush(heap, (float(low[k]), made, rows, seg_rows[keep], cx[k], cy[k]))
+
+        push([np.arange(len(ids))], np.arange(len(q.seg)), q.path, q.first)
         while heap:
             low, _, rows, seg_rows, cx, cy = heapq.heappop(heap)
             if low > self.bound * SLACK:
                 cost["dropped_nest"] += len(rows) + sum(len(h[2]) for h in heap)
                 return
-            east, north = px[rows] >= cx, py[rows] >= cy
-            parts = [p for p in (rows[~east & ~north], rows[east & ~north], rows[~east & north], rows[east & north]) if len(p)]
-            if len(rows) > LEAF and len(parts) > 1:
-                for part in parts:
-                    push(part, seg_rows)
-                continue
+            paths = q.path[seg_rows]
+            first = np.flatnonzero(np.concatenate([[True], paths[1:] != paths[:-1]]))
+            if len(rows) > LEAF:
+                quarter = (px[rows] >= cx) * 2 + (py[rows] >= cy)
+                parts = [p for p in (rows[quarter == k] for k in range(4)) if len(p)]
+                if len(parts) > 1:
+                    push(parts, seg_rows, paths, first)
+                    continue
             if len(rows) * len(seg_rows) <= DIRECT:
                 # the cell's segments hold the nearest of every path, so this is all rings at once
-                paths = q.path[seg_rows]
-                first = np.flatnonzero(np.concatenate([[True], paths[1:] != paths[:-1]]))
                 d = np.minimum.reduceat(distances(px[rows], py[rows], q.seg[seg_rows]), first, axis=1)
                 cost["segment_tests"] += len(rows) * len(seg_rows)
                 cost["full"] += len(rows)
@@ -303,21 +400,15 @@ class Search:
                 continue
             only = np.zeros(len(q.seg), bool)
             only[seg_rows] = True
-            for i in np.unique(home[rows]).tolist():
-                mine = rows[home[rows] == i]
-                if i not in rings:
-                    rings[i] = self.gaps(i)
-                    here = np.zeros(q.n_paths, bool)
-                    here[q.path[b.rows[i]]] = True
-                    in_block[i] = q.w[~here].sum()
-                    cost["q_blocks"] += 1
-                depth = np.maximum(0.0, np.minimum.reduce([px[mine] - b.x0[i], b.x0[i] + b.side[i] - px[mine], py[mine] - b.y0[i], b.y0[i] + b.side[i] - py[mine]]))
-                if "edge" in self.rules and self.how == "sum" and in_block[i] > 0:
-                    keep = depth * in_block[i] <= self.bound * SLACK
-                    cost["dropped_edge"] += int((~keep).sum())
-                    mine, depth = mine[keep], depth[keep]
+            home = locate(self.blocks, px[rows], py[rows])
+            for i in np.unique(home).tolist():
+                mine = rows[home == i]
+                cost["q_blocks"] += i not in self._ring_cache
+                depth = self.depth(i, px[mine], py[mine])
+                keep = self.edge_rule(i, depth)
+                mine, depth = mine[keep], depth[keep]
                 if len(mine):
-                    self._rings(*rings[i], ids[mine], px[mine], py[mine], depth, only)
+                    self._ringed(i, ids[mine], px[mine], py[mine], depth, only)
 
     def _rings(self, ring, gap, ids, px, py, depth, only=None) -> None:
         q, cost = self.query, self.cost
@@ -355,7 +446,28 @@ class Search:
         size = np.diff(np.append(first, len(rows)))
         big = size > self.beta if self.tree in ("lazy", "eager") else size > 2048 if self.tree == "auto" else np.zeros(len(size), bool)
         keep = np.ones(len(px), bool)
-        if "box" in self.rules:
+        if "path_box" in self.rules and len(first) > 1:
+            if only is None:
+                if j not in self.path_boxes:
+                    self.path_boxes[j] = self._path_boxes(rows, first)
+                lo_hi = self.path_boxes[j]
+            else:
+                lo_hi = self._path_boxes(rows, first)
+            far = box_gap(*(lo_hi[:, k] for k in range(4)), px[:, None], py[:, None], px[:, None], py[:, None])
+            near = far < seen[:, which]
+            keep, wanted = near.any(1), near.any(0)
+            if not wanted.any():
+                return
+            if not wanted.all():
+                pick = np.repeat(wanted, size)
+                rows, which, size, big = rows[pick], which[wanted], size[wanted], big[wanted]
+                groups = np.flatnonzero(wanted)
+                first = np.concatenate([[0], np.cumsum(size)[:-1]])
+            else:
+                groups = np.arange(len(which))
+        else:
+            groups = np.arange(len(which))
+        if "box" in self.rules and "path_box" not in self.rules:
             lo_hi = self.boxes[int(np.searchsorted(self.s, j))]
             far = box_gap(lo_hi[0], lo_hi[1], lo_hi[2], lo_hi[3], px, py, px, py)
             keep = (far[:, None] < seen[:, which]).any(1)
@@ -371,23 +483,30 @@ class Search:
             seen[at] = np.minimum(seen[at], d)
         for g in np.flatnonzero(big).tolist():
             # under ``only`` the groups differ from cell to cell, so their trees aren't kept
-            tree = self.trees.get((j, g)) if only is None or self.tree not in ("auto", "none") else None
+            name = j, int(groups[g])
+            tree = self.trees.get(name) if only is None or self.tree not in ("auto", "none") else None
             if tree is None:
-                tree = self.trees[j, g] = LazyTree(q.seg[rows[first[g]: first[g] + size[g]]], self.beta, self.tree == "eager", self.eager_base)
+                tree = self.trees[name] = LazyTree(q.seg[rows[first[g]: first[g] + size[g]]], self.beta, self.tree == "eager", self.eager_base)
             before = tree.tests, tree.nodes, tree.splits
             for p in np.flatnonzero(keep).tolist():
                 seen[p, which[g]] = tree.nearest(float(px[p]), float(py[p]), float(seen[p, which[g]]))
             for name, was, now in zip(("segment_tests", "tree_nodes", "tree_splits"), before, (tree.tests, tree.nodes, tree.splits)):
                 self.cost[name] += now - was
 
+    def _path_boxes(self, rows: np.ndarray, first: np.ndarray) -> np.ndarray:
+        """Boxes of each path's segments in a block."""
+        seg = self.query.seg[rows]
+        low, high = np.minimum(seg[:, :2], seg[:, 2:]), np.maximum(seg[:, :2], seg[:, 2:])
+        return np.column_stack([np.minimum.reduceat(low, first), np.maximum.reduceat(high, first)])
+
     def run(self, ids: np.ndarray, px: np.ndarray, py: np.ndarray) -> list[tuple[float, int, float, float]]:
         """Search these sites, block by block in visiting order; (ad, site, x, y), best first."""
         if not len(ids):
             return self.best
-        home = locate(self.blocks, px, py)
         if "nest" in self.rules:
-            self._nest(home, ids, px, py)
+            self._nest(ids, px, py)
             return self.best
+        home = locate(self.blocks, px, py)
         order = np.argsort(home, kind="stable")
         edge = np.searchsorted(home[order], np.arange(len(self.blocks.side) + 1))
         for i in self.visit_order():
@@ -456,7 +575,6 @@ def solve(query: Query, ids: np.ndarray, px: np.ndarray, py: np.ndarray, alpha:
     """Divide and prune over arrays: (best, cost)."""
     square = world(px, py)
     levels = min(max_level, max(1, int(np.ceil(np.log2(max(2, len(ids))))) + 2))
-    pyramid = Pyramid.of_sites(px, py, square, levels)
-    blocks = map_paths(query, pyramid, alpha, rule, root)
+    blocks = lambda: map_paths(query, Pyramid.of_sites(px, py, square, levels), alpha, rule, root)
     s = Search(query, blocks, square if root == "sites" else grown_root(square, query.seg)[0], **options)
     return s.run(ids, px, py), s.cost

@@ -7,7 +7,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window, functions as F
 
 from detour.functions.geom import point_segment_distance
-from detour.operators.engine import Query, scan
+from detour.operators.engine import Query, scan, weighted_query
 from detour.plans.shared import Rounds
 
 #: Broadcast of one query's segments is allowed up to this many (40 bytes each).
@@ -66,14 +66,15 @@ def _checked(rows: DataFrame, limit: int) -> pa.Table:
 
 def gather_query(segments: DataFrame, limit: int = MAX_SEGMENTS) -> dict[int, Query]:
     """Segments of queries as arrays, for broadcasting; refused beyond ``limit`` segments."""
-    cols = ["query_id", "path_id", "x1", "y1", "x2", "y2"]
+    cols = ["query_id", "path_id", "x1", "y1", "x2", "y2", *(["weight"] if "weight" in segments.columns else [])]
     t = _checked(segments.select(*cols), limit)
     if not len(t):
         raise ValueError("a query needs at least one path")
     q = t.column("query_id").to_numpy()
-    seg = np.column_stack([t.column(c).to_numpy() for c in cols[2:]]).astype(float)
+    seg = np.column_stack([t.column(c).to_numpy() for c in cols[2:6]]).astype(float)
     path = t.column("path_id").to_numpy()
-    return {int(v): Query(seg[q == v], path[q == v]) for v in np.unique(q)}
+    weight = t.column("weight").to_numpy() if "weight" in cols else None
+    return {int(v): weighted_query(seg[q == v], path[q == v], None if weight is None else weight[q == v]) for v in np.unique(q)}
 
 
 def least_detour_early_stop(sites: DataFrame, segments: DataFrame, k: int = 1, path_order: str = "id", early_stop: bool = True, cost: bool = False) -> DataFrame:

@@ -60,7 +60,9 @@ def test_edge_rule_limit_is_half_the_bound():
 
 VARIANTS = [
     {}, {"alpha": 2}, {"rule": "more_than"}, {"root": "sites"}, {"tree": "lazy", "beta": 4}, {"tree": "eager", "beta": 4}, {"rules": frozenset()},
-    {"rules": {"bound"}}, {"rules": ALL_RULES - {"nest"}}, {"radius": "read"}, {"order": "sparse"}, {"tree": "lazy", "beta": 2, "eager_base": True}, {"max_level": 2},
+    {"rules": {"bound"}}, {"rules": ALL_RULES - {"nest"}}, {"radius": "read"}, {"radius": "point", "rules": ALL_RULES - {"nest"}},
+    {"rules": ALL_RULES - {"nest", "path_box"}}, {"rules": ALL_RULES - {"nest", "inner"}}, {"rules": ALL_RULES - {"nest"}, "root": "sites"}, {"rules": {"edge", "bound", "inner"}, "radius": "read", "tree": "lazy"},
+    {"rules": ALL_RULES - {"nest"}, "radius": "point", "root": "sites"}, {"rules": {"path_box", "bound"}, "tree": "lazy", "beta": 2}, {"order": "sparse"}, {"tree": "lazy", "beta": 2, "eager_base": True}, {"max_level": 2},
 ]
 
 
@@ -73,6 +75,36 @@ def test_variants_agree_with_exhaustion(variant):
         assert np.allclose([g[0] for g in got], [w[0] for w in want])
 
 
+@pytest.mark.parametrize("how", ["sum", "max"])
+@pytest.mark.parametrize("rules", [ALL_RULES, ALL_RULES - {"nest"}], ids=["nest", "rings"])
+def test_weights_and_the_largest_distance(how, rules):
+    for seed in range(6):
+        q, ids, px, py = random_case(seed)
+        w = np.random.default_rng(seed).integers(0, 4, q.n_paths).astype(float)
+        w[0] = 1
+        q = Query(q.seg, q.path, w)
+        d = q.path_distances(px, py) * w
+        want = sorted((d.sum(1) if how == "sum" else d.max(1)).tolist())[:3]
+        got, _ = solve(q, ids, px, py, k=3, how=how, rules=rules)
+        assert np.allclose([g[0] for g in got], want)
+
+
+def test_unknown_options_are_refused():
+    q, ids, px, py = random_case(1)
+    for odd in ({"how": "mean"}, {"radius": "far"}, {"tree": "x"}, {"order": "x"}, {"rules": {"edges"}}):
+        with pytest.raises(ValueError):
+            solve(q, ids, px, py, **odd)
+    with pytest.raises(ValueError):
+        Query(q.seg, q.path, -np.ones(q.n_paths))
+
+
+def test_inner_sides_and_path_boxes_prune_more():
+    rules = ALL_RULES - {"nest", "block", "inner", "path_box"}
+    cost = lambda more, **o: sum(solve(*random_case(s, 400, 12, 60), rules=rules | more, **o)[1]["segment_tests"] for s in range(5))
+    assert cost({"path_box"}) <= cost(set())
+    assert sum(solve(*random_case(s, 400, 12, 60), rules=rules | {"inner"})[1]["block_reads"] for s in range(5)) <= sum(solve(*random_case(s, 400, 12, 60), rules=rules)[1]["block_reads"] for s in range(5))
+
+
 @settings(max_examples=25, deadline=None)
 @given(st.integers(0, 10**6), st.integers(1, 40), st.integers(1, 6))
 def test_any_input_is_exact(seed, n, t):

@@ -137,3 +137,83 @@ def test_the_plan_chosen_by_size_keeps_its_options(spark, sf, monkeypatch):
     assert rows(search.least_detour(sites, seg, k=3, how="max")) == want != GOLD
     with pytest.raises(ValueError):
         search.least_detour(sites, seg, cost=True)
+
+
+def weighted(seg):
+    return seg.withColumn("weight", (F.col("path_id") % 4).cast("double"))
+
+
+@pytest.mark.parametrize("plan,how", [("broadcast", "sum"), ("broadcast", "max"), ("groups", "sum"), ("groups", "max"), ("rounds", "sum")])
+def test_weights_and_how_in_every_plan(spark, sf, plan, how):
+    sites, seg = fx.sites_base(spark, sf), Q.roam(spark, sf)
+    want = rows(brute.least_detour_naive(sites, seg, 3, how=how, weight=F.col("path_id") % 4))
+    got = rows(search.least_detour(sites, weighted(seg), k=3, plan=plan, how=how))
+    assert [round(a, 3) for *_, a in got] == [round(a, 3) for *_, a in want]
+
+
+def test_rounds_refine_blocks_that_are_read(spark, sf):
+    sites, seg = fx.sites_base(spark, sf), Q.freight(spark, sf)
+    want = rows(brute.least_detour_naive(sites, seg, 2))
+    assert rows(search.least_detour(sites, seg, k=2, plan="rounds", alpha=2, rule="more_than", tree="lazy", beta=2)) == want
+
+
+def test_rings_make_only_near_pairs(spark):
+    import itertools
+    import math
+    import random
+
+    rng = random.Random(0)
+    side = 64.0
+    cells_of = [(0, lv, rng.randrange(1 << lv), rng.randrange(1 << lv)) for lv in (rng.randrange(0, 6) for _ in range(60))]
+    cells_of = sorted(set(cells_of))
+    q = spark.createDataFrame([(*c, c[2] * side / 2**c[1], c[3] * side / 2**c[1], side / 2**c[1]) for c in cells_of], "query_id long, ql int, qx long, qy long, bx double, by double, bs double")
+    s = q.toDF("query_id", "sl", "sx", "sy", "ax", "ay", "as")
+
+    def gap(a, b):
+        (_, la, xa, ya), (_, lb, xb, yb) = a, b
+        sa, sb = side / 2**la, side / 2**lb
+        g = [max(0.0, v * sb - (u + 1) * sa, u * sa - (v + 1) * sb) for u, v in ((xa, xb), (ya, yb))]
+        return math.hypot(*g)
+
+    for last, reach in ((-1.0, 0.0), (0.0, 1.0), (1.0, 7.0), (7.0, 30.0), (30.0, 91.0)):
+        pairs = search.ring_pairs(q, s, side, last, reach, 6)
+        got = sorted(tuple(r) for r in pairs.collect())
+        want = sorted((0, *a[1:], *b[1:]) for a, b in itertools.product(cells_of, cells_of) if last < gap(a, b) <= reach)
+        assert got == want
+    plan = search.ring_pairs(q, s, side, 0.0, 1.0, 6)._jdf.queryExecution().optimizedPlan().toString()
+    joins = [line for line in plan.splitlines() if "Join" in line]
+    assert len(joins) == 2 and all("cx" in j and "cy" in j for j in joins) and "Cartesian" not in plan
+
+
+def test_scan_filter_keeps_every_site_that_can_win(spark, sf):
+    sites = fx.sites_noisy(spark, sf)
+    index = search.as_index(sites)
+    seg = Q.freight(spark, sf)
+    query = brute.gather_query(seg)[0]
+    from detour.operators import engine
+
+    pyramid = search._pyramid(index)
+    blocks = engine.map_paths(query, pyramid)
+    best = [r.ad for r in search.plan_groups(index, seg, k=5, one_query=True).orderBy("rank").collect()]
+    bound = best[-1]
+    for rules in (engine.ALL_RULES, engine.ALL_RULES - {"edge"}, engine.ALL_RULES - {"block"}):
+        live = search.live_filter([(query, blocks, None, bound)], index.root.side, rules)
+        kept = index.sites.where(live)
+        assert kept.count() < sites.count() or "block" not in rules
+        assert [round(r.ad, 6) for r in brute.least_detour_early_stop(kept, seg, 5).orderBy("rank").collect()] == [round(a, 6) for a in best]
+    # the inner square drops what the edge rule drops, and nothing else
+    inner = search.inner_square_filter(4000.0, 4000.0, 2000.0, 300.0)
+    deep = F.least(F.col("x") - 4000, 6000 - F.col("x"), F.col("y") - 4000, 6000 - F.col("y")) > 300
+    square = cells.range_sites(sites, 4000.0, 4000.0, 6000.0, 6000.0)
+    assert 0 < square.where(inner).count() < square.count() and square.where(inner).exceptAll(square.where(~deep)).count() == 0 == square.where(~deep).exceptAll(square.where(inner)).count()
+
+
+def test_one_query_needs_no_shuffle(spark, sf):
+    index = search.prepare(search.as_index(fx.sites_base(spark, sf)), broadcast=True)
+    seg = Q.roam(spark, sf).cache()
+    df = search.plan_groups(index, seg, k=3, one_query=True)
+    assert rows(df) == GOLD
+    assert rows(search.least_detour(index, seg, k=3)) == GOLD and search.count_sites(index) == 500
+    two = seg.unionByName(seg.withColumn("query_id", F.lit(1).cast("long")))
+    with pytest.raises(Exception, match="several queries"):
+        search.plan_groups(index, two, one_query=True).collect()
