@@ -123,6 +123,17 @@ def densify(segments: DataFrame, parts: int) -> DataFrame:
     return k.select("query_id", "path_id", ((F.col("seg_no") - 1) * parts + F.col("_k") + 1).alias("seg_no"), at("x1", "x2", F.col("_k")).alias("x1"), at("y1", "y2", F.col("_k")).alias("y1"), at("x1", "x2", F.col("_k") + 1).alias("x2"), at("y1", "y2", F.col("_k") + 1).alias("y2"))
 
 
+def resample(segments: DataFrame, step: float) -> DataFrame:
+    """Every segment cut into equal parts no longer than ``step``; distances stay as they are."""
+    dx, dy = F.col("x2") - F.col("x1"), F.col("y2") - F.col("y1")
+    n = F.greatest(F.lit(1), F.ceil(F.sqrt(dx * dx + dy * dy) / step)).cast("int")
+    k = segments.withColumn("_n", n).withColumn("_k", F.explode(F.sequence(F.lit(0), F.col("_n") - 1)))
+    at = lambda a, b, t: F.col(a) + (F.col(b) - F.col(a)) * t / F.col("_n")
+    w = Window.partitionBy("query_id", "path_id").orderBy("seg_no", "_k")
+    ends = [at(f"{c}1", f"{c}2", F.col("_k") + more).alias(f"{c}{1 + more}") for more in (0, 1) for c in ("x", "y")]
+    return k.select("query_id", "path_id", F.row_number().over(w).cast("long").alias("seg_no"), *ends)
+
+
 def project_lonlat(lon, lat, lat0: float) -> tuple[Column, Column]:
     """Kilometres east and north, equirectangular about a reference latitude."""
     return _d(lon) * F.cos(F.radians(F.lit(lat0))) * 111.32, _d(lat) * 110.574

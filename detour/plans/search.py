@@ -306,6 +306,22 @@ def _few(df: DataFrame, n: int, limit: int = MAX_BLOCKS) -> DataFrame:
     return F.broadcast(df) if n <= limit else df
 
 
+def place_sites(sites: DataFrame, root: Root, max_level: int, m: mapping.Mapped, blocks: DataFrame, n_blocks: int) -> DataFrame:
+    """Sites beside the blocks (ql, qx, qy, bx, by, bs, ...) that hold them, by the cells above each, with their depth.
+
+    Blocks come to the sites as long as they are few."""
+    finest = max_level + m.ups
+    levels = F.explode(F.sequence(F.lit(0), F.lit(finest)))
+    at = sites.select("site_id", F.col("x").cast("double").alias("x"), F.col("y").cast("double").alias("y"), levels.alias("ql"))
+    # cells are named in the grown root by the stored root's own cells, so rounding can't move a site
+    up = (F.lit(finest) - F.col("ql")).cast("int")
+    away = [round((a - b) / root.side) * (1 << max_level) for a, b in ((root.x0, m.root.x0), (root.y0, m.root.y0))]
+    fine = lambda c, low, d: F.call_function("shiftright", cells.grid(F.col(c), low, root.side, max_level) + d, up)
+    at = at.withColumn("qx", fine("x", root.x0, away[0])).withColumn("qy", fine("y", root.y0, away[1]))
+    depth = F.greatest(F.lit(0.0), distance_to_boundary("x", "y", "bx", "by", "bs"))
+    return at.join(_few(blocks, n_blocks), ["ql", "qx", "qy"]).withColumn("depth", depth)
+
+
 def plan_rounds(
     sites: DataFrame | SiteIndex, segments: DataFrame, alpha: float | None = None, k: int = 1, rule: str = "at_least",
     step: float | None = None, max_level: int = MAP_LEVEL, how: str = "sum", beta: int | None = None,
@@ -331,17 +347,7 @@ def plan_rounds(
     q = named(m.blocks, "is_q", "q", "b").withColumnRenamed("n_paths", "in_block")
     n_blocks = q.count()
 
-    def placed(blocks: DataFrame, n: int) -> DataFrame:
-        """Sites beside the blocks that hold them, by the cells above each; blocks come to the sites as long as they are few."""
-        levels = F.explode(F.sequence(F.lit(0), F.lit(index.max_level + m.ups)))
-        at = index.sites.select("site_id", F.col("x").cast("double").alias("x"), F.col("y").cast("double").alias("y"), levels.alias("ql"))
-        # cells are named in the grown root by the stored root's own cells, so rounding can't move a site
-        g, shift = 1 << index.max_level, (F.lit(index.max_level + m.ups) - F.col("ql")).cast("int")
-        away = [round((a - b) / index.root.side) * g for a, b in ((index.root.x0, m.root.x0), (index.root.y0, m.root.y0))]
-        fine = lambda c, low, d: F.call_function("shiftright", cells.grid(F.col(c), low, index.root.side, index.max_level) + d, shift)
-        at = at.withColumn("qx", fine("x", index.root.x0, away[0])).withColumn("qy", fine("y", index.root.y0, away[1]))
-        depth = F.greatest(F.lit(0.0), distance_to_boundary("x", "y", "bx", "by", "bs"))
-        return at.join(_few(blocks, n), ["ql", "qx", "qy"]).withColumn("depth", depth)
+    placed = lambda blocks, n: place_sites(index.sites, index.root, index.max_level, m, blocks, n)
 
     # the seed: full sums of a few sites of the densest block that has enough
     dense = Window.partitionBy("query_id").orderBy(F.col("in_block").desc(), F.col("ql").desc(), "qx", "qy")

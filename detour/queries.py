@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import functools
+
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
 from detour.functions import geom
@@ -12,26 +14,15 @@ from detour.sources import fixtures as fx
 # ---- inputs ---------------------------------------------------------------------------------
 
 
-def _n(spark: SparkSession, sf_dir: str, name: str, key: str) -> int:
-    return fx.table(spark, sf_dir, name).agg(F.count_distinct(key)).first()[0]
-
-
-def roam(spark, sf_dir, t: int = 64, q: int = 0) -> DataFrame:
-    n = _n(spark, sf_dir, "events", "user_id")
-    return geom.vertices_to_segments(fx.draw(fx.paths_roam(spark, sf_dir), n, t, q))
-
+def roam(spark, sf_dir, t: int | None = None, q: int = 0) -> DataFrame:
+    """All segments of all walks; with t, those of t of them as draw q takes them."""
+    walks = fx.paths_roam(spark, sf_dir)
+    if t is not None:
+        walks = fx.draw(walks, walks.agg(F.count_distinct("path_id")).first()[0], t, q)
+    return geom.vertices_to_segments(walks)
 
-def freight(spark, sf_dir, t: int = 64, e: int = 200, q: int = 0) -> DataFrame:
-    n = _n(spark, sf_dir, "lineitem", "l_suppkey")
-    return geom.clip_path(geom.vertices_to_segments(fx.draw(fx.paths_freight(spark, sf_dir), n, t, q)), e)
 
-
-def every_roam(spark, sf_dir) -> DataFrame:
-    """All segments of all walks."""
-    return geom.vertices_to_segments(fx.paths_roam(spark, sf_dir))
-
-
-def every_freight(spark, sf_dir) -> DataFrame:
+def freight(spark, sf_dir) -> DataFrame:
     """All segments of all suppliers' paths."""
     return geom.vertices_to_segments(fx.paths_freight(spark, sf_dir))
 
@@ -40,27 +31,18 @@ def _answer(df: DataFrame) -> DataFrame:
     return df.select("query_id", F.col("rank").cast("long").alias("rank"), "site_id", F.round("ad", 4).alias("ad"))
 
 
-_DIST = "sqrt(pow(x-(x1+{t}*(x2-x1)),2)+pow(y-(y1+{t}*(y2-y1)),2))".replace("{t}", "greatest(0::DOUBLE,least(1::DOUBLE,coalesce(((x-x1)*(x2-x1)+(y-y1)*(y2-y1))/nullif((x2-x1)*(x2-x1)+(y2-y1)*(y2-y1),0),0)))")
-
+def _dist(px: str = "x", py: str = "y") -> str:
+    """Distance of a point to the segment of the row."""
+    along = f"coalesce((({px}-x1)*(x2-x1)+({py}-y1)*(y2-y1))/nullif((x2-x1)*(x2-x1)+(y2-y1)*(y2-y1),0),0)"
+    t = f"greatest(0::DOUBLE,least(1::DOUBLE,{along}))"
+    return f"sqrt(pow({px}-(x1+{t}*(x2-x1)),2)+pow({py}-(y1+{t}*(y2-y1)),2))"
 
-def _with(*names: str, **more: str) -> str:
-    return "WITH RECURSIVE " + ", ".join([*(f"{n} AS ({fx.SQL[n]})" for n in names), *(f"{k} AS ({v})" for k, v in more.items())])
-
-
-def _draw(v: str, n: str, t: int, e: int | None = None, qs: int = 1) -> str:
-    """Segments of t of the paths of view v, for queries 0 .. qs-1."""
-    clip = f" AND seg_no <= {e}" if e else ""
-    return f"""SELECT * FROM (SELECT q.q AS query_id, path_id, row_number() OVER w AS seg_no, x AS x1, y AS y1, lead(x) OVER w AS x2, lead(y) OVER w AS y2
-  FROM {v}, (SELECT unnest(range({qs})) AS q) q WHERE (path_id*7919 + q.q*104729) % ({n}) < {t}
-  WINDOW w AS (PARTITION BY q.q, path_id ORDER BY seq)) WHERE x2 IS NOT NULL{clip}"""
 
+_DIST = _dist()
 
-_USERS, _SUPPS = "SELECT count(DISTINCT user_id) FROM events", "SELECT count(DISTINCT l_suppkey) FROM lineitem"
 
-
-def _inputs(sites: str = "sites_base", paths: str = "roam", t: int = 64, e: int | None = None, qs: int = 1) -> str:
-    view, n = ("roam_v", _USERS) if paths == "roam" else ("freight_v", _SUPPS)
-    return _with(sites, view, seg=_draw(view, n, t, e, qs))
+def _with(*names: str, **more: str) -> str:
+    return "WITH RECURSIVE " + ", ".join([*(f"{n} AS ({fx.SQL[n]})" for n in names), *(f"{k} AS ({v})" for k, v in more.items())])
 
 
 def _brute(head: str, sites: str = "sites_base", k: int = 1, agg: str = "sum(d)") -> str:
@@ -76,8 +58,7 @@ def _every(v: str, sites: str = "sites_base") -> str:
   FROM {v} WINDOW w AS (PARTITION BY path_id ORDER BY seq)) WHERE x2 IS NOT NULL OR seg_no = 1""")
 
 
-_ALL_ROAM, _ALL_FREIGHT = _every("roam_v"), _every("freight_v")
-_ROAM, _FREIGHT = _inputs(), _inputs(paths="freight", t=64, e=200)
+_ROAM, _FREIGHT = _every("roam_v"), _every("freight_v")
 _B_ROAM, _B_FREIGHT = _brute(_ROAM), _brute(_FREIGHT)
 
 QUERIES: dict = {}
@@ -102,7 +83,6 @@ _add("paths_roam", fx.SQL["roam_v"])(lambda s, d: fx.paths_roam(s, d).drop("quer
 _add("paths_freight", fx.SQL["freight_v"])(lambda s, d: fx.paths_freight(s, d).drop("query_id"))
 _add("paths_jump", fx.SQL["jump_v"])(lambda s, d: fx.paths_jump(s, d).drop("query_id"))
 _add("vertices_to_segments", f"{_ROAM} SELECT * FROM seg")(lambda s, d: roam(s, d))
-_add("vertices_to_segments_whole", f"{_ALL_ROAM} SELECT * FROM seg")(every_roam)
 _LENGTH = "SELECT query_id, path_id, count(*) AS n_segments, round(sum(sqrt(pow(x2-x1,2)+pow(y2-y1,2))),4) AS length FROM seg GROUP BY ALL"
 
 
@@ -111,17 +91,14 @@ def _lengths(seg: DataFrame) -> DataFrame:
 
 
 _add("path_lengths", f"{_ROAM} {_LENGTH}")(lambda s, d: _lengths(roam(s, d)))
-_add("path_lengths_whole", f"{_ALL_ROAM} {_LENGTH}")(lambda s, d: _lengths(every_roam(s, d)))
 _add("path_lengths_freight", f"{_FREIGHT} {_LENGTH}")(lambda s, d: _lengths(freight(s, d)))
-_add("path_lengths_freight_whole", f"{_ALL_FREIGHT} {_LENGTH}")(lambda s, d: _lengths(every_freight(s, d)))
 
 
 def _psd(s, d, seg):
     return brute.all_pairs(fx.sites_base(s, d), seg).select("site_id", "path_id", "seg_no", F.round("d", 4).alias("d"))
 
 
-_add("point_segment_distance", f"{_inputs(t=2)} SELECT site_id, path_id, seg_no, round({_DIST},4) AS d FROM sites_base, seg WHERE seg_no <= 4")(lambda s, d: _psd(s, d, roam(s, d, 2).where("seg_no <= 4")))
-_add("point_segment_distance_whole", f"{_ALL_ROAM} SELECT site_id, path_id, seg_no, round({_DIST},4) AS d FROM sites_base, seg")(lambda s, d: _psd(s, d, every_roam(s, d)))
+_add("point_segment_distance", f"{_ROAM} SELECT site_id, path_id, seg_no, round({_DIST},4) AS d FROM sites_base, seg")(lambda s, d: _psd(s, d, roam(s, d)))
 
 _MIN_D = f"SELECT site_id, path_id, round(min({_DIST}),4) AS d FROM sites_base, seg GROUP BY ALL"
 
@@ -131,7 +108,6 @@ def _pd(s, d, seg):
 
 
 _add("path_distance", f"{_ROAM} {_MIN_D}")(lambda s, d: _pd(s, d, roam(s, d)))
-_add("path_distance_whole", f"{_ALL_ROAM} {_MIN_D}")(lambda s, d: _pd(s, d, every_roam(s, d)))
 
 
 def _pda(s, d, seg):
@@ -170,8 +146,7 @@ def _udtf(s, d, seg):
 
 _STRIKE_D = f"SELECT site_id, path_id, round(min({_DIST}),4) AS d, arg_min(seg_no, {_DIST}) AS seg_no FROM sites_base, seg GROUP BY ALL"
 for _name, _f, _sql in (("path_distance_array", _pda, _MIN_D), ("striking_points", _strike, _STRIKE_D), ("sql_function_distance", _sqlf, _MIN_D), ("arrow_udf_distance", _arrow, _MIN_D), ("udtf_nearest", _udtf, _MIN_D)):
-    _add(_name, f"{_inputs(t=2)} {_sql}")(lambda s, d, f=_f: f(s, d, roam(s, d, 2)))
-    _add(f"{_name}_whole", f"{_ALL_ROAM} {_sql}")(lambda s, d, f=_f: f(s, d, every_roam(s, d)))
+    _add(_name, f"{_ROAM} {_sql}")(lambda s, d, f=_f: f(s, d, roam(s, d)))
 
 
 def _nearest_one():
@@ -183,8 +158,7 @@ def _nearest_one():
 # ---- baselines ------------------------------------------------------------------------------
 
 _ADS = f"dd AS (SELECT query_id, site_id, path_id, min({_DIST}) AS d FROM sites_base, seg GROUP BY ALL) SELECT query_id, site_id, round(sum(d),4) AS ad FROM dd GROUP BY ALL"
-for _name, _head, _paths in (("all_ads", _ROAM, roam), ("all_ads_whole", _ALL_ROAM, every_roam)):
-    _add(_name, f"{_head}, {_ADS}")(lambda s, d, p=_paths: brute.all_ads(fx.sites_base(s, d), p(s, d)).withColumn("ad", F.round("ad", 4)))
+_add("all_ads", f"{_ROAM}, {_ADS}")(lambda s, d: brute.all_ads(fx.sites_base(s, d), roam(s, d)).withColumn("ad", F.round("ad", 4)))
 _add("naive_answer", _B_ROAM)(lambda s, d: _answer(brute.least_detour_naive(fx.sites_base(s, d), roam(s, d))))
 
 
@@ -206,8 +180,7 @@ def _naive_sql(s, d):
 for _order in ("id", "far_first", "long_last"):
     _add("early_stop_answer" if _order == "id" else f"early_stop_{_order}", _B_ROAM)(lambda s, d, o=_order: _answer(brute.least_detour_early_stop(fx.sites_base(s, d), roam(s, d), path_order=o)))
 _add("scan_no_stop", _B_ROAM)(lambda s, d: _answer(brute.least_detour_early_stop(fx.sites_base(s, d), roam(s, d), early_stop=False)))
-_add("early_stop_rounds", _brute(_inputs(paths="freight", t=16, e=200)))(lambda s, d: _answer(brute.least_detour_early_stop_rounds(fx.sites_base(s, d), freight(s, d, 16))))
-_add("early_stop_rounds_whole", _brute(_ALL_FREIGHT))(lambda s, d: _answer(brute.least_detour_early_stop_rounds(fx.sites_base(s, d), every_freight(s, d))))
+_add("early_stop_rounds", _B_ROAM)(lambda s, d: _answer(brute.least_detour_early_stop_rounds(fx.sites_base(s, d), roam(s, d))))
 _POINT = _with("sites_base", "roam_v", seg="SELECT 0 AS query_id, path_id, x AS x1, y AS y1, x AS x2, y AS y2 FROM roam_v WHERE seq = 1")
 _add("group_nearest_site", _brute(_POINT))(lambda s, d: _answer(brute.group_nearest_site(fx.sites_base(s, d), fx.paths_point(s, d))))
 _add("max_detour_answer", _brute(_ROAM, agg="max(d)"))(lambda s, d: _answer(search.least_detour(fx.sites_base(s, d), roam(s, d), plan="broadcast", how="max")))
@@ -240,17 +213,36 @@ _dp("divide_prune_no_tree", _B_FREIGHT, freight, tree="none")
 _dp("divide_prune_sparse_first", _B_FREIGHT, freight, order="sparse")
 _dp("plan_rounds_answer", _B_ROAM, plan="rounds")
 _dp("plan_groups_answer", _B_ROAM, plan="groups")
-_JUMP = _with("sites_part", "jump_v", seg=_draw("jump_v", _USERS, 1 << 30))
+_JUMP = _every("jump_v", "sites_part")
 _dp("divide_prune_jump", _brute(_JUMP, "sites_part"), lambda s, d: geom.vertices_to_segments(fx.paths_jump(s, d)), plan="groups", sites=fx.sites_part)
 
 
 def _several(s, d, qs: int = 8) -> DataFrame:
-    n = _n(s, d, "events", "user_id")
-    walks = fx.paths_roam(s, d).drop("query_id").crossJoin(F.broadcast(s.range(qs).withColumnRenamed("id", "query_id")))
-    return geom.vertices_to_segments(walks.where(F.pmod(F.col("path_id") * 7919 + F.col("query_id") * 104729, F.lit(n)) < 64))
+    """All walks, dealt to several queries."""
+    return geom.vertices_to_segments(fx.paths_roam(s, d).withColumn("query_id", F.pmod("path_id", F.lit(qs))))
+
 
+def _weighted(paths):
+    return lambda s, d: paths(s, d).withColumn("weight", (1 + F.col("path_id") % 3).cast("double"))
 
-_dp("divide_prune_batch", _brute(_inputs(qs=8)), _several, plan="groups")
+
+_W = "sum(d*(1+path_id%3))"
+_dp("divide_prune_batch", _brute(_ROAM.replace("0::BIGINT AS query_id", "path_id % 8 AS query_id")), _several, plan="groups")
+_dp("divide_prune_point_rings", _B_ROAM, rules=_EVERY - {"nest"}, radius="point")
+_dp("divide_prune_inner_sides", _B_FREIGHT, freight, rules=_EVERY - {"nest"} | {"inner"})
+_dp("divide_prune_path_boxes", _B_FREIGHT, freight, rules=_EVERY - {"nest"} | {"path_box"})
+_dp("plan_rounds_refined", _B_ROAM, plan="rounds", tree="lazy", beta=8)
+_dp("max_detour_rounds", _brute(_ROAM, agg="max(d)"), plan="rounds", how="max")
+_dp("max_detour_groups", _brute(_ROAM, agg="max(d)"), plan="groups", how="max")
+_dp("weighted_divide_prune", _brute(_ROAM, agg=_W), _weighted(roam))
+_dp("weighted_groups", _brute(_ROAM, agg=_W), _weighted(roam), plan="groups")
+_dp("weighted_rounds", _brute(_ROAM, agg=_W), _weighted(roam), plan="rounds")
+
+
+@_add("exhaustive_cost", f"""{_FREIGHT}, n AS (SELECT (SELECT count(*) FROM sites_base) AS p, (SELECT count(*) FROM seg) AS e)
+SELECT 0::BIGINT AS query_id, c.counter, c.value FROM n, (SELECT unnest([{{'counter': 'segment_tests', 'value': p*e}}, {{'counter': 'full', 'value': p}}, {{'counter': 'sites', 'value': p}}]) AS c FROM n)""")
+def _cost_bf(s, d):
+    return brute.least_detour_early_stop(fx.sites_base(s, d), freight(s, d), early_stop=False, cost=True)
 
 
 @_add("cost_counters")
@@ -266,9 +258,9 @@ def _cost_es(s, d):
 @_add("methods_disagree", "SELECT 0::BIGINT AS n_disagree")
 def _disagree(s, d):
     sites, seg = fx.sites_base(s, d), roam(s, d)
-    runs = [brute.least_detour_naive(sites, seg), brute.least_detour_early_stop(sites, seg), search.plan_broadcast(sites, seg), search.plan_groups(sites, seg)]
+    runs = [brute.least_detour_naive(sites, seg), brute.least_detour_early_stop(sites, seg), search.plan_broadcast(sites, seg), search.plan_groups(sites, seg), search.plan_rounds(sites, seg)]
     rows = [_answer(r) for r in runs]
-    odd = rows[0].exceptAll(rows[1]).unionByName(rows[1].exceptAll(rows[2])).unionByName(rows[2].exceptAll(rows[3]))
+    odd = functools.reduce(DataFrame.unionByName, [a.exceptAll(b) for a, b in zip(rows, rows[1:])])
     return odd.agg(F.count("*").alias("n_disagree"))
 
 
@@ -391,8 +383,48 @@ def _rollup(s, d, seg):
     return x.rollup("r_name", "n_name").agg(F.count("*").alias("n_sites"), F.round(F.avg("ad"), 4).alias("mean_ad"))
 
 
-_add("rollup_region_detour", f"{_with('facilities', 'roam_v', seg=_draw('roam_v', _USERS, 16))}, {_ROLLUP}")(lambda s, d: _rollup(s, d, roam(s, d, 16)))
-_add("rollup_region_detour_whole", f"{_every('roam_v', 'facilities')}, {_ROLLUP}")(lambda s, d: _rollup(s, d, every_roam(s, d)))
+_add("rollup_region_detour", f"{_every('roam_v', 'facilities')}, {_ROLLUP}")(lambda s, d: _rollup(s, d, roam(s, d)))
+
+
+@_add("cube_event_level", "SELECT event_type, (epoch(ts)::BIGINT // 604800)::BIGINT AS week, count(*) AS n_vertices, round(avg(value),4) AS mean_y FROM events GROUP BY CUBE(event_type, (epoch(ts)::BIGINT // 604800)::BIGINT)")
+def _cube(s, d):
+    e = fx.table(s, d, "events").withColumn("week", F.floor(F.unix_timestamp(F.col("ts").cast("timestamp")) / 604800).cast("long"))
+    return e.cube("event_type", "week").agg(F.count("*").alias("n_vertices"), F.round(F.avg("value"), 4).alias("mean_y"))
+
+
+_LEN = "sqrt(pow(x2-x1,2)+pow(y2-y1,2))"
+
+
+@_add("segments_grouping_sets", f"""{_ROAM}, l AS (SELECT path_id, CASE WHEN x2>=x1 THEN 'east' ELSE 'west' END AS heading, {_LEN} AS len FROM seg)
+SELECT path_id, heading, count(*) AS n_segments, round(sum(len),3) AS length FROM l GROUP BY GROUPING SETS ((path_id), (heading), (path_id, heading), ())""")
+def _sets(s, d):
+    dx, dy = F.col("x2") - F.col("x1"), F.col("y2") - F.col("y1")
+    seg = roam(s, d).select("path_id", F.when(dx >= 0, "east").otherwise("west").alias("heading"), F.sqrt(dx * dx + dy * dy).alias("len"))
+    g = seg.groupingSets([["path_id"], ["heading"], ["path_id", "heading"], []], "path_id", "heading")
+    return g.agg(F.count("*").alias("n_segments"), F.round(F.sum("len"), 3).alias("length"))
+
+
+@_add("answers_enriched", f"SELECT a.query_id, a.rank, a.site_id, a.ad, e.label FROM ({_brute(_ROAM, k=10)}) a JOIN embeddings e ON e.vec_id = a.site_id // 32")
+def _enriched(s, d):
+    best = _answer(search.least_detour(fx.sites_base(s, d), roam(s, d), plan="broadcast", k=10))
+    kinds = fx.table(s, d, "embeddings").select(F.col("vec_id"), "label")
+    return best.join(kinds, F.floor(best.site_id / 32).cast("long") == kinds.vec_id).drop("vec_id")
+
+
+@_add("events_interval_join", """SELECT a.user_id AS path_id, a.event_id, count(b.event_id) AS n_before FROM events a LEFT JOIN events b
+ON a.user_id = b.user_id AND b.ts < a.ts AND b.ts >= a.ts - INTERVAL 6 HOUR WHERE a.event_type = 'purchase' GROUP BY ALL""")
+def _interval(s, d):
+    e = fx.table(s, d, "events").select("user_id", "event_id", "event_type", F.col("ts").cast("timestamp").alias("ts"))
+    a, b = e.where("event_type = 'purchase'").alias("a"), e.alias("b")
+    near = (F.col("a.user_id") == F.col("b.user_id")) & (F.col("b.ts") < F.col("a.ts")) & (F.col("b.ts") >= F.col("a.ts") - F.expr("INTERVAL 6 HOURS"))
+    return a.join(b, near, "left").groupBy(F.col("a.user_id").alias("path_id"), F.col("a.event_id").alias("event_id")).agg(F.count("b.event_id").alias("n_before"))
+
+
+@_add("resampled_segments", f"{_ROAM} SELECT path_id, sum(greatest(1, ceil({_LEN}/250)))::BIGINT AS n_segments, round(sum({_LEN}),3) AS length FROM seg GROUP BY ALL")
+def _resampled(s, d):
+    dx, dy = F.col("x2") - F.col("x1"), F.col("y2") - F.col("y1")
+    fine = geom.resample(roam(s, d), 250.0)
+    return fine.groupBy("path_id").agg(F.count("*").alias("n_segments"), F.round(F.sum(F.sqrt(dx * dx + dy * dy)), 3).alias("length"))
 
 
 @_add("paths_asof_vertex", "SELECT user_id AS path_id, event_id, (SELECT max(b.ts) FROM events b WHERE b.user_id=a.user_id AND b.ts<a.ts) AS last_ts FROM events a WHERE event_type='purchase'")
@@ -423,12 +455,95 @@ s0 AS (SELECT query_id, path_id, x AS x1, y AS y1, lead(x) OVER w AS x2, lead(y)
 seg AS (SELECT query_id, path_id, x1, y1, coalesce(x2,x1) AS x2, coalesce(y2,y1) AS y2 FROM s0 WHERE x2 IS NOT NULL OR n=1)"""
 
 
-@_add("stream_answers", _brute(_STREAM, "sites_part"))
-def _batch_windows(s, d):
+# a window is answered once the watermark, a day behind the last event, has passed its end
+_CLOSED = _STREAM.replace("AS y FROM events)", f"AS y FROM events WHERE {_WEEK} + 604800 <= (SELECT epoch(max(ts))::BIGINT - 86400 FROM events))")
+_add("windowed_answers", _brute(_STREAM, "sites_part"))(lambda s, d: _answer(_windows(s, d)))
+
+
+def _windows(s, d):
+    from detour.streaming import live
+
+    return live.answer_windows(live.windowed_paths(live.event_vertices(fx.table(s, d, "events"))), fx.sites_part(s, d))
+
+
+@_add("stream_answers", _brute(_CLOSED, "sites_part"))
+def _stream(s, d):
     from detour.streaming import live
 
-    paths = live.windowed_paths(live.event_vertices(fx.table(s, d, "events")))
-    return _answer(live.answer_windows(paths, fx.sites_part(s, d)))
+    return _answer(live.run_answers(s, d, fx.sites_part(s, d)))
+
+
+_GAP = 1800
+_SESSIONS = f"""e AS (SELECT *, floor(epoch(ts))::BIGINT AS t FROM events), b AS (SELECT *, CASE WHEN t - lag(t) OVER (ORDER BY ts, event_id) < {_GAP} THEN 0 ELSE 1 END AS fresh FROM e),
+k AS (SELECT *, sum(fresh) OVER (ORDER BY ts, event_id) AS nth FROM b)"""
+
+
+@_add("session_paths", f"WITH {_SESSIONS}, f AS (SELECT *, min(t) OVER (PARTITION BY nth) AS query_id FROM k) SELECT query_id, user_id AS path_id, count(*) AS n FROM f GROUP BY ALL")
+def _sessions(s, d):
+    from detour.streaming import live
+
+    v = live.event_vertices(fx.table(s, d, "events"))
+    # whole seconds, as the gaps are counted in
+    v = v.withColumn("ts", F.date_trunc("second", "ts"))
+    return live.session_queries(v, f"{_GAP} seconds").select("query_id", "path_id", F.size("pts").cast("long").alias("n"))
+
+
+# ---- the pruning rules as tables ------------------------------------------------------------
+
+_LIMIT = 60000.0
+
+
+def _placed(s, d) -> tuple[DataFrame, mapping.Mapped]:
+    """Base sites beside the q-blocks that hold them, with their depth."""
+    sites, level = fx.sites_base(s, d), 6
+    root = cells.world_square(sites)
+    m = mapping.map_paths(cells.site_pyramid(sites, root, level), root, roam(s, d), level)
+    q = m.blocks.where("is_q").select("query_id", (F.col("level") + m.ups).alias("ql"), F.col("ix").alias("qx"), F.col("iy").alias("qy"), F.col("x0").alias("bx"), F.col("y0").alias("by"), F.col("side").alias("bs"), F.col("n_paths").alias("in_block"))
+    t = roam(s, d).groupBy("query_id").agg(F.count_distinct("path_id").alias("t"))
+    return search.place_sites(sites, root, level, m, q.join(F.broadcast(t), "query_id"), q.count()), m
+
+
+_PLACED_SQL = f"""{_MAP_SQL}, fs AS (SELECT site_id, x, y, greatest(0,least(63,floor((x-rx)/rs*64)))::BIGINT + round((rx-gx)/rs)::BIGINT*64 AS fx, greatest(0,least(63,floor((y-ry)/rs*64)))::BIGINT + round((ry-gy)/rs)::BIGINT*64 AS fy FROM sites_base, rt, g0),
+pl AS (SELECT site_id, x, y, level, bl.ix, bl.iy, n_paths, gx+bl.ix*gs/(1<<(level+ups)) AS q_x, gy+bl.iy*gs/(1<<(level+ups)) AS q_y, gs/(1<<(level+ups)) AS q_s FROM bl, fs, g0 WHERE n_sites>0 AND (fx>>(6-level))=bl.ix AND (fy>>(6-level))=bl.iy),
+dp AS (SELECT *, greatest(0::DOUBLE, least(x-q_x, q_x+q_s-x, y-q_y, q_y+q_s-y)) AS depth, (SELECT count(DISTINCT path_id) FROM seg) AS t FROM pl)"""
+
+
+@_add("boundary_filter", f"{_PLACED_SQL} SELECT site_id, round(depth,4) AS depth, n_paths AS in_block FROM dp WHERE t = n_paths OR depth <= {_LIMIT}/(t-n_paths)")
+def _boundary(s, d):
+    sites, _ = _placed(s, d)
+    return search.boundary_filter(sites.withColumn("bound", F.lit(_LIMIT))).select("site_id", F.round("depth", 4).alias("depth"), "in_block")
+
+
+@_add("base_block_bound", f"""{_PLACED_SQL}, w AS (SELECT dp.site_id, dp.depth, dp.t, path_id, min({_DIST}) AS d FROM dp, seg WHERE {_HIT.format(x='dp.q_x', y='dp.q_y', s='dp.q_s')} GROUP BY ALL),
+z AS (SELECT site_id, sum(least(d, depth)) AS s, count(*) AS n FROM w GROUP BY 1)
+SELECT dp.site_id, round(coalesce(z.s,0) + (t-coalesce(z.n,0))*depth,4) AS low FROM dp LEFT JOIN z USING (site_id)""")
+def _base_bound(s, d):
+    sites, m = _placed(s, d)
+    seg = m.segments.select((F.col("level") + m.ups).alias("ql"), F.col("ix").alias("qx"), F.col("iy").alias("qy"), "path_id", "x1", "y1", "x2", "y2")
+    at = F.min(geom.point_segment_distance("x", "y", "x1", "y1", "x2", "y2")).alias("d")
+    seen = sites.join(seg, ["ql", "qx", "qy"]).groupBy("site_id", "path_id").agg(at)
+    g = sites.join(seen, "site_id", "left").groupBy("site_id", "depth", "t")
+    return g.agg(F.round(search.ad_lower_bound(F.col("d"), F.col("depth"), F.col("t")), 4).alias("low")).select("site_id", "low")
+
+
+_BOX_GAP = "sqrt(pow(greatest(0::DOUBLE,cx-{x},{x}-cx-cs),2)+pow(greatest(0::DOUBLE,cy-{y},{y}-cy-cs),2))"
+_CORNER = [_dist(a, b) for a in ("cx", "(cx+cs)") for b in ("cy", "(cy+cs)")]
+
+
+@_add("block_lower_bounds", f"""{_ROAM}, {_ROOT.format('sites_base')}, c AS (SELECT DISTINCT greatest(0,least(15,floor((x-rx)/rs*16)))::BIGINT AS ix, greatest(0,least(15,floor((y-ry)/rs*16)))::BIGINT AS iy FROM sites_base, rt),
+sq AS (SELECT ix, iy, rx+ix*(rs/16) AS cx, ry+iy*(rs/16) AS cy, rs/16 AS cs FROM c, rt),
+g AS (SELECT ix, iy, path_id, min(CASE WHEN {_HIT.format(x='cx', y='cy', s='cs')} THEN 0 ELSE least({_BOX_GAP.format(x='x1', y='y1')}, {_BOX_GAP.format(x='x2', y='y2')}, {', '.join(_CORNER)}) END) AS d FROM sq, seg GROUP BY ALL)
+SELECT ix, iy, round(sum(d),4) AS low FROM g GROUP BY ALL""")
+def _block_bounds(s, d):
+    sites = fx.sites_base(s, d)
+    root = cells.world_square(sites)
+    ix, iy = cells.cell_xy(F.col("cell"))
+    x0, y0, side = cells.cell_box(F.lit(4), F.col("cell"), root)
+    sq = cells.site_pyramid(sites, root, 4).where("level = 4").select(ix.alias("ix"), iy.alias("iy"), x0.alias("cx"), y0.alias("cy"), side.alias("cs"))
+    # 256 squares at most
+    pairs = roam(s, d).crossJoin(F.broadcast(sq))
+    g = pairs.groupBy("ix", "iy", "path_id").agg(F.min(geom.segment_box_distance("x1", "y1", "x2", "y2", "cx", "cy", "cs")).alias("d"))
+    return g.groupBy("ix", "iy").agg(F.round(F.sum("d"), 4).alias("low"))
 
 
 def queries() -> dict:

@@ -8,7 +8,9 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
+from detour.plans.brute import ANSWER
 from detour.plans.search import plan_groups
+from detour.plans.shared import Rounds
 
 
 def event_vertices(events: DataFrame) -> DataFrame:
@@ -38,6 +40,30 @@ def windowed_paths(vertices: DataFrame, length: str = "7 days", slide: str | Non
     return g.select(F.col("w.start").cast("long").alias("query_id"), "path_id", "pts")
 
 
+def session_queries(vertices: DataFrame, gap: str = "30 minutes", late: str = "1 day") -> DataFrame:
+    """(query_id, path_id, pts) per session of all paths together: vertices less than ``gap`` apart form one query."""
+    v = vertices.withWatermark("ts", late)
+    v = v.dropDuplicatesWithinWatermark(["event_id"]) if v.isStreaming else v.dropDuplicates(["event_id"])
+    g = v.groupBy(F.session_window("ts", gap).alias("w")).agg(F.collect_list(F.struct("path_id", "ts", "event_id", "x", "y")).alias("all"))
+    one = g.select(F.col("w.start").cast("long").alias("query_id"), "all", F.explode(F.array_distinct(F.transform("all", lambda p: p["path_id"]))).alias("path_id"))
+    mine = F.filter("all", lambda p: p["path_id"] == F.col("path_id"))
+    pts = F.sort_array(F.transform(mine, lambda p: F.struct(p["ts"].alias("ts"), p["event_id"].alias("event_id"), p["x"].alias("x"), p["y"].alias("y"))))
+    return one.select("query_id", "path_id", pts.alias("pts"))
+
+
+def enrich(stream: DataFrame, static: DataFrame, key: str) -> DataFrame:
+    """Stream rows with the columns a stored table has for their key; rows without any stay."""
+    return stream.join(static, key, "left")
+
+
+def interval_join(left: DataFrame, right: DataFrame, key: str, within: str = "1 hour", late: str = "1 day") -> DataFrame:
+    """Rows of two streams (or tables) with equal keys, the right one at most ``within`` before the left one. Both hold ``ts``."""
+    a, b = left.withWatermark("ts", late).alias("a"), right.withWatermark("ts", late).alias("b")
+    near = (F.col(f"a.{key}") == F.col(f"b.{key}")) & (F.col("b.ts") <= F.col("a.ts")) & (F.col("b.ts") >= F.col("a.ts") - F.expr(f"INTERVAL {within}"))
+    names = [*[F.col(f"a.{c}").alias(c) for c in left.columns], *[F.col(f"b.{c}").alias(f"before_{c}") for c in right.columns if c != key]]
+    return a.join(b, near).select(*names)
+
+
 def window_segments(paths: DataFrame) -> DataFrame:
     s = paths.select("query_id", "path_id", F.posexplode(_segments(F.col("pts"))).alias("pos", "s"))
     return s.select("query_id", "path_id", (F.col("pos") + 1).cast("long").alias("seg_no"), "s.x1", "s.y1", "s.x2", "s.y2")
@@ -59,6 +85,15 @@ def start_answers(paths: DataFrame, sites: DataFrame, out: str, checkpoint: str,
     return paths.writeStream.foreachBatch(sink).option("checkpointLocation", checkpoint).outputMode("append").trigger(availableNow=True).start()
 
 
+def run_answers(spark: SparkSession, directory: str, sites: DataFrame, k: int = 1) -> DataFrame:
+    """The stored events replayed as a stream: the answers of all windows that its watermark closes."""
+    base = Rounds(spark).root
+    schema = spark.read.parquet(f"{directory}/events.parquet").schema
+    q = start_answers(windowed_paths(event_vertices(read_events(spark, directory, schema))), sites, f"{base}/answers", f"{base}/state", k)
+    q.awaitTermination()
+    return spark.read.schema(ANSWER).parquet(f"{base}/answers")
+
+
 def running_users(vertices: DataFrame):
     """Per user, as events arrive: vertices so far and last place (update mode)."""
     last = F.max_by(F.struct("x", "y"), F.struct("ts", "event_id")).alias("last")

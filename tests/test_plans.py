@@ -101,15 +101,10 @@ def test_stream_equals_batch_on_closed_windows(spark, sf, tmp_path):
     assert got == want
 
 
-WHOLE = ["vertices_to_segments", "path_lengths", "path_lengths_freight", "point_segment_distance", "path_distance", "path_distance_array", "striking_points", "sql_function_distance", "arrow_udf_distance", "udtf_nearest", "all_ads", "early_stop_rounds", "rollup_region_detour"]
-
-
-def test_whole_queries_cover_every_path_and_segment(spark, sf):
+def test_queries_cover_every_path_and_segment(spark, sf):
     import numpy as np
 
-    run = lambda n: Q.QUERIES[f"{n}_whole"](spark, sf)
-    for name in WHOLE:
-        assert f"{name}_whole" in Q.QUERIES and f"{name}_whole" in Q.SQL
+    run = lambda n: Q.QUERIES[n](spark, sf)
     for name, paths in (("path_lengths", fx.paths_roam), ("path_lengths_freight", fx.paths_freight)):
         want = {r.path_id: max(1, r.n - 1) for r in paths(spark, sf).groupBy("path_id").agg(F.count("*").alias("n")).collect()}
         assert {r.path_id: r.n_segments for r in run(name).collect()} == want
