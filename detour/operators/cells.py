@@ -164,3 +164,13 @@ def range_sites(sites: DataFrame, x0: float, y0: float, x1: float, y1: float) ->
 def knn_sites(sites: DataFrame, x: float, y: float, k: int) -> DataFrame:
     d = F.sqrt((F.col("x") - x) * (F.col("x") - x) + (F.col("y") - y) * (F.col("y") - y))
     return sites.select("site_id", "x", "y", d.alias("d")).orderBy("d", "site_id").limit(k)
+
+
+def locate(points: DataFrame, tree: DataFrame, root: Root, max_level: int) -> DataFrame:
+    """points with the leaf of ``tree`` (level, cell, n_sites) each lies in, by one equi join on the cells above it.
+
+    Points beyond the root count to its nearest cell; a point in an empty quadrant has a row only if the tree keeps ``empty_leaves``."""
+    leaves = tree.where("kind = 'leaf'").select(F.col("level").alias("leaf_level"), F.col("cell").alias("leaf_cell"), "n_sites")
+    at = with_code(points, root, max_level).withColumn("up", F.explode(ancestors(F.col("z"), F.lit(max_level))))
+    met = at.join(leaves, (F.col("up.level") == F.col("leaf_level")) & (F.col("up.cell") == F.col("leaf_cell")))
+    return met.select(*points.columns, F.col("leaf_level").alias("level"), F.col("leaf_cell").alias("cell"), "n_sites")

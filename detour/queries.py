@@ -314,6 +314,18 @@ def _tree(s, d):
     return cells.site_tree(sites, cells.world_square(sites), 10)
 
 
+@_add("points_located", f"""{_with('sites_base', 'roam_v')}, {_gridded('sites_base', 10)}, lv AS (SELECT unnest(range(11)) AS level),
+c AS (SELECT level, ix>>(10-level) AS cx, iy>>(10-level) AS cy, count(*) AS n FROM g, lv GROUP BY ALL),
+pts AS (SELECT path_id, seq, greatest(0,least(1023,floor((x-rx)/rs*1024)))::BIGINT AS px, greatest(0,least(1023,floor((y-ry)/rs*1024)))::BIGINT AS py FROM roam_v, rt),
+j AS (SELECT path_id, seq, p.level, coalesce(n, 0) AS n FROM (SELECT * FROM pts, lv) p LEFT JOIN c ON c.level = p.level AND cx = px>>(10-p.level) AND cy = py>>(10-p.level))
+SELECT path_id, seq, min(level)::INT AS level, arg_min(n, level) AS n_sites FROM j WHERE n <= 1 OR level = 10 GROUP BY ALL""")
+def _located(s, d):
+    sites = fx.sites_base(s, d)
+    root = cells.world_square(sites)
+    found = cells.locate(fx.paths_roam(s, d), cells.site_tree(sites, root, 10, empty_leaves=True), root, 10)
+    return found.select("path_id", "seq", F.col("level").cast("int").alias("level"), "n_sites")
+
+
 _HIT = """(NOT ((x1=x2 AND (x1<{x} OR x1>{x}+{s})) OR (y1=y2 AND (y1<{y} OR y1>{y}+{s}))) AND
  greatest(0::DOUBLE, CASE WHEN x1=x2 THEN 0 ELSE least(({x}-x1)/(x2-x1),({x}+{s}-x1)/(x2-x1)) END, CASE WHEN y1=y2 THEN 0 ELSE least(({y}-y1)/(y2-y1),({y}+{s}-y1)/(y2-y1)) END)
  <= least(1::DOUBLE, CASE WHEN x1=x2 THEN 1 ELSE greatest(({x}-x1)/(x2-x1),({x}+{s}-x1)/(x2-x1)) END, CASE WHEN y1=y2 THEN 1 ELSE greatest(({y}-y1)/(y2-y1),({y}+{s}-y1)/(y2-y1)) END))"""
@@ -473,6 +485,30 @@ def _stream(s, d):
     return _answer(live.run_answers(s, d, fx.sites_part(s, d)))
 
 
+_TRIP_GAP = 172800
+_TRIPS = f"""WITH v AS (SELECT DISTINCT user_id AS path_id, event_id, epoch_us(ts) AS t, (props->>'$.k')::DOUBLE AS x, value AS y FROM events),
+m AS (SELECT max(t)//1000 - 86400000 AS mark FROM v),
+f AS (SELECT path_id, event_id, t, x, y, t - lag(t) OVER (PARTITION BY path_id ORDER BY t, event_id) AS step FROM v, m WHERE t <= mark*1000),
+k AS (SELECT *, sum(CASE WHEN step <= {_TRIP_GAP}000000 THEN 0 ELSE 1 END) OVER (PARTITION BY path_id ORDER BY t, event_id) AS nth FROM f),
+g AS (SELECT *, min(t) OVER (PARTITION BY path_id, nth) AS trip, row_number() OVER w AS seg_no, lead(x) OVER w AS x2, lead(y) OVER w AS y2 FROM k WINDOW w AS (PARTITION BY path_id, nth ORDER BY t, event_id))"""
+
+
+@_add("stream_segments", f"{_TRIPS} SELECT path_id, trip, seg_no, x AS x1, y AS y1, x2, y2 FROM g WHERE x2 IS NOT NULL")
+def _followed(s, d):
+    from detour.streaming import live
+
+    return live.run_follow(s, d, _TRIP_GAP).where("not closed").drop("length", "closed")
+
+
+@_add("stream_trips", f"""{_TRIPS} SELECT path_id, trip, count(*) AS n_vertices, round(coalesce(sum(sqrt(pow(x2-x,2)+pow(y2-y,2))),0),3) AS length FROM g, m
+GROUP BY path_id, trip, mark HAVING (max(t) + {_TRIP_GAP}000000)//1000 < mark""")
+def _trips(s, d):
+    from detour.streaming import live
+
+    rows = live.run_follow(s, d, _TRIP_GAP).where("closed")
+    return rows.select("path_id", "trip", F.col("seg_no").alias("n_vertices"), F.round("length", 3).alias("length"))
+
+
 _GAP = 1800
 _SESSIONS = f"""e AS (SELECT *, floor(epoch(ts))::BIGINT AS t FROM events), b AS (SELECT *, CASE WHEN t - lag(t) OVER (ORDER BY ts, event_id) < {_GAP} THEN 0 ELSE 1 END AS fresh FROM e),
 k AS (SELECT *, sum(fresh) OVER (ORDER BY ts, event_id) AS nth FROM b)"""

@@ -6,7 +6,11 @@ when the watermark closes it. Late vertices are dropped by the watermark, repeat
 
 from __future__ import annotations
 
+import math
+
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession, functions as F
+from pyspark.sql.streaming.state import GroupStateTimeout
 
 from detour.plans.brute import ANSWER
 from detour.plans.search import plan_groups
@@ -94,6 +98,67 @@ def run_answers(spark: SparkSession, directory: str, sites: DataFrame, k: int =
     return spark.read.schema(ANSWER).parquet(f"{base}/answers")
 
 
+def follow_paths(vertices: DataFrame, gap: int = 1800, late: str = "1 day") -> DataFrame:
+    """Segments of each path as its vertices arrive, and one closing row a trip (``closed``).
+
+    A path's state is its last vertex, the trip so far (start, vertices, length) and the vertices the watermark
+    has not passed yet, so vertices of one path in any order give the segments of their time order. A trip ends where more
+    than ``gap`` seconds lie between vertices, or when a timer finds the watermark that far ahead; a closing row
+    goes from the trip's first place to its last, seg_no being its number of vertices. Repeated events count once, late ones
+    are dropped; vertices without id, time or place are left out. For streams only."""
+    gap_us = gap * 1_000_000
+    kind = vertices.schema["path_id"].dataType.simpleString()
+    out = f"path_id {kind}, trip long, seg_no long, x1 double, y1 double, x2 double, y2 double, length double, closed boolean"
+    kept = "trip long, last long, x0 double, y0 double, x double, y double, n long, length double, ts array<long>, ids array<long>, xs array<double>, ys array<double>"
+
+    def follow(key, frames, state):
+        trip, last, x0, y0, x, y, n, length, *waiting = state.get if state.exists else (0, 0, 0.0, 0.0, 0.0, 0.0, 0, 0.0, [], [], [], [])
+        held = {(t, i): (a, b) for t, i, a, b in zip(*waiting)}
+        if not state.hasTimedOut:
+            for f in frames:
+                held.update(((t, i), (a, b)) for t, i, a, b in zip(f.t.tolist(), f.event_id.tolist(), f.x.tolist(), f.y.tolist()))
+        mark = state.getCurrentWatermarkMs()
+        rows = []
+        for t, i in sorted(v for v in held if v[0] <= mark * 1000):
+            a, b = held.pop((t, i))
+            if n and t - last > gap_us:
+                rows.append((*key, trip, n, x0, y0, x, y, length, True))
+                n = 0
+            if n:
+                length += math.hypot(a - x, b - y)
+                rows.append((*key, trip, n, x, y, a, b, length, False))
+            else:
+                trip, x0, y0, length = t, a, b, 0.0
+            last, x, y, n = t, a, b, n + 1
+        if n and (last + gap_us) // 1000 < mark:
+            rows.append((*key, trip, n, x0, y0, x, y, length, True))
+            n = 0
+        if n or held:
+            ahead = [min(held)[0] // 1000 - 1] if held else []
+            ahead += [(last + gap_us) // 1000] if n else []
+            order = sorted(held)
+            state.update((trip, last, x0, y0, x, y, n, length, [t for t, _ in order], [i for _, i in order], [held[v][0] for v in order], [held[v][1] for v in order]))
+            state.setTimeoutTimestamp(max(min(ahead), mark + 1))
+        elif state.exists:
+            state.remove()
+        if rows:
+            yield pd.DataFrame(rows, columns=["path_id", "trip", "seg_no", "x1", "y1", "x2", "y2", "length", "closed"])
+
+    v = vertices.withWatermark("ts", late).dropna(subset=["path_id", "event_id", "ts", "x", "y"])
+    v = v.select("path_id", "event_id", "ts", F.unix_micros("ts").alias("t"), "x", "y")
+    return v.groupBy("path_id").applyInPandasWithState(follow, out, kept, "append", GroupStateTimeout.EventTimeTimeout)
+
+
+def run_follow(spark: SparkSession, directory: str, gap: int = 1800) -> DataFrame:
+    """The stored events replayed as a stream: segments and closed trips up to its watermark."""
+    base = Rounds(spark).root
+    schema = spark.read.parquet(f"{directory}/events.parquet").schema
+    rows = follow_paths(event_vertices(read_events(spark, directory, schema)), gap)
+    q = rows.writeStream.format("parquet").option("path", f"{base}/rows").option("checkpointLocation", f"{base}/state").outputMode("append").trigger(availableNow=True).start()
+    q.awaitTermination()
+    return spark.read.schema(rows.schema).parquet(f"{base}/rows")
+
+
 def running_users(vertices: DataFrame):
     """Per user, as events arrive: vertices so far and last place (update mode)."""
     last = F.max_by(F.struct("x", "y"), F.struct("ts", "event_id")).alias("last")

@@ -101,6 +101,43 @@ def test_stream_equals_batch_on_closed_windows(spark, sf, tmp_path):
     assert got == want
 
 
+def test_paths_followed_over_batches(spark, sf, tmp_path):
+    from itertools import groupby
+
+    from detour.streaming import live
+
+    gap = 172800
+    events = fx.table(spark, sf, "events").orderBy("ts", "event_id")
+    n = events.count()
+    numbered = events.toPandas()
+    src = str(tmp_path / "src")
+    for part in range(3):
+        # each file repeats the last events of the one before, and is not in order
+        rows = numbered.iloc[max(0, part * n // 3 - 5):(part + 1) * n // 3].sample(frac=1, random_state=part)
+        spark.createDataFrame(rows, events.schema).coalesce(1).write.mode("append").parquet(src)
+    stream = spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(src)
+    followed = live.follow_paths(live.event_vertices(stream), gap)
+    q = followed.writeStream.format("memory").queryName("followed").outputMode("append").trigger(availableNow=True).start()
+    q.awaitTermination()
+    got = [tuple(r) for r in spark.table("followed").collect()]
+    v = sorted((r.path_id, r.t, r.event_id, r.x, r.y) for r in live.event_vertices(events).withColumn("t", F.unix_micros("ts")).collect())
+    mark = max(r[1] for r in v) // 1000 - 86_400_000
+    segments, closed = [], []
+    for path, mine in groupby((r for r in v if r[1] <= mark * 1000), lambda r: r[0]):
+        trips = []
+        for r in mine:
+            if trips and r[1] - trips[-1][-1][1] <= gap * 10**6:
+                trips[-1].append(r)
+            else:
+                trips.append([r])
+        for trip in trips:
+            segments += [(path, trip[0][1], k + 1, *a[3:], *b[3:]) for k, (a, b) in enumerate(zip(trip, trip[1:]))]
+            if (trip[-1][1] + gap * 10**6) // 1000 < mark:
+                closed.append((path, trip[0][1], len(trip), *trip[0][3:], *trip[-1][3:]))
+    assert sorted(r[:7] for r in got if not r[8]) == sorted(segments) and segments
+    assert sorted(r[:7] for r in got if r[8]) == sorted(closed) and closed
+
+
 def test_queries_cover_every_path_and_segment(spark, sf):
     import numpy as np
 
