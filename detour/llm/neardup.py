@@ -35,6 +35,7 @@ THRESHOLD = (75, 100)
 BLOCK = 256
 BITMAP = 25
 
+GROUP = ("key", "kind", "lo", "hi")
 SKETCH = "doc_id long, n_shingles long, d1 long, d2 long, bands array<long>"
 
 
@@ -160,18 +161,68 @@ def _verify(batches):
     release_memory()
 
 
+def _partners(i: int, t: dict, left: np.ndarray, right: np.ndarray) -> np.ndarray:
+    """Rows that row i of a block may link with, best estimates first: of another component, of a size that
+    fits, first met in this row's band, and with an estimate that doesn't rule a link out."""
+    ids, comp, n, band, bands, regs = (t[k] for k in ("id", "component", "n", "band", "bands", "regs"))
+    j = right if len(right) else left[ids[left] > ids[i]]
+    j = j[(comp[j] != comp[i]) & _sizes_fit(n[i], n[j])]
+    shared = (bands[j] == bands[i]) & (bands[i] != 0)
+    j = j[(shared.argmax(1) == band[i]) & shared[:, band[i]]]
+    if not len(j):
+        return j
+    est = estimates(regs[i][None, :], regs[j], n[i], n[j])
+    likely = np.flatnonzero(est >= _floor())
+    return j[likely[np.argsort(-est[likely], kind="stable")]]
+
+
+def _block(t: pa.Table) -> tuple[dict, np.ndarray, np.ndarray]:
+    """A group's columns as arrays, and the rows of its two sides."""
+    cols = {k: t.column(k).to_numpy() for k in ("id", "component", "n", "band", "side")}
+    cols["bands"] = np.ascontiguousarray(t.column("bands").combine_chunks().flatten().to_numpy().reshape(-1, BANDS))
+    cols["regs"] = cols["bands"].view(np.uint16)
+    return cols, np.flatnonzero(cols["side"] == 0), np.flatnonzero(cols["side"] == 1)
+
+
+def _by_group(batches):
+    """Whole groups (key, kind, lo, hi) of rows that come sorted by group; a group may span batches."""
+    held = None
+    for batch in batches:
+        t = pa.Table.from_batches([batch])
+        t = pa.concat_tables([held, t]) if held is not None else t
+        if not len(t):
+            continue
+        k = np.stack([t.column(c).to_numpy().astype(np.int64) for c in GROUP])
+        edges = [0, *(np.flatnonzero((k[:, 1:] != k[:, :-1]).any(0)) + 1).tolist()]
+        yield from (t.slice(x, y - x) for x, y in zip(edges, edges[1:]))
+        held = t.slice(edges[-1])
+    if held is not None:
+        yield held
+
+
+def _with_partners(batches):
+    """Groups in, without texts; their rows that have a partner in the group out."""
+    for t in _by_group(batches):
+        cols, left, right = _block(t)
+        use = np.zeros(len(t), bool)
+        for i in left.tolist():
+            j = _partners(i, cols, left, right)
+            use[j] = True
+            use[i] |= len(j) > 0
+        if use.any():
+            yield from t.filter(pa.array(use)).combine_chunks().to_batches()
+    release_memory()
+
+
 def _blocks_met(batches):
-    """Rows of groups (key, kind, lo, hi), sorted by group, in; confirmed links out.
+    """Groups in, each one block of classes against another or against itself; confirmed links out.
 
-    A group is one block of classes against another, or against itself; it may span batches.
-    A pair is looked at only in the first band it shares, best estimates first, and no longer
-    once its two components are known to be joined."""
+    A pair is no longer looked at once its two components are known to be joined."""
     num, den = THRESHOLD
 
     def links(t: pa.Table):
-        ids, comp, n, band, side = (t.column(k).to_numpy() for k in ("id", "component", "n", "band", "side"))
-        bands = np.ascontiguousarray(t.column("bands").combine_chunks().flatten().to_numpy().reshape(-1, BANDS))
-        regs = bands.view(np.uint16)
+        cols, left, right = _block(t)
+        ids, comp = cols["id"], cols["component"]
         data, off = string_buffers(t.column("text"))
         sets: dict[int, np.ndarray] = {}
 
@@ -187,20 +238,8 @@ def _blocks_met(batches):
                 x = up
             return x
 
-        left, right = np.flatnonzero(side == 0), np.flatnonzero(side == 1)
-        alone = not len(right)
         for i in left.tolist():
-            j = left[ids[left] > ids[i]] if alone else right
-            j = j[(comp[j] != comp[i]) & _sizes_fit(n[i], n[j])]
-            if not len(j):
-                continue
-            shared = (bands[j] == bands[i]) & (bands[i] != 0)
-            j = j[(shared.argmax(1) == band[i]) & shared[:, band[i]]]
-            if not len(j):
-                continue
-            est = estimates(regs[i][None, :], regs[j], n[i], n[j])
-            likely = np.flatnonzero(est >= _floor())
-            for x in j[likely[np.argsort(-est[likely], kind="stable")]].tolist():
+            for x in _partners(i, cols, left, right).tolist():
                 ci, cx = root(int(comp[i])), root(int(comp[x]))
                 if ci == cx:
                     continue
@@ -209,19 +248,8 @@ def _blocks_met(batches):
                     joined[max(ci, cx)] = min(ci, cx)
                     yield min(ids[i], ids[x]), max(ids[i], ids[x])
 
-    held = None
-    for batch in batches:
-        t = pa.Table.from_batches([batch])
-        t = pa.concat_tables([held, t]) if held is not None else t
-        if not len(t):
-            continue
-        k = np.stack([t.column(c).to_numpy().astype(np.int64) for c in ("key", "kind", "lo", "hi")])
-        edges = [0, *(np.flatnonzero((k[:, 1:] != k[:, :-1]).any(0)) + 1).tolist()]
-        pairs = [p for x, y in zip(edges, edges[1:]) for p in links(t.slice(x, y - x))]
-        held = t.slice(edges[-1])
-        yield _pair_batch(pairs)
-    if held is not None:
-        yield _pair_batch(list(links(held)))
+    for t in _by_group(batches):
+        yield _pair_batch(list(links(t)))
     release_memory()
 
 
@@ -255,12 +283,13 @@ def _confirm(pairs: DataFrame, texts: DataFrame, scratch: Scratch) -> DataFrame:
     return pairs.join(a, "a").join(b, "b").select("a", "b", "text_a", "text_b").mapInArrow(_verify, "a long, b long").distinct()
 
 
-def _cross_links(rows: DataFrame, reps: DataFrame, texts: DataFrame) -> DataFrame:
+def _cross_links(rows: DataFrame, reps: DataFrame, texts: DataFrame, scratch: Scratch) -> DataFrame:
     """Links of classes of one bucket that lie in different components.
 
     rows: (key, band, id, component). In each bucket the classes outside its most frequent
     component meet that component and each other. Both kinds are cut into salted blocks of about
-    BLOCK classes, a task holds two blocks at most, and only confirmed links leave it."""
+    BLOCK classes, and a task holds two blocks at most. Blocks first meet by their registers alone; texts
+    follow only for rows that have a partner, and only confirmed links leave the second meeting."""
     count = rows.groupBy("key", "component").agg(F.count("*").alias("c"))
     mixed = count.groupBy("key").agg(F.count("*").alias("parts"), F.sum("c").alias("members"), F.max("c").alias("largest"), F.max_by("component", F.struct("c", "component")).alias("main")).where("parts > 1")
     cut = rows.join(mixed.select("key", "members", "largest", "main"), "key")
@@ -273,10 +302,12 @@ def _cross_links(rows: DataFrame, reps: DataFrame, texts: DataFrame) -> DataFram
     as_main = F.transform(upto("ss"), lambda p: group(0, p, own, F.lit(1)))
     as_other = F.concat(F.transform(upto("ms"), lambda q: group(0, own, q, F.lit(0))), F.transform(upto("ss"), lambda q: group(1, F.least(own, q), F.greatest(own, q), F.when(own <= q, 0).otherwise(1))))
     cut = cut.withColumn("groups", F.when(F.col("is_main"), as_main).otherwise(as_other)).select("key", "band", "id", "component", "groups")
-    wanted = _maybe_wanted(texts, cut.select(F.col("id").alias("doc_id")).distinct())
-    side = reps.select(F.col("doc_id").alias("id"), F.col("n_shingles").alias("n"), "bands").join(wanted.withColumnRenamed("doc_id", "id"), "id")
-    met = cut.join(side, "id").select("key", "band", "id", "component", "n", "bands", "text", F.inline("groups"))
-    return met.repartition("key", "kind", "lo", "hi").sortWithinPartitions("key", "kind", "lo", "hi").mapInArrow(_blocks_met, "a long, b long").distinct()
+    side = reps.select(F.col("doc_id").alias("id"), F.col("n_shingles").alias("n"), "bands")
+    met = cut.join(side, "id").select("key", "band", "id", "component", "n", "bands", F.inline("groups"))
+    grouped = lambda df: df.repartition(*GROUP).sortWithinPartitions(*GROUP)
+    near = scratch.write(grouped(met).mapInArrow(_with_partners, met.schema))
+    wanted = _maybe_wanted(texts, near.select(F.col("id").alias("doc_id")).distinct()).withColumnRenamed("doc_id", "id")
+    return grouped(near.join(wanted, "id")).mapInArrow(_blocks_met, "a long, b long").distinct()
 
 
 def components(docs: DataFrame) -> DataFrame:
@@ -300,7 +331,7 @@ def components(docs: DataFrame) -> DataFrame:
     links = scratch.write(_confirm(likely, texts, scratch))
     comps = scratch.write(connected_components(links, scratch))
     labelled = shared.select("key", "band", "id").join(comps, "id", "left").select("key", "band", "id", F.coalesce("component", "id").alias("component"))
-    more = scratch.write(_cross_links(labelled, reps, texts))
+    more = scratch.write(_cross_links(labelled, reps, texts, scratch))
     comps = scratch.write(connected_components(more.union(links), scratch))
     by_class = reps.select("n_shingles", "d1", "d2", F.col("doc_id").alias("id")).join(comps, "id", "left").select("n_shingles", "d1", "d2", F.coalesce("component", "id").alias("class_component"))
     out = sk.select("doc_id", "n_shingles", "d1", "d2").join(by_class, ["n_shingles", "d1", "d2"], "left")
