@@ -7,7 +7,8 @@ left out by an anti-join; of equal conversations the smallest conv_id stays. Wha
 rendered turn by turn between role markers.
 
 Running sums take two steps (sums of CHUNK turns, then inside a chunk), and rendered text comes in
-parts of at most CHUNK turn numbers, so a very long conversation never meets in one task.
+parts of at most CHUNK turn numbers, so the texts of a very long conversation never meet in one task. A part with
+more than CHUNK rows, as turns may hold several, comes in pieces of CHUNK rows; ranking them is a sort that can spill.
 
 Rows with a null conv_id or turn are left out: they can't be placed. Null roles render as
 ``user``, null texts as empty (but hash apart from both). Repeated rows count once. Two
@@ -64,11 +65,14 @@ def maximal(turns: DataFrame) -> DataFrame:
 
 
 def render(rows: DataFrame) -> DataFrame:
-    """conv_id, part, n_turns, rendered for every conversation that stays."""
-    turns = _turns(rows)
-    stay = turns.join(maximal(turns), "conv_id")
+    """conv_id, part, piece, n_turns, rendered for every conversation that stays."""
+    turns = _turns(rows).withColumn("part", F.floor(F.col("turn") / CHUNK).cast("long"))
+    # a conversation's parts are looked up one by one, so texts are dealt by part, not by conversation
+    parts = _chunk_sums(turns).select("conv_id", F.col("chunk").cast("long").alias("part"))
+    stay = turns.join(parts.join(maximal(turns), "conv_id"), ["conv_id", "part"])
+    in_part = Window.partitionBy("conv_id", "part").orderBy("turn", "role", "text")
     safe = lambda c: F.replace(F.replace(c, F.lit("<|"), F.lit("< |")), F.lit("|>"), F.lit("| >"))
     line = F.concat(F.lit(OPEN), safe(F.coalesce("role", F.lit("user"))), F.lit("\n"), safe(F.coalesce("text", F.lit(""))), F.lit(f"{CLOSE}\n"))
-    parts = stay.select("conv_id", F.floor(F.col("turn") / CHUNK).alias("part"), F.struct("turn", "role", "text", line.alias("line")).alias("t"))
-    grouped = parts.groupBy("conv_id", "part").agg(F.sort_array(F.collect_list("t")).alias("ts"))
-    return grouped.select("conv_id", F.col("part").cast("long").alias("part"), F.size("ts").cast("long").alias("n_turns"), F.array_join(F.transform("ts", lambda t: t["line"]), "").alias("rendered"))
+    cut = stay.withColumn("at", F.row_number().over(in_part) - 1).withColumn("piece", F.floor(F.col("at") / CHUNK).cast("long"))
+    grouped = cut.groupBy("conv_id", "part", "piece").agg(F.sort_array(F.collect_list(F.struct("at", line.alias("line")))).alias("ts"))
+    return grouped.select("conv_id", "part", "piece", F.size("ts").cast("long").alias("n_turns"), F.array_join(F.transform("ts", lambda t: t["line"]), "").alias("rendered"))

@@ -108,9 +108,10 @@ l AS (SELECT conv_id, list({'turn': turn, 'role': role, 'text': text} ORDER BY t
 gone AS (SELECT DISTINCT a.conv_id FROM l a JOIN l b ON a.conv_id <> b.conv_id AND a.ts[1] = b.ts[1] AND (
     (len(b.ts) > len(a.ts) AND b.ts[1:len(a.ts)] = a.ts AND b.ts[len(a.ts) + 1].turn > a.last) OR (a.ts = b.ts AND b.conv_id < a.conv_id))),
 s AS (SELECT t.*, '<|im_start|>' || replace(replace(coalesce(role, 'user'), '<|', '< |'), '|>', '| >') || chr(10)
-    || replace(replace(coalesce(text, ''), '<|', '< |'), '|>', '| >') || '<|im_end|>' || chr(10) AS line
+    || replace(replace(coalesce(text, ''), '<|', '< |'), '|>', '| >') || '<|im_end|>' || chr(10) AS line, floor(turn / 512)::BIGINT AS part,
+    (row_number() OVER (PARTITION BY conv_id, floor(turn / 512) ORDER BY turn, role NULLS FIRST, text NULLS FIRST) - 1) // 512 AS piece
   FROM t WHERE conv_id NOT IN (SELECT conv_id FROM gone))
-SELECT conv_id, floor(turn / 512)::BIGINT AS part, count(*)::BIGINT AS n_turns,
+SELECT conv_id, part, piece::BIGINT AS piece, count(*)::BIGINT AS n_turns,
   string_agg(line, '' ORDER BY turn, role NULLS FIRST, text NULLS FIRST) AS rendered FROM s GROUP BY ALL
 """
 

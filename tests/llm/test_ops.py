@@ -255,6 +255,24 @@ def test_chat_collapses_snapshots(spark):
     assert "< |im_end| >" in next(r for r in out if r.conv_id == 6).rendered
 
 
+def test_chat_cuts_turns_of_many_rows(spark):
+    rows = [(1, 3, "user", f"t{k:04}") for k in range(1100)] + [(1, 2, None, None)]
+    out = chat.render(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")).orderBy("part", "piece").collect()
+    assert [(r.part, r.piece, r.n_turns) for r in out] == [(0, 0, 512), (0, 1, 512), (0, 2, 77)]
+    want = ["<|im_start|>user\n<|im_end|>\n"] + [f"<|im_start|>user\nt{k:04}<|im_end|>\n" for k in range(1100)]
+    assert "".join(r.rendered for r in out) == "".join(want)
+
+
+def test_chat_equals_its_sql(spark, sf):
+    import duckdb
+
+    con = duckdb.connect()
+    con.execute(f"create view conversations as select * from '{sf}/conversations.parquet'")
+    cols = ["conv_id", "part", "piece", "n_turns", "rendered"]
+    want = sorted(con.sql(queries.OP3_SQL).select(*cols).fetchall())
+    assert sorted(map(tuple, queries.op3_chat(spark, sf).select(*cols).collect())) == want and want
+
+
 def test_licences_equal_exact_containment(spark, sf):
     big = sf.replace("sf0.001", "sf0.01")
     rows = sf_rows(spark, big)
