@@ -78,3 +78,65 @@ def test_a_chunk_holds_whole_paths(spark, sf):
     d = dealt.deal(Rounds(spark), seg, 10 * dealt.CHUNK).collect()
     assert sum(r.n for r in d) == seg.count() and len(d) > 1
     assert sum(len(set(memoryview(r.path).cast("q"))) for r in d) == seg.select("path_id").distinct().count()
+
+
+def test_exhaustive_scans_dealt_by_path(spark, sf, small, monkeypatch):
+    monkeypatch.setattr(brute, "MAX_GATHERED", 0)
+    monkeypatch.setattr(brute, "gather_query", lambda *_: pytest.fail("segments were gathered"))
+    sites, seg = fx.sites_base(spark, sf), Q.roam(spark, sf)
+    ads = brute.all_ads(sites, seg)
+    assert rows(brute.top_k(dealt.all_ads(sites, seg), 500)) == rows(brute.top_k(ads, 500))
+    for early in (True, False):
+        assert rows(brute.least_detour_early_stop(sites, seg, 3, early_stop=early)) == rows(brute.top_k(ads, 3))
+    c = {e: {r.counter: r.value for r in brute.least_detour_early_stop(sites, seg, early_stop=e, cost=True).collect()} for e in (True, False)}
+    assert c[False] == {"segment_tests": 500 * seg.count(), "full": 500, "sites": 500}
+    assert 0 < c[True]["full"] < 500
+
+
+def test_group_nearest_site_sends_no_pairs(spark, sf):
+    p = fx.paths_point(spark, sf)
+    seg = p.select("query_id", "path_id", F.lit(1).cast("long").alias("seg_no"), F.col("x").alias("x1"), F.col("y").alias("y1"), F.col("x").alias("x2"), F.col("y").alias("y2"))
+    df = brute.group_nearest_site(fx.sites_base(spark, sf), p, 3)
+    assert rows(df) == rows(brute.least_detour_naive(fx.sites_base(spark, sf), seg, 3))
+    assert "NestedLoop" not in df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_few_sites_meet_segments_on_every_core(spark, sf, monkeypatch):
+    monkeypatch.setattr(brute, "PART_SEGMENTS", 100)
+    seg = Q.roam(spark, sf)
+    assert Q.QUERIES["arrow_udf_distance"](spark, sf).count() == 500 * seg.select("path_id").distinct().count()
+    plan = Q.QUERIES["arrow_udf_distance"](spark, sf)._jdf.queryExecution().executedPlan().toString()
+    # the sites lie in one file: they are what is broadcast, not what is divided
+    assert f", {seg.count() // 100}), REPARTITION_BY_NUM" in plan
+
+
+def test_block_bounds_leave_no_pairs(spark, sf):
+    assert "NestedLoop" not in Q.QUERIES["block_lower_bounds"](spark, sf)._jdf.queryExecution().executedPlan().toString()
+
+
+def test_weeks_by_the_nearest_second_and_repeated_ids(spark, tmp_path):
+    import duckdb
+
+    rows_of = [(1, "2024-01-03 23:59:59.4", 7, "view", 1.0), (2, "2024-01-03 23:59:59.6", 7, "view", 2.0), (2, "2024-01-04 12:00:00.5", 7, "view", 4.0), (3, "2024-01-04 12:00:01.5", 8, "error", 8.0)]
+    e = spark.createDataFrame([(*r, '{"k": 1}') for r in rows_of], "event_id long, ts string, user_id long, event_type string, value double, props string")
+    e.withColumn("ts", F.to_timestamp_ntz("ts")).coalesce(1).write.parquet(str(tmp_path / "events.parquet"))
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW events AS SELECT * FROM '{tmp_path}/events.parquet/*.parquet'")
+    for name in ("cube_event_level", "tumbling_paths"):
+        want = con.execute(Q.SQL[name]).fetchall()
+        assert sorted(map(str, want)) == sorted(str(tuple(r)) for r in Q.QUERIES[name](spark, str(tmp_path)).collect()), name
+
+
+def test_blocks_that_touch_are_in_the_first_ring(spark):
+    # sides and corners that no double holds exactly
+    side, x0 = 0.1 * 3, -1234.567
+    cells_of = [(0, lv, x, y) for lv in (2, 3) for x in range(1 << lv) for y in range(1 << lv)]
+    box = lambda c: (x0 + c[2] * (side / 2 ** c[1]), x0 + c[3] * (side / 2 ** c[1]), side / 2 ** c[1])
+    q = spark.createDataFrame([(*c, *box(c)) for c in cells_of], "query_id long, ql int, qx long, qy long, bx double, by double, bs double")
+    got = {tuple(r)[1:] for r in search.ring_pairs(q, q.toDF("query_id", "sl", "sx", "sy", "ax", "ay", "as"), side, -1.0, 0.0, 3).collect()}
+
+    def touch(a, b):
+        u, v = 8 >> a[1], 8 >> b[1]
+        return all(max(p * u, r * v) <= min((p + 1) * u, (r + 1) * v) for p, r in zip(a[2:], b[2:]))
+
+    assert got == {(*a[1:], *b[1:]) for a in cells_of for b in cells_of if touch(a, b)}
