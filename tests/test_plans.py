@@ -217,6 +217,24 @@ def test_rings_make_only_near_pairs(spark):
     assert len(joins) == 2 and all("cx" in j and "cy" in j for j in joins) and "Cartesian" not in plan
 
 
+def test_rings_lose_no_pair_and_no_quarter(spark):
+    x0, y0, side = 123.456, -77.7, 9876.54321 * (1 + 1e-9)
+    cell = lambda lv, x, y: (0, lv, x, y, x0 + x * (side / 2**lv), y0 + y * (side / 2**lv), side / 2**lv)
+    types = "query_id long, {0}l int, {0}x long, {0}y long, {1}x double, {1}y double, {1}s double"
+    q = spark.createDataFrame([cell(4, x, y) for x in range(0, 16, 5) for y in range(0, 16, 5)], types.format("q", "b"))
+    s = spark.createDataFrame([cell(lv, x, y) for lv in (4, 5) for x in range(2**lv) for y in range(2**lv)], types.format("s", "a"))
+    ring_of, last, reach, n = {}, -1.0, 0.0, 0
+    while last < side * 1.5:
+        for r in search.ring_pairs(q, s, side, last, reach, 5).collect():
+            pair = tuple(r)[1:]
+            assert pair not in ring_of
+            ring_of[pair] = n
+        last, reach, n = reach, side / 64 if reach == 0 else reach * 2, n + 1
+    assert len(ring_of) == q.count() * s.count()
+    # a block that is cut when its turn comes has quarters that are still to come
+    assert all(ring_of[ql, qx, qy, 4, sx // 2, sy // 2] <= n for (ql, qx, qy, sl, sx, sy), n in ring_of.items() if sl == 5)
+
+
 def test_scan_filter_keeps_every_site_that_can_win(spark, sf):
     sites = fx.sites_noisy(spark, sf)
     index = search.as_index(sites)
