@@ -37,6 +37,18 @@ def _basis() -> np.ndarray:
 
 
 IDCT = _basis()
+#: Blocks of one product: so few that BLAS starts no threads, which cost more than a document's product.
+AT_ONCE = 64
+
+
+def _inverse(coef: np.ndarray) -> np.ndarray:
+    """Samples of dequantised blocks."""
+    if len(coef) <= AT_ONCE:
+        return coef @ IDCT
+    out = np.empty_like(coef)
+    for k in range(0, len(coef), AT_ONCE):
+        np.matmul(coef[k: k + AT_ONCE], IDCT, out=out[k: k + AT_ONCE])
+    return out
 
 
 class Component:
@@ -93,6 +105,10 @@ def _symbol(bits: Bits, table: list) -> int:
     return hit[1]
 
 
+#: Values of seven extra bits
+_SEVEN = np.array([v if v >= 64 else v - 127 for v in range(128)], np.int32)
+
+
 def _extend(v: int, n: int) -> int:
     return v if not n or v >> (n - 1) else v - (1 << n) + 1
 
@@ -210,8 +226,7 @@ class Decoder:
             # one code of one bit for (no zeros, category 7): byte = 0 and seven extra bits
             if symbols != b"\x07" or lengths[0] != 1 or len(raw) != n * len(order) or (raw >> 7).any():
                 return False
-            v = raw.reshape(n, -1).astype(np.int32)
-            c.coef[:, order] = np.where(v >= 64, v, v - 127) * (1 << al)
+            c.coef[:, order] = (_SEVEN << al)[raw].reshape(n, -1)
             return True
         if not ss and not ah and not se:
             c.coef[:, 0] = np.cumsum(self._dc_differences(pieces[0], n, self._table(0, parts[0][1]))) << al
@@ -224,23 +239,23 @@ class Decoder:
             return True
         if ah:
             lengths, symbols, _ = self.tables[1, ta]
-            if not (c.coef[:, order] != 0).all() or list(symbols) != [e << 4 for e in range(15)] or lengths[3] != 15:
+            old = c.coef[:, order]
+            if not old.all() or list(symbols) != [e << 4 for e in range(15)] or lengths[3] != 15:
                 return False
             # runs of blocks: four bits of code, the run's extra bits, then one bit per coefficient
             bits, at, done = np.unpackbits(raw), 0, 0
             width = len(order)
-            got = np.empty((n, width), np.uint8)
-            weights = 1 << np.arange(15)[::-1]
+            got = np.empty((n, width), np.int32)
             while done < n:
-                e = int(bits[at: at + 4] @ weights[-4:])
-                run = (1 << e) + (int(bits[at + 4: at + 4 + e] @ weights[15 - e:]) if e else 0)
+                head = int.from_bytes(pieces[0][at >> 3: (at >> 3) + 4].ljust(4, b"\0"), "big") << (at & 7) & 0xFFFFFFFF
+                e = head >> 28
+                run = (1 << e) + (head >> (28 - e) & ((1 << e) - 1))
                 at += 4 + e
                 run = min(run, n - done)
                 got[done: done + run] = bits[at: at + run * width].reshape(run, width)
                 at += run * width
                 done += run
-            old = c.coef[:, order]
-            c.coef[:, order] = old + np.sign(old) * (got.astype(np.int32) << al)
+            c.coef[:, order] = old + np.where(old > 0, got, -got) * (1 << al)
             return True
         return False
 
@@ -357,7 +372,7 @@ class Decoder:
         for c in self.components:
             q = np.ones(64, np.float32)
             q[ZIGZAG] = self.quant[c.tq]
-            s = (c.coef.astype(np.float32) * q) @ IDCT + 128
+            s = _inverse(c.coef.astype(np.float32) * q) + 128
             s = s.reshape(c.blocks_h, c.blocks_w, 8, 8).swapaxes(1, 2).reshape(c.blocks_h * 8, c.blocks_w * 8)
             out.append(np.clip(np.rint(s), 0, 255).astype(np.uint8))
         return out
@@ -366,7 +381,8 @@ class Decoder:
         """(height, width, 3) uint8; chroma is repeated up to full resolution."""
         full = []
         for c, p in zip(self.components, self.planes()):
-            up = np.repeat(np.repeat(p, self.vmax // c.v, 0), self.hmax // c.h, 1)
+            tall, wide = self.vmax // c.v, self.hmax // c.h
+            up = p if tall == wide == 1 else np.repeat(np.repeat(p, tall, 0), wide, 1)
             full.append(up[: self.height, : self.width].astype(np.float32))
         if len(full) == 1:
             return np.repeat(full[0].astype(np.uint8)[:, :, None], 3, 2)
@@ -390,25 +406,21 @@ _BYTE_TABLE = bytes([1] + [0] * 15), b"\x07"
 _RUN_TABLE = bytes([0, 0, 0, 15] + [0] * 12), bytes(e << 4 for e in range(15))
 
 
-def _dc_bits(values: np.ndarray) -> np.ndarray:
-    """Bits of DC differences: four bits of category, then the category's extra bits."""
-    d = np.diff(values, prepend=0)
-    size = np.zeros(len(d), np.int64)
-    mag = np.abs(d)
-    for k in range(11):
-        size += mag >> k > 0
-    extra = np.where(d < 0, d + (1 << size) - 1, d)
-    total = 4 + size
-    end = np.cumsum(total)
-    code = (size << size) | extra
-    width = int(total.max())
-    shift = total[:, None] - 1 - np.arange(width)[None, :]
-    bit = (code[:, None] >> np.maximum(shift, 0)) & 1
-    out = np.zeros(int(end[-1]), np.uint8)
-    at = (end - total)[:, None] + np.arange(width)[None, :]
-    keep = shift >= 0
-    out[at[keep]] = bit[keep]
-    return out
+def _dc_code(d: int) -> str:
+    """Bits of a DC difference: four bits of category, then the category's extra bits."""
+    size = abs(d).bit_length()
+    return f"{size:04b}" + (f"{d if d > 0 else d + (1 << size) - 1:0{size}b}" if size else "")
+
+
+# Differences of two values of eight bits
+_DC_CODES = {d: _dc_code(d) for d in range(-255, 256)}
+
+
+def _dc_scan(values: list[int]) -> bytes:
+    """The stuffed bits of a DC scan, padded with ones."""
+    bits = "".join([_DC_CODES[b - a] for a, b in zip([0, *values], values)])
+    bits += "1" * (-len(bits) % 8)
+    return int(bits, 2).to_bytes(len(bits) // 8, "big").replace(b"\xff", b"\xff\x00")
 
 
 def _run_bits(low: np.ndarray) -> np.ndarray:
@@ -447,7 +459,7 @@ def encode_payload(payload: bytes) -> bytes:
         wide = raw.astype(np.int32)
         coef = np.where(wide >= 128, wide, wide - 255)
         coefs.append(coef)
-        out.append(_segment(0xDA, bytes([1, k + 1, 0, 0, 0, 0x01])) + _stuffed(_dc_bits((coef[:, 0] >> 1).astype(np.int64))))
+        out.append(_segment(0xDA, bytes([1, k + 1, 0, 0, 0, 0x01])) + _dc_scan((coef[:, 0] >> 1).tolist()))
         # AC values drop their lowest bit towards zero; seven bits of category 7 are left
         mag = np.abs(coef) >> 1
         seven = np.where(coef > 0, mag, 127 - mag).astype(np.uint8)
