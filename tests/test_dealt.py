@@ -125,3 +125,19 @@ def test_weeks_by_the_nearest_second_and_repeated_ids(spark, tmp_path):
     for name in ("cube_event_level", "tumbling_paths"):
         want = con.execute(Q.SQL[name]).fetchall()
         assert sorted(map(str, want)) == sorted(str(tuple(r)) for r in Q.QUERIES[name](spark, str(tmp_path)).collect()), name
+
+
+def test_base_block_bound_leaves_no_pairs(spark, monkeypatch):
+    import duckdb
+
+    sf = "/root/testdata/sf0.01"
+    monkeypatch.setattr(dealt, "CHUNK", 2000)
+    con = duckdb.connect()
+    for name in ("embeddings", "events"):
+        con.execute(f"CREATE VIEW {name} AS SELECT * FROM '{sf}/{name}.parquet'")
+    want = dict(con.execute(Q.SQL["base_block_bound"]).fetchall())
+    df = Q.QUERIES["base_block_bound"](spark, sf)
+    got = {r.site_id: r.low for r in df.collect()}
+    assert got.keys() == want.keys() and all(abs(got[v] - want[v]) < 2e-4 for v in want)
+    # segments don't meet sites in a join: sums leave the tasks
+    assert "x1" not in df._jdf.queryExecution().executedPlan().toString()
