@@ -141,3 +141,14 @@ def test_base_block_bound_leaves_no_pairs(spark, monkeypatch):
     assert got.keys() == want.keys() and all(abs(got[v] - want[v]) < 2e-4 for v in want)
     # segments don't meet sites in a join: sums leave the tasks
     assert "x1" not in df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_rows_of_small_files_are_counted(spark, tmp_path):
+    # 200,000 segments in a file of some KB: their plan-time size is far below what they take
+    seg = spark.range(200_000).select(F.lit(0).cast("long").alias("query_id"), F.floor(F.col("id") / 50_000).alias("path_id"), *[F.lit(1.0).alias(c) for c in ("x1", "y1", "x2", "y2")])
+    seg.coalesce(1).write.parquet(str(tmp_path / "seg"))
+    seg = spark.read.parquet(str(tmp_path / "seg"))
+    assert dealt.count_over(seg, 100_000) == 200_000 and dealt.count_over(seg, 200_000) == 0
+    assert dealt.queries_over(seg, 100_000) == {0: 200_000}
+    with pytest.raises(ValueError):
+        brute.gather_query(seg, 100_000)
