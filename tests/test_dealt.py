@@ -152,3 +152,23 @@ def test_rows_of_small_files_are_counted(spark, tmp_path):
     assert dealt.queries_over(seg, 100_000) == {0: 200_000}
     with pytest.raises(ValueError):
         brute.gather_query(seg, 100_000)
+
+
+def test_arrow_udf_takes_packs_and_pieces(spark, sf, monkeypatch):
+    monkeypatch.setattr(brute, "PACK_SITES", 100)
+    monkeypatch.setattr(brute, "PIECE_SEGMENTS", 7)
+    sites, seg = fx.sites_base(spark, sf), Q.roam(spark, sf)
+    # a row holds a pack of sites and a piece of a path, not one pair
+    x = brute.met(sites.select("site_id", "x", "y"), seg)
+    assert x.count() <= 10 * (seg.count() // 7 + 2 * seg.select("path_id").distinct().count())
+    assert x.agg(F.sum(F.size("site_id") * F.size("x1"))).first()[0] == 500 * seg.count()
+    got, want = ({(r.site_id, r.path_id): r.d for r in Q.QUERIES[n](spark, sf).collect()} for n in ("arrow_udf_distance", "path_distance"))
+    assert got.keys() == want.keys() and all(abs(got[v] - want[v]) < 1.5e-4 for v in want)
+
+
+def test_arrow_udf_in_sql(spark):
+    from detour.functions.sqlapi import register
+
+    register(spark)
+    rows_of = spark.sql("SELECT segment_distance_arrow(x, 1D, 0D, 0D, 4D, 0D) AS d, segment_distance_arrow(x, 1D, 0D, 0D, 0D, 0D) AS p FROM VALUES (3D), (0D) AS t(x)").collect()
+    assert sorted((round(r.d, 9), round(r.p, 9)) for r in rows_of) == [(1.0, 1.0), (1.0, round(10**0.5, 9))]
