@@ -172,3 +172,26 @@ def test_arrow_udf_in_sql(spark):
     register(spark)
     rows_of = spark.sql("SELECT segment_distance_arrow(x, 1D, 0D, 0D, 4D, 0D) AS d, segment_distance_arrow(x, 1D, 0D, 0D, 0D, 0D) AS p FROM VALUES (3D), (0D) AS t(x)").collect()
     assert sorted((round(r.d, 9), round(r.p, 9)) for r in rows_of) == [(1.0, 1.0), (1.0, round(10**0.5, 9))]
+
+
+def test_large_files_are_dealt_before_they_are_counted(spark, sf, small, monkeypatch):
+    monkeypatch.setattr(dealt, "LARGE_FILES", 0)
+    monkeypatch.setattr(dealt, "LARGE_CHUNK", 700)
+    monkeypatch.setattr(brute, "MAX_GATHERED", 0)
+    monkeypatch.setattr(dealt, "count_over", lambda rows, limit: pytest.fail("counted") if "x1" in rows.columns else 0)
+    sites, seg = fx.sites_base(spark, sf), Q.freight(spark, sf)
+    n, packed = dealt.dealt_over(seg, 0)
+    held = packed.collect()
+    assert n == seg.count() == sum(r.n for r in held) and len({r.chunk for r in held}) == len(held) > 2
+    assert sum(len(set(memoryview(r.path).cast("q"))) for r in held) == seg.select("path_id").distinct().count()
+    want = rows(brute.least_detour_naive(sites, seg))
+    for name in ("divide_prune_no_nest", "divide_prune_inner_sides"):
+        assert rows(Q.QUERIES[name](spark, sf)) == want
+    assert rows(brute.least_detour_early_stop(sites, seg)) == want
+
+
+def test_early_stop_leaves_sites_after_many_waves(spark, small):
+    sf = "/root/testdata/sf0.01"
+    sites, seg = fx.sites_base(spark, sf), Q.roam(spark, sf)
+    tests = [{r.counter: r.value for r in dealt.scan_dealt(sites, seg, 10_000, cost=True, waves=w).collect()}["segment_tests"] for w in ((1 / 4, 1 / 2, 3 / 4, 1), dealt.WAVES)]
+    assert tests[1] < tests[0] < 500 * seg.count()
