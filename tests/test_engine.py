@@ -189,3 +189,25 @@ def test_pruning_reads_less():
     want, stop = scan(q, np.arange(4000), px, py)
     assert best[0][:2] == pytest.approx(want[0][:2])
     assert cost["segment_tests"] < 4000 * len(q.seg) / 10 and cost["segment_tests"] < stop["segment_tests"] and cost["full"] < 100
+
+
+def test_block_distances_from_near_segments_are_exact(monkeypatch):
+    from detour.functions import geom_np
+
+    rng = np.random.default_rng(3)
+    a = rng.uniform(-50, 150, (400, 2))
+    seg = np.hstack([a, a + rng.normal(0, 4, (400, 2))])
+    seg[::7, 2:] = seg[::7, :2]
+    query = engine.Query(seg, np.repeat(np.arange(40), 10))
+    px, py = rng.uniform(0, 100, 60), rng.uniform(0, 100, 60)
+    assert np.allclose(np.sqrt(geom_np.squares(px, py, seg)), geom_np.distances(px, py, seg), atol=1e-9)
+    square = engine.world(px, py)
+    s = engine.Search(query, engine.map_paths(query, engine.Pyramid.of_sites(px, py, square, 6)), engine.grown_root(square, seg)[0])
+    b, taken = s.blocks, []
+    exact = lambda i: np.minimum.reduceat(geom_np.segment_box_gap(query.seg, b.x0[i], b.y0[i], b.side[i]), query.first).sum()
+    want = [exact(i) for i in b.q.tolist()]
+    monkeypatch.setattr(engine, "segment_box_gap", lambda seg, *of: taken.append(len(seg)) or geom_np.segment_box_gap(seg, *of))
+    for _ in range(2):
+        assert np.allclose([s.block_low(i) for i in b.q.tolist()], want, rtol=1e-12, atol=1e-9)
+    # once a block, and not from all segments
+    assert len(taken) <= len(b.q) and max(taken) < len(seg)
